@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import uuid
 from collections.abc import Iterator
 
@@ -31,8 +32,12 @@ def stored(df: DataFrame, name: str) -> DataFrame:
     """Write to the shared folder and read back: cuts lineage and survives lost executors."""
     spark = df.sparkSession
     path = f"{shared_folder(spark)}/{name}-{uuid.uuid4().hex}"
+    schema = df.schema
     df.write.option("compression", "zstd").parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    del df
+    gc.collect()  # lets Spark drop the shuffle files of what has been written
+    spark.sparkContext._jvm.System.gc()
+    return spark.read.schema(schema).parquet(path)
 
 
 def text_key(text: str = "text") -> Column:
@@ -40,13 +45,25 @@ def text_key(text: str = "text") -> Column:
     return F.unhex(F.substring(F.sha2(F.coalesce(F.col(text), F.lit("")), 256), 1, 32))
 
 
-def matching(docs: DataFrame, keys: DataFrame, key: str, how: str = "inner") -> DataFrame:
-    """Join wide rows with a narrow key table. A broadcast set of at most SKETCH_SLOTS hash slots drops most
-    rows before the shuffle; its size is bounded by construction, and it never drops a row that has a partner."""
-    slot = F.pmod(F.xxhash64(key), F.lit(SKETCH_SLOTS)).cast("int")
+def row_key(tkey: str = "tkey") -> Column:
+    """The row's id, or for a null id a number that stands for its text: spreads equal texts over many keys."""
+    return F.coalesce(F.col("doc_id").cast("long"), F.xxhash64(tkey)).alias("rid")
+
+
+def one_text_each(docs: DataFrame, keys: DataFrame) -> DataFrame:
+    """The columns of keys(rid, tkey, ...) and `text`, once for each row of keys, from docs(doc_id, text).
+
+    A broadcast set of at most SKETCH_SLOTS hash slots drops most rows before the shuffle; its size is bounded by
+    construction, and it never drops a row that has a partner. The join is on the row's key, not on the text's, so
+    copies of one text do not meet in one task.
+    """
+    slot = F.pmod(F.xxhash64("rid"), F.lit(SKETCH_SLOTS)).cast("int")
     slots = keys.select(slot.alias("_slot")).distinct()
-    kept = docs.withColumn("_slot", slot).join(F.broadcast(slots), "_slot", "left_semi").drop("_slot")
-    return kept.join(keys, key, how)
+    texts = docs.select("doc_id", F.coalesce("text", F.lit("")).alias("text"), text_key().alias("tkey")).select(row_key(), "tkey", "text")
+    kept = texts.withColumn("_slot", slot).join(F.broadcast(slots), "_slot", "left_semi").drop("_slot")
+    joined = kept.join(keys, ["rid", "tkey"])
+    more = [c for c in keys.columns if c not in ("rid", "tkey")]
+    return joined.groupBy("rid", "tkey").agg(F.first("text").alias("text"), *(F.first(c).alias(c) for c in more))
 
 
 def utf8(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:

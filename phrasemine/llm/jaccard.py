@@ -18,8 +18,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import NOT_SPACE, byte_codes, hashed_words, key_rows, matching, mixed, packed, pieces, stored, text_bytes, text_key, unpacked, utf8
-from .components import components
+from .common import NOT_SPACE, byte_codes, hashed_words, mixed, one_text_each, packed, pieces, row_key, stored, text_bytes, text_key, unpacked, utf8
+from .components import components, union_find
 
 BITMAP_WORDS = 16
 _ODD = tuple(np.uint64(x) for x in (0xD6E8FEB86659FD93, 0xA0761D6478BD642F, 0xE7037ED1A0B428DB, 0x8EBC6AF09C88C6E3))
@@ -148,33 +148,15 @@ def _tiles(docs: DataFrame, join: Join, n_buckets: int) -> DataFrame:
     return docs.select("doc_id", "text", text_key().alias("tkey")).mapInArrow(run, "doc_id long, tkey binary, n_shingles long, skey binary, bucket int, blob binary")
 
 
-def _forest(a: np.ndarray, b: np.ndarray, n: int) -> np.ndarray:
-    """Which of the edges join two trees when they are added one by one."""
-    parent = list(range(n))
-
-    def root(x: int) -> int:
-        while parent[x] != x:
-            parent[x] = x = parent[parent[x]]
-        return x
-
-    keep = np.zeros(len(a), bool)
-    for k, (x, y) in enumerate(zip(a.tolist(), b.tolist(), strict=True)):
-        x, y = root(x), root(y)
-        if x != y:
-            parent[max(x, y)] = min(x, y)
-            keep[k] = True
-    return keep
-
-
 def _shared_parts(rows: pa.Table) -> pa.Table:
-    """A forest over the sets that have a part in common in this bucket."""
+    """Each set that has a part in common with others in this bucket, and the least set that such steps lead to."""
     h, owner, keys, _ = unpacked(rows.column("blob").to_pylist(), 0)
     order = np.lexsort((owner, h))
     h, owner = h[order], owner[order]
     same = np.flatnonzero((h[1:] == h[:-1]) & (owner[1:] != owner[:-1]))
-    pairs = np.unique(np.stack([np.minimum(owner[same], owner[same + 1]), np.maximum(owner[same], owner[same + 1])], 1), axis=0) if len(same) else np.zeros((0, 2), np.int64)
-    keep = _forest(pairs[:, 0], pairs[:, 1], len(keys))
-    return pa.table({"a": pa.array(keys[pairs[keep, 0]].tolist(), pa.binary()), "b": pa.array(keys[pairs[keep, 1]].tolist(), pa.binary())})
+    pairs = np.unique(owner[same] * len(keys) + owner[same + 1]) if len(same) else np.zeros(0, np.int64)
+    found = union_find(list(zip((pairs // len(keys)).tolist(), (pairs % len(keys)).tolist(), strict=True)))
+    return pa.table({"a": pa.array(keys[list(found)].tolist(), pa.binary()), "b": pa.array(keys[list(found.values())].tolist(), pa.binary())})
 
 
 def _features(docs: DataFrame, join: Join) -> DataFrame:
@@ -235,7 +217,7 @@ def _compare(rows: pa.Table, join: Join) -> pa.Table:
         sets = [np.frombuffer(members[k], np.uint64) for k in own]
         sides = np.array([side[k] for k in own])
         left, right = np.flatnonzero(sides != 1), np.flatnonzero(sides != 0)
-        for i, j in linked(sets, left, right, join):
+        for i, j in union_find(linked(sets, left, right, join)).items():
             a.append(keys[own[i]])
             b.append(keys[own[j]])
         begin = end
@@ -253,13 +235,11 @@ def jaccard_components(docs: DataFrame, join: Join = Join()) -> DataFrame:
     n_buckets = max(1, text_bytes(docs) // (join.entries * 40) + 1)
     first = stored(_tiles(docs, join, n_buckets), "tiles")
     rows = first.where("bucket is null").select("doc_id", "tkey", "n_shingles", "skey")
-    sets = rows.where("skey is not null").groupBy("skey").agg(F.min("tkey").alias("tkey"), F.min("doc_id").alias("least"))
+    sets = rows.where("skey is not null").groupBy("skey").agg(F.min(F.struct(row_key(), "tkey")).alias("one"), F.min("doc_id").alias("least"))
     shared = first.where("bucket is not null").groupBy("bucket").applyInArrow(_shared_parts, "a binary, b binary")
     groups = components(shared)
-    wanted = groups.join(sets, F.col("node") == F.col("skey")).select("tkey", "skey", F.col("component").alias("grp"))
-    texts = matching(docs.select("text", text_key().alias("tkey")), wanted, "tkey")
-    one = texts.groupBy("skey").agg(F.first("grp").alias("grp"), F.first("text").alias("text"))
-    features = stored(_features(one, join), "features")
+    wanted = groups.join(sets, F.col("node") == F.col("skey")).select("one.rid", "one.tkey", "skey", F.col("component").alias("grp"))
+    features = stored(_features(one_text_each(docs, wanted), join), "features")
     sizes = features.groupBy("grp").agg(F.greatest(F.ceil(F.count("*") / join.chunk), F.ceil(F.sum(F.octet_length("members")) / (join.chunk * 16384))).cast("int").alias("chunks"))
     dealt = features.join(sizes, "grp").withColumn("own", F.pmod(F.xxhash64("skey"), F.col("chunks")).cast("int"))
     pairs = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1))).select(

@@ -9,8 +9,10 @@ from pyspark.sql import DataFrame, SparkSession
 from .common import table
 from .decontaminate import passage_report
 from .jaccard import jaccard_components
+from .nearest import nearest
 from .pieces_codec import encode_pieces
 from .quality import fit_quality, score_quality
+from .repeats import remove_repeats
 from .secrets import find_secrets
 
 
@@ -18,6 +20,10 @@ def op2_secret_field(spark: SparkSession, sf_dir: str) -> DataFrame:
     return find_secrets(table(spark, sf_dir, "documents"))
 
 
+def op4_suffix_repeats(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return remove_repeats(table(spark, sf_dir, "documents"))
+
+
 def op5_quality_compression(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = table(spark, sf_dir, "documents").select("doc_id", "text")
     model = fit_quality(docs, table(spark, sf_dir, "labels"))
@@ -28,6 +34,10 @@ def op7_string_tiling(spark: SparkSession, sf_dir: str) -> DataFrame:
     return passage_report(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
 
+def op8_adaptive_scan(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return nearest(table(spark, sf_dir, "embeddings"))
+
+
 def op9_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return jaccard_components(table(spark, sf_dir, "documents"))
 
