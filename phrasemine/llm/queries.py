@@ -9,17 +9,28 @@ from pyspark.sql import DataFrame, SparkSession
 from .common import table
 from .decontaminate import passage_report
 from .jaccard import jaccard_components
+from .licences import find_licences
 from .nearest import nearest
+from .personal import find_personal
 from .pieces_codec import encode_pieces
+from .pseudo import pseudo_likelihood
 from .quality import fit_quality, score_quality
 from .repeats import remove_repeats
 from .secrets import find_secrets
 
 
+def op1_conditional_compression(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return find_licences(table(spark, sf_dir, "documents"))
+
+
 def op2_secret_field(spark: SparkSession, sf_dir: str) -> DataFrame:
     return find_secrets(table(spark, sf_dir, "documents"))
 
 
+def op3_weak_supervision(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return find_personal(table(spark, sf_dir, "documents"))
+
+
 def op4_suffix_repeats(spark: SparkSession, sf_dir: str) -> DataFrame:
     return remove_repeats(table(spark, sf_dir, "documents"))
 
@@ -30,6 +41,10 @@ def op5_quality_compression(spark: SparkSession, sf_dir: str) -> DataFrame:
     return score_quality(docs, model).select("doc_id", "held_out", "score", "predicted")
 
 
+def op6_pseudo_likelihood(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pseudo_likelihood(table(spark, sf_dir, "documents"))
+
+
 def op7_string_tiling(spark: SparkSession, sf_dir: str) -> DataFrame:
     return passage_report(table(spark, sf_dir, "documents"), table(spark, sf_dir, "benchmark"))
 
