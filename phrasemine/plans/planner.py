@@ -1,0 +1,17 @@
+"""Choices that depend on counted sizes."""
+
+from __future__ import annotations
+
+from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
+
+from ..params import MineParams
+
+#: Runs that one aggregation may take; beyond, the passes that cut infrequent prefixes pay for themselves.
+EXPAND_RUNS = 2_000_000_000
+
+
+def choose_mining(corpus: DataFrame, p: MineParams) -> str:
+    """expand for up to EXPAND_RUNS runs in all places, otherwise levelwise."""
+    runs = (corpus.agg(F.sum(F.size("tokens").cast("long"))).first()[0] or 0) * p.max_len
+    return "expand" if runs <= EXPAND_RUNS else "levelwise"
