@@ -98,8 +98,8 @@ simple("vocab_size", lambda s, d: corpus.documents(s, d).select(F.explode("token
 simple("vocab_size_approx", lambda s, d: corpus.documents(s, d).select(F.explode("tokens").alias("w")).agg(F.approx_count_distinct("w", 0.02).alias("n_words")), None)
 simple("support_cube_lang_source", lambda s, d: read(s, d, "documents").cube("lang", "source").agg(F.count("*").alias("n"), F.grouping_id().cast("long").alias("g")), "SELECT lang, source, count(*) AS n, CAST(grouping(lang, source) AS BIGINT) AS g FROM documents GROUP BY CUBE (lang, source)")
 simple("rollup_events", lambda s, d: read(s, d, "events").rollup("event_type", F.to_date("ts").cast("string").alias("day")).agg(F.count("*").alias("n")), "SELECT event_type, day, count(*) AS n FROM (SELECT event_type, CAST(CAST(ts AS DATE) AS VARCHAR) AS day FROM events) GROUP BY ROLLUP (event_type, day)")
-simple("support_two_sets", lambda s, d: read(s, d, "labels").agg(F.count_if("toxic = 1").alias("n_toxic"), F.count_if("quality = 0").alias("n_bad"), F.count("*").alias("n")), "SELECT count(*) FILTER (WHERE toxic = 1) AS n_toxic, count(*) FILTER (WHERE quality = 0) AS n_bad, count(*) AS n FROM labels")
-simple("pivot_labels", lambda s, d: read(s, d, "labels").groupBy("quality").pivot("toxic", [0, 1]).agg(F.count("*")).select("quality", F.coalesce("0", F.lit(0)).alias("clean"), F.coalesce("1", F.lit(0)).alias("toxic")), "SELECT quality, count(*) FILTER (WHERE toxic = 0) AS clean, count(*) FILTER (WHERE toxic = 1) AS toxic FROM labels GROUP BY quality")
+simple("support_two_sets", lambda s, d: read(s, d, "labels").agg(F.count_if(F.col("toxic") == 1).alias("n_toxic"), F.count_if(F.col("quality") == 0).alias("n_bad"), F.count("*").alias("n")), "SELECT count(*) FILTER (WHERE toxic = 1) AS n_toxic, count(*) FILTER (WHERE quality = 0) AS n_bad, count(*) AS n FROM labels")
+simple("pivot_labels", lambda s, d: read(s, d, "labels").groupBy("quality").pivot("toxic", [0, 1]).agg(F.count("doc_id")).select("quality", F.coalesce("0", F.lit(0)).alias("clean"), F.coalesce("1", F.lit(0)).alias("toxic")), "SELECT quality, count(*) FILTER (WHERE toxic = 0) AS clean, count(*) FILTER (WHERE toxic = 1) AS toxic FROM labels GROUP BY quality")
 simple("extremes_by_lang", lambda s, d: read(s, d, "documents").groupBy("lang").agg(F.max_by("doc_id", F.struct("n_chars", "doc_id")).alias("longest"), F.min("n_chars").alias("least"), F.bit_or("doc_id").alias("bits")), "SELECT lang, arg_max(doc_id, n_chars * 1000000000 + doc_id) AS longest, min(n_chars) AS least, bit_or(doc_id) AS bits FROM documents GROUP BY lang")
 simple("length_percentiles", lambda s, d: read(s, d, "documents").groupBy("lang").agg(F.expr("percentile(n_chars, 0.5)").alias("p50"), F.expr("percentile(n_chars, 0.9)").alias("p90")), "SELECT lang, quantile_cont(n_chars, 0.5) AS p50, quantile_cont(n_chars, 0.9) AS p90 FROM documents GROUP BY lang")
 simple("support_histogram", lambda s, d: read(s, d, "documents").groupBy(F.floor(F.log2(F.col("n_chars") + 1)).cast("int").alias("bin")).agg(F.count("*").alias("n")), "SELECT CAST(floor(log2(n_chars + 1)) AS INTEGER) AS bin, count(*) AS n FROM documents GROUP BY 1")
@@ -138,7 +138,7 @@ simple("set_except", lambda s, d: read(s, d, "documents").select("doc_id").excep
 simple("fn_strings", lambda s, d: read(s, d, "part").select("p_partkey", F.upper("p_name").alias("up"), F.length("p_name").alias("n"), F.substring("p_name", 1, 4).alias("head"), F.concat_ws("-", "p_brand", F.trim("p_type")).alias("tag"), F.translate("p_name", "ae", "43").alias("leet"), F.levenshtein("p_name", "p_type").alias("lev")), "SELECT p_partkey, upper(p_name) AS up, CAST(length(p_name) AS INTEGER) AS n, substr(p_name, 1, 4) AS head, concat_ws('-', p_brand, trim(p_type)) AS tag, translate(p_name, 'ae', '43') AS leet, CAST(levenshtein(p_name, p_type) AS INTEGER) AS lev FROM part")
 simple("fn_dates", lambda s, d: read(s, d, "orders").select("o_orderkey", F.year("o_orderdate").alias("y"), F.month("o_orderdate").alias("m"), F.datediff(F.lit("2000-01-01").cast("date"), F.col("o_orderdate").cast("date")).alias("days"), F.date_format(F.trunc(F.col("o_orderdate").cast("date"), "month"), "yyyy-MM-dd").alias("month_start")), "SELECT o_orderkey, CAST(year(o_orderdate) AS INTEGER) AS y, CAST(month(o_orderdate) AS INTEGER) AS m, CAST(DATE '2000-01-01' - CAST(o_orderdate AS DATE) AS INTEGER) AS days, strftime(date_trunc('month', CAST(o_orderdate AS DATE)), '%Y-%m-%d') AS month_start FROM orders")
 simple("fn_math", lambda s, d: read(s, d, "part").select("p_partkey", F.pmod("p_partkey", F.lit(7)).alias("r"), F.least("p_size", F.lit(20)).alias("small"), F.shiftleft(F.col("p_partkey").cast("long"), 3).alias("shifted"), F.col("p_partkey").bitwiseAND(F.lit(12)).alias("masked"), F.pow(F.col("p_size").cast("double"), F.lit(2.0)).alias("square")), "SELECT p_partkey, p_partkey % 7 AS r, least(p_size, 20) AS small, CAST(p_partkey AS BIGINT) << 3 AS shifted, p_partkey & 12 AS masked, pow(CAST(p_size AS DOUBLE), 2.0) AS square FROM part")
-simple("fn_arrays", lambda s, d: corpus.benchmark(s, d).select("doc_id", F.size("tokens").alias("n"), F.size(F.array_distinct("tokens")).alias("kinds"), F.array_join(F.slice("tokens", 1, 3), " ").alias("head"), F.aggregate("tokens", F.lit(0), lambda a, x: a + F.length(x)).alias("chars"), F.array_join(F.filter("tokens", lambda x: F.length(x) > 6), ",").alias("long"), F.array_position("tokens", "the").alias("the")), r"SELECT doc_id, CAST(len(t) AS INTEGER) AS n, CAST(len(list_distinct(t)) AS INTEGER) AS kinds, array_to_string(list_slice(t, 1, 3), ' ') AS head, CAST(list_sum(list_transform(t, x -> length(x))) AS INTEGER) AS chars, array_to_string(list_filter(t, x -> length(x) > 6), ',') AS long, CAST(coalesce(list_position(t, 'the'), 0) AS BIGINT) AS the FROM (SELECT item_id AS doc_id, regexp_extract_all(lower(text), '[\p{L}\p{N}]+') AS t FROM benchmark)")
+simple("fn_arrays", lambda s, d: corpus.benchmark(s, d).select("doc_id", F.size("tokens").alias("n"), F.size(F.array_distinct("tokens")).alias("kinds"), F.array_join(F.slice("tokens", 1, 3), " ").alias("head"), F.aggregate("tokens", F.lit(0), lambda a, x: a + F.length(x)).alias("chars"), F.array_join(F.filter("tokens", lambda x: F.length(x) > 6), ",").alias("long"), F.array_position("tokens", "the").alias("the")), r"SELECT doc_id, CAST(len(t) AS INTEGER) AS n, CAST(len(list_distinct(t)) AS INTEGER) AS kinds, array_to_string(list_slice(t, 1, 3), ' ') AS head, CAST(list_sum(list_transform(t, lambda x: length(x))) AS INTEGER) AS chars, array_to_string(list_filter(t, lambda x: length(x) > 6), ',') AS long, CAST(coalesce(list_position(t, 'the'), 0) AS BIGINT) AS the FROM (SELECT item_id AS doc_id, regexp_extract_all(lower(text), '[\p{L}\p{N}]+') AS t FROM benchmark)")
 simple("fn_maps", lambda s, d: read(s, d, "labels").select("doc_id", F.create_map(F.lit("quality"), "quality", F.lit("toxic"), "toxic").alias("m")).select("doc_id", F.element_at("m", "toxic").alias("toxic"), F.size(F.map_filter("m", lambda k, v: v > 0)).alias("n")), "SELECT doc_id, toxic, CAST((quality > 0) AS INTEGER) + CAST((toxic > 0) AS INTEGER) AS n FROM labels")
 simple("fn_json", lambda s, d: read(s, d, "events").select("event_id", F.get_json_object("props", "$.k").alias("k")), "SELECT event_id, json_extract_string(props, '$.k') AS k FROM events")
 

@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from ..indexes.layout import ENTRY, ITEM, POSTING
 from ..indexes.lists import premax_decoded
-from ..ngrams import distinct_in_doc, runs, support
+from ..ngrams import distinct_in_doc, run_length, runs, support
 from ..params import MineParams
 from .common import RunStats, Threshold, best, empty, ranked, scored
 
@@ -17,7 +17,7 @@ def brute_force(corpus: DataFrame, subset: DataFrame, p: MineParams = MineParams
     marked = corpus.join(subset.distinct().withColumn("_in", F.lit(1)), "doc_id", "left")
     grams = marked.select("_in", F.explode(F.array_distinct(F.transform(runs(p.min_len, p.max_len), lambda r: r["phrase"]))).alias("phrase"))
     counts = grams.groupBy("phrase").agg(F.count("_in").alias("sup_local"), F.count("*").alias("sup_global")).where(F.col("sup_local") >= p.min_sup_local)
-    counts = counts.withColumn("len", F.size(F.split("phrase", " ")))
+    counts = counts.withColumn("len", run_length())
     return ranked(scored(counts, p), p.k)
 
 
