@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import gc
 import uuid
 from collections.abc import Iterator
 
@@ -16,6 +15,7 @@ from pyspark.sql import functions as F
 PIECE_BYTES = 2 << 20
 #: Slots of the bounded pre-filter that goes before a join with texts.
 SKETCH_SLOTS = 1 << 19
+CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
 BASE = 0x9E3779B97F4A7C15
 
 
@@ -32,12 +32,13 @@ def stored(df: DataFrame, name: str) -> DataFrame:
     """Write to the shared folder and read back: cuts lineage and survives lost executors."""
     spark = df.sparkSession
     path = f"{shared_folder(spark)}/{name}-{uuid.uuid4().hex}"
-    schema = df.schema
-    df.write.option("compression", "zstd").parquet(path)
-    del df
-    gc.collect()  # lets Spark drop the shuffle files of what has been written
-    spark.sparkContext._jvm.System.gc()
-    return spark.read.schema(schema).parquet(path)
+    before = spark.conf.get(CLEANUP, "false")
+    spark.conf.set(CLEANUP, "true")  # a setting of the query: its shuffle files go once the table is written
+    try:
+        df.write.option("compression", "zstd").parquet(path)
+    finally:
+        spark.conf.set(CLEANUP, before)
+    return spark.read.schema(df.schema).parquet(path)
 
 
 def text_key(text: str = "text") -> Column:

@@ -20,10 +20,11 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import byte_codes, key_rows, one_text_each, packed, pieces, prefix_hash, row_key, span_hash, stored, text_bytes, text_key, unpacked, utf8
+from .common import byte_codes, key_rows, one_text_each, packed, pieces, powers, prefix_hash, row_key, span_hash, stored, text_bytes, text_key, unpacked, utf8
 
 _codes, _codes2 = byte_codes(11), byte_codes(12)
 
@@ -39,12 +40,14 @@ class Repeats:
     entries: int = 1_500_000
 
 
-def sample_places(prefix: np.ndarray, r: Repeats, step: int = 1 << 19) -> np.ndarray:
-    """Places whose next `anchor` bytes hash to a multiple of `spacing`."""
-    found = [np.zeros(0, np.int64)]
+def sample_places(prefix: np.ndarray, r: Repeats, step: int = 1 << 18) -> np.ndarray:
+    """Places whose next `anchor` bytes hash into one of `spacing` equal shares of all hashes."""
+    found, share = [np.zeros(0, np.int64)], np.uint64((1 << 64) // r.spacing)
+    _, down = powers(len(prefix))
     for low in range(0, len(prefix) - r.anchor, step):
-        at = np.arange(low, min(low + step, len(prefix) - r.anchor))
-        found.append(at[span_hash(prefix, at, at + r.anchor) % np.uint64(r.spacing) == 0])
+        high = min(low + step, len(prefix) - r.anchor)
+        x = (prefix[low + r.anchor : high + r.anchor] - prefix[low:high]) * down[low:high]
+        found.append(low + np.flatnonzero((x ^ (x >> np.uint64(32))) * np.uint64(0xD6E8FEB86659FD93) < share))
     return np.concatenate(found)
 
 
@@ -88,10 +91,41 @@ def _entries(data: np.ndarray, r: Repeats) -> tuple[np.ndarray, np.ndarray]:
     return np.concatenate([h ^ t for h, t in zip(hashes, _TURNS, strict=True)]), np.concatenate([k * 3 + kind for kind, k in enumerate(numbers)])
 
 
+def _handed(owner: np.ndarray, keys: np.ndarray, fact: np.ndarray, n_buckets: int) -> tuple[list[int], list[bytes]]:
+    """Facts on their way to their owners: one blob for each bucket of owners, so that rows do not grow with owners times buckets."""
+    to = (keys.view(np.uint32).reshape(-1, 4)[:, 0] % np.uint32(n_buckets)).astype(np.int64)[owner]
+    order = np.argsort(to, kind="stable")
+    cuts = np.searchsorted(to[order], np.arange(n_buckets + 1))
+    buckets, blobs = [], []
+    for b in np.flatnonzero(cuts[1:] > cuts[:-1]).tolist():
+        at = order[cuts[b] : cuts[b + 1]]
+        used, own = np.unique(owner[at], return_inverse=True)
+        buckets.append(b)
+        blobs.append(b"".join(x.tobytes() for x in (np.array([len(at), len(used)], np.int64), keys[used], own.astype(np.uint32), fact[at].astype(np.uint32))))
+    return buckets, blobs
+
+
+def _gathered(rows: pa.Table) -> pa.Table:
+    """One row for each owner, with all its facts as bytes."""
+    owners, facts, keys, before = [], [], [], 0
+    for blob in rows.column("blob").to_pylist():
+        n, m = np.frombuffer(blob, np.int64, 2).tolist()
+        keys.append(np.frombuffer(blob, "V16", m, 16))
+        owners.append(np.frombuffer(blob, np.uint32, n, 16 + 16 * m).astype(np.int64) + before)
+        facts.append(np.frombuffer(blob, np.uint32, n, 16 + 16 * m + 4 * n))
+        before += m
+    names, number = np.unique(np.concatenate(keys), return_inverse=True)
+    owner, fact = number[np.concatenate(owners)], np.concatenate(facts)
+    order = np.argsort(owner, kind="stable")
+    cuts = np.searchsorted(owner[order], np.arange(len(names) + 1)).tolist()
+    fact = fact[order]
+    return pa.table({"tkey": pa.array(names.tolist(), pa.binary()), "facts": pa.array([fact[i:j].tobytes() for i, j in zip(cuts[:-1], cuts[1:], strict=True)], pa.binary())})
+
+
 def _cover(docs: DataFrame, r: Repeats, n_buckets: int) -> DataFrame:
     """Entries of all texts, by bucket of their hashes. Equal texts of a batch go out once, and so do equal hashes, marked
-    as repeated; the others of them are reported at once (bucket null). So no bucket grows with a hot string."""
-    names = ["tkey", "f0", "bucket", "blob"]
+    as repeated; the others of them are reported at once (done). So no bucket grows with a hot string."""
+    names = ["bucket", "blob", "done"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
@@ -116,28 +150,20 @@ def _cover(docs: DataFrame, r: Repeats, n_buckets: int) -> DataFrame:
                 rest, sent = order[~new], np.sort(order[new])
                 twice = np.zeros(len(h), np.int64)
                 twice[order[more]] = 1
-                if len(rest):
-                    t = _by_owner(owner[rest], keys, fact[rest] * 2)
-                    m = t.num_rows
-                    yield pa.RecordBatch.from_arrays([t.column(0).combine_chunks(), t.column(1).combine_chunks(), pa.nulls(m, pa.int32()), pa.nulls(m, pa.binary())], names)
-                blobs = list(packed(h[sent], owner[sent], keys, n_buckets, (fact * 2 + twice)[sent]))
-                m = len(blobs)
-                yield pa.RecordBatch.from_arrays([pa.nulls(m, pa.binary()), pa.nulls(m, pa.binary()), pa.array([b for b, _ in blobs], pa.int32()), pa.array([x for _, x in blobs], pa.binary())], names)
+                buckets, blobs = _handed(owner[rest], keys, fact[rest] * 2, n_buckets)
+                done = [True] * len(blobs)
+                for b, blob in packed(h[sent], owner[sent], keys, n_buckets, (fact * 2 + twice)[sent]):
+                    buckets.append(b)
+                    blobs.append(blob)
+                    done.append(False)
+                yield pa.RecordBatch.from_arrays([pa.array(buckets, pa.int32()), pa.array(blobs, pa.binary()), pa.array(done)], names)
 
-    return docs.select("text", "tkey").mapInArrow(run, "tkey binary, f0 binary, bucket int, blob binary")
-
-
-def _by_owner(owner: np.ndarray, keys: np.ndarray, *facts: np.ndarray) -> pa.Table:
-    """One row for each owner, its facts as bytes."""
-    order = np.argsort(owner, kind="stable")
-    used, at = np.unique(owner[order], return_index=True)
-    cuts = [*at.tolist(), len(owner)]
-    cols = [[f[order[i:j]].astype(np.uint32).tobytes() for i, j in zip(cuts[:-1], cuts[1:], strict=True)] for f in facts]
-    return pa.table([pa.array(keys[used].tolist(), pa.binary()), *(pa.array(c, pa.binary()) for c in cols)], names=["tkey", *(f"f{k}" for k in range(len(facts)))])
+    return docs.select("text", "tkey").mapInArrow(run, "bucket int, blob binary, done boolean")
 
 
-def _repeated_hashes(rows: pa.Table) -> pa.Table:
+def _repeated_hashes(rows: pa.Table, n_buckets: int) -> pa.Table:
     """The entries whose hash another entry has. The first of each equal set is marked as its example."""
+    whole, rows = rows.filter(rows.column("done")), rows.filter(pc.invert(rows.column("done")))
     h, owner, keys, (fact,) = unpacked(rows.column("blob").to_pylist(), 1)
     by = np.lexsort((fact, owner, h))
     h, owner, fact = h[by], owner[by], fact[by].astype(np.int64)
@@ -153,7 +179,8 @@ def _repeated_hashes(rows: pa.Table) -> pa.Table:
     twice[:-1] |= same
     example = np.ones(len(h), bool)
     example[1:] = ~same
-    return _by_owner(owner[twice], keys, fact[twice] * 2 + example[twice])
+    buckets, blobs = _handed(owner[twice], keys, fact[twice] * 2 + example[twice], n_buckets)
+    return pa.concat_tables([whole.select(["bucket", "blob"]), pa.table({"bucket": pa.array(buckets, pa.int32()), "blob": pa.array(blobs, pa.binary())})])
 
 
 def _spread(edge: np.ndarray, low: np.ndarray, high: np.ndarray) -> None:
@@ -161,9 +188,9 @@ def _spread(edge: np.ndarray, low: np.ndarray, high: np.ndarray) -> None:
     np.add.at(edge, high, -1)
 
 
-def _decide(data: np.ndarray, marks: list[bytes], r: Repeats) -> tuple[np.ndarray, np.ndarray]:
+def _decide(data: np.ndarray, marks: bytes, r: Repeats) -> tuple[np.ndarray, np.ndarray]:
     """For a text and its repeated entries: places known to repeat, and places that must be compared."""
-    entry = np.frombuffer(b"".join(marks), np.uint32).astype(np.int64)
+    entry = np.frombuffer(marks, np.uint32).astype(np.int64)
     first, entry = (entry & 1).astype(bool), entry >> 1
     kind, entry = entry % 3, entry // 3
     prefix = prefix_hash(data, _codes)
@@ -212,7 +239,7 @@ def _windows(texts: DataFrame, r: Repeats, n_buckets: int) -> DataFrame:
     return texts.select("text", "tkey", "marks").mapInArrow(run, "bucket int, blob binary")
 
 
-def _equal_windows(rows: pa.Table) -> pa.Table:
+def _equal_windows(rows: pa.Table, n_buckets: int) -> pa.Table:
     h, owner, keys, (at, check) = unpacked(rows.column("blob").to_pylist(), 2)
     by = np.lexsort((check, h))
     h, owner, at, check = h[by], owner[by], at[by].astype(np.int64), check[by]
@@ -220,10 +247,8 @@ def _equal_windows(rows: pa.Table) -> pa.Table:
     twice = np.zeros(len(h), bool)
     twice[1:] |= same
     twice[:-1] |= same
-    owner, at = owner[twice], at[twice]
-    by = np.lexsort((at, owner))
-    owner, at = owner[by], at[by]
-    return _by_owner(owner, keys, at)
+    buckets, blobs = _handed(owner[twice], keys, at[twice], n_buckets)
+    return pa.table({"bucket": pa.array(buckets, pa.int32()), "blob": pa.array(blobs, pa.binary())})
 
 
 def _kept(texts: DataFrame, r: Repeats) -> DataFrame:
@@ -235,7 +260,7 @@ def _kept(texts: DataFrame, r: Repeats) -> DataFrame:
                 for k, (marks, single) in enumerate(zip(batch.column("marks").to_pylist(), batch.column("single").to_pylist(), strict=True)):
                     own = data[offsets[k] : offsets[k + 1]]
                     starts, _ = _decide(own, marks, r)
-                    starts[np.frombuffer(b"".join(single or []), np.uint32)] = True
+                    starts[np.frombuffer(single or b"", np.uint32)] = True
                     p = np.flatnonzero(starts)
                     edge = np.zeros(len(own) + 1, np.int32)
                     _spread(edge, p, p + r.length)
@@ -258,13 +283,14 @@ def remove_repeats(docs: DataFrame, r: Repeats = Repeats()) -> DataFrame:
     n_buckets = text_bytes(docs) * 2 // (r.entries * r.spacing) + 1
     texts = docs.withColumn("tkey", text_key())
     rows = texts.select("doc_id", row_key(), "tkey", F.octet_length("text").cast("long").alias("n_bytes"), F.sha2("text", 256).alias("sha"))
-    first = stored(_cover(texts, r, n_buckets), "cover")
-    met = first.where("bucket is not null").groupBy("bucket").applyInArrow(_repeated_hashes, "tkey binary, f0 binary")
-    marked = first.where("bucket is null").select("tkey", "f0").union(met).groupBy("tkey").agg(F.collect_list("f0").alias("marks"))
+    facts = "bucket int, blob binary"
+    met = _cover(texts, r, n_buckets).groupBy("bucket").applyInArrow(lambda t: _repeated_hashes(t, n_buckets), facts)
+    marked = met.groupBy("bucket").applyInArrow(_gathered, "tkey binary, facts binary").withColumnRenamed("facts", "marks")
     once = rows.groupBy("tkey").agg(F.min("rid").alias("rid"), (F.count("*") > 1).alias("copied"))
     marks = stored(marked.join(once, "tkey"), "marks")
     windows = _windows(one_text_each(docs, marks), r, n_buckets)
-    single = stored(windows.groupBy("bucket").applyInArrow(_equal_windows, "tkey binary, f0 binary").groupBy("tkey").agg(F.collect_list("f0").alias("single")), "windows")
+    same = windows.groupBy("bucket").applyInArrow(lambda t: _equal_windows(t, n_buckets), facts)
+    single = stored(same.groupBy("bucket").applyInArrow(_gathered, "tkey binary, facts binary").withColumnRenamed("facts", "single"), "windows")
     needed = marks.where("not copied").drop("copied").join(single, "tkey", "left")
     cut = _kept(one_text_each(docs, needed), r)
     copies = once.where("copied").select("tkey", "copied")
