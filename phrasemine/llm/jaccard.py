@@ -2,9 +2,9 @@
 
 Method: sets are laid into tiles by size band. Inside a band the shingles are dealt into k parts by hash,
 k being larger than any symmetric difference that a linked pair of the band can have, so a linked pair has
-some part in common; only sets that share a part become candidates. Candidates are compared tile by tile:
-bit counts of hashed bitmap signatures bound the overlap from above, and what is left is settled by exact
-intersection of sorted arrays. Nothing is sampled or capped: groups too large for a task are cut into chunks
+some part in common; only sets that share a part stand in one tile. Inside each tile bit counts of hashed
+bitmap signatures bound the overlap from above; what passes forms small groups, which exact intersection of
+sorted arrays settles. Nothing is sampled or capped: tiles and groups too large for a task are cut into chunks
 and every pair of chunks is a task of its own.
 """
 
@@ -21,7 +21,6 @@ from pyspark.sql import functions as F
 from .common import NOT_SPACE, byte_codes, hashed_words, mixed, one_text_each, packed, pieces, row_key, stored, text_bytes, text_key, unpacked, utf8
 from .components import components, union_find
 
-BITMAP_WORDS = 16
 _ODD = tuple(np.uint64(x) for x in (0xD6E8FEB86659FD93, 0xA0761D6478BD642F, 0xE7037ED1A0B428DB, 0x8EBC6AF09C88C6E3))
 
 
@@ -125,61 +124,89 @@ def part_signatures(rows: np.ndarray, h: np.ndarray, size: np.ndarray, join: Joi
     return np.concatenate(out_h), np.concatenate(out_r)
 
 
-def _tiles(docs: DataFrame, join: Join, n_buckets: int) -> DataFrame:
+def _sets(docs: DataFrame, join: Join) -> DataFrame:
+    """Size and key of each row's set."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for whole in batches:
+            for batch in pieces(whole):
+                rows, h = shingle_sets(*utf8(batch.column("text")), join.width)
+                size, keys = set_keys(rows, h, batch.num_rows)
+                yield pa.RecordBatch.from_arrays([batch.column("doc_id"), batch.column("tkey"), pa.array(size), pa.array([k if s else None for k, s in zip(keys.tolist(), size, strict=True)], pa.binary())], ["doc_id", "tkey", "n_shingles", "skey"])
+
+    return docs.select("doc_id", "text", text_key().alias("tkey")).mapInArrow(run, "doc_id long, tkey binary, n_shingles long, skey binary")
+
+
+def _parts(docs: DataFrame, join: Join, n_buckets: int) -> DataFrame:
+    """Signatures of all parts, by bucket of their hashes; equal sets of a batch stand for one another."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
             for batch in pieces(whole):
-                data, offsets = utf8(batch.column("text"))
-                rows, h = shingle_sets(data, offsets, join.width)
+                rows, h = shingle_sets(*utf8(batch.column("text")), join.width)
                 size, keys = set_keys(rows, h, batch.num_rows)
-                n = batch.num_rows
-                yield pa.RecordBatch.from_arrays([batch.column("doc_id").cast(pa.int64()), batch.column("tkey"), pa.array(size), pa.array([k if s else None for k, s in zip(keys.tolist(), size, strict=True)], pa.binary()), pa.nulls(n, pa.int32()), pa.nulls(n, pa.binary())], names)
-                _, one = np.unique(keys, return_index=True)  # equal sets of a batch stand for one another
-                chosen = np.zeros(n, bool)
-                chosen[one] = True
-                of = chosen[rows]
-                sig, owner = part_signatures(rows[of], h[of], np.where(chosen, size, 0), join)
+                chosen = np.zeros(batch.num_rows, bool)
+                chosen[np.unique(keys, return_index=True)[1]] = True
+                sig, owner = part_signatures(rows[chosen[rows]], h[chosen[rows]], np.where(chosen, size, 0), join)
                 blobs = list(packed(sig, owner, keys, n_buckets))
                 if blobs:
-                    m = len(blobs)
-                    yield pa.RecordBatch.from_arrays([pa.nulls(m, pa.int64()), pa.nulls(m, pa.binary()), pa.nulls(m, pa.int64()), pa.nulls(m, pa.binary()), pa.array([b for b, _ in blobs], pa.int32()), pa.array([x for _, x in blobs], pa.binary())], names)
+                    yield pa.RecordBatch.from_arrays([pa.array([b for b, _ in blobs], pa.int32()), pa.array([x for _, x in blobs], pa.binary())], ["bucket", "blob"])
 
-    names = ["doc_id", "tkey", "n_shingles", "skey", "bucket", "blob"]
-    return docs.select("doc_id", "text", text_key().alias("tkey")).mapInArrow(run, "doc_id long, tkey binary, n_shingles long, skey binary, bucket int, blob binary")
+    return docs.select("text").mapInArrow(run, "bucket int, blob binary")
 
 
 def _shared_parts(rows: pa.Table) -> pa.Table:
-    """Each set that has a part in common with others in this bucket, and the least set that such steps lead to."""
+    """(tile, skey) for every part that several sets share. Parts with the same members are one tile, named by them."""
     h, owner, keys, _ = unpacked(rows.column("blob").to_pylist(), 0)
     order = np.lexsort((owner, h))
     h, owner = h[order], owner[order]
-    same = np.flatnonzero((h[1:] == h[:-1]) & (owner[1:] != owner[:-1]))
-    pairs = np.unique(owner[same] * len(keys) + owner[same + 1]) if len(same) else np.zeros(0, np.int64)
-    found = union_find(list(zip((pairs // len(keys)).tolist(), (pairs % len(keys)).tolist(), strict=True)))
-    return pa.table({"a": pa.array(keys[list(found)].tolist(), pa.binary()), "b": pa.array(keys[list(found.values())].tolist(), pa.binary())})
-
-
-def _features(docs: DataFrame, join: Join) -> DataFrame:
+    new = np.ones(len(h), bool)
+    new[1:] = (h[1:] != h[:-1]) | (owner[1:] != owner[:-1])
+    h, owner = h[new], owner[new]
+    at = np.flatnonzero(np.concatenate([[True], h[1:] != h[:-1]])) if len(h) else np.zeros(0, np.int64)
+    count = np.diff(np.append(at, len(h)))
+    own = keys.view(np.uint64).reshape(-1, 2)
+    name = mixed(np.add.reduceat(mixed(own[owner, 0] ^ mixed(own[owner, 1])), at)) if len(h) else h
+    _, first = np.unique(name, return_index=True)
+    chosen = np.zeros(len(at), bool)
+    chosen[first] = True
+    chosen &= count > 1
+    rows_of = np.repeat(chosen, count)
+    return pa.table({"tile": pa.array(np.repeat(name, count)[rows_of].view(np.int64)), "skey": pa.array(keys[owner[rows_of]].tolist(), pa.binary())})
+
+
+def bitmap(members: np.ndarray) -> np.ndarray:
+    """A bit for each hash slot that a member falls on; one to two slots a member, a power of two of them."""
+    words = max(64, 1 << int(max(len(members), 1) - 1).bit_length()) // 64
+    slot = (members >> np.uint64(20)) & np.uint64(64 * words - 1)
+    bits = np.zeros(words, np.uint64)
+    np.bitwise_or.at(bits, (slot >> np.uint64(6)).astype(np.int64), np.uint64(1) << (slot & np.uint64(63)))
+    return bits
+
+
+def folded(bits: list[np.ndarray]) -> np.ndarray:
+    """Bitmaps brought to the smallest size among them: slots are hashes modulo a power of two."""
+    least = min(map(len, bits))
+    return np.stack([np.bitwise_or.reduce(b.reshape(-1, least)) for b in bits])
+
+
+def _features(texts: DataFrame, join: Join) -> DataFrame:
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
             for batch in pieces(whole):
-                data, offsets = utf8(batch.column("text"))
-                rows, h = shingle_sets(data, offsets, join.width)
+                rows, h = shingle_sets(*utf8(batch.column("text")), join.width)
                 cuts = np.searchsorted(rows, np.arange(batch.num_rows + 1))
-                yield pa.RecordBatch.from_arrays([batch.column("skey"), batch.column("grp"), pa.array([h[i:j].tobytes() for i, j in zip(cuts[:-1], cuts[1:], strict=True)], pa.binary())], ["skey", "grp", "members"])
+                sets = [h[i:j] for i, j in zip(cuts[:-1], cuts[1:], strict=True)]
+                yield pa.RecordBatch.from_arrays([batch.column("skey"), pa.array([len(x) for x in sets], pa.int64()), pa.array([bitmap(x).tobytes() for x in sets], pa.binary()), pa.array([x.tobytes() for x in sets], pa.binary())], ["skey", "n", "bits", "members"])
 
-    return docs.select("skey", "grp", "text").mapInArrow(run, "skey binary, grp binary, members binary")
+    return texts.select("skey", "text").mapInArrow(run, "skey binary, n long, bits binary, members binary")
 
 
-def linked(sets: list[np.ndarray], left: np.ndarray, right: np.ndarray, join: Join) -> list[tuple[int, int]]:
-    """Edges that join, among sets[left] x sets[right], everything that links do. Both are row numbers."""
-    size = np.array([len(s) for s in sets], np.int64)
-    bits = np.zeros((len(sets), BITMAP_WORDS), np.uint64)
-    for k, s in enumerate(sets):
-        slot = (s >> np.uint64(20)) % np.uint64(64 * BITMAP_WORDS)
-        np.bitwise_or.at(bits[k], (slot >> np.uint64(6)).astype(np.int64), np.uint64(1) << (slot & np.uint64(63)))
+def linked(size: np.ndarray, bits: np.ndarray, sets: list[np.ndarray] | None, left: np.ndarray, right: np.ndarray, join: Join) -> list[tuple[int, int]]:
+    """Edges that join, among sets[left] x sets[right], everything that links do; without `sets`, everything that the bit
+    counts cannot rule out. All are row numbers."""
     count = np.bitwise_count(bits).sum(1).astype(np.int64)
-    label = np.arange(len(sets))
+    label = np.arange(len(size))
     right = right[np.argsort(size[right], kind="stable")]
     found: list[tuple[int, int]] = []
     for i in left[np.argsort(size[left], kind="stable")].tolist():
@@ -189,24 +216,25 @@ def linked(sets: list[np.ndarray], left: np.ndarray, right: np.ndarray, join: Jo
         near = near[label[near] != label[i]]
         if not len(near):
             continue
-        # members that share no bit are certain to differ: the overlap is at most the size less the bits the other lacks
+        # each bit that only one side has is a member that the other lacks
         common = np.bitwise_count(bits[near] & bits[i]).sum(1)
         most = np.minimum(n - (count[i] - common), size[near] - (count[near] - common))
-        total = n + size[near]
-        near = near[(join.den + join.num) * most >= join.num * total]
+        near = near[(join.den + join.num) * most >= join.num * (n + size[near])]
         for j in near.tolist():
             if label[i] == label[j]:
                 continue
-            both = len(np.intersect1d(sets[i], sets[j], assume_unique=True))
-            if join.den * both >= join.num * (n + size[j] - both):
-                found.append((i, j))
-                old, new = max(label[i], label[j]), min(label[i], label[j])
-                label[label == old] = new
+            if sets is not None:
+                both = len(np.intersect1d(sets[i], sets[j], assume_unique=True))
+                if join.den * both < join.num * (n + size[j] - both):
+                    continue
+            found.append((i, j))
+            old, new = max(label[i], label[j]), min(label[i], label[j])
+            label[label == old] = new
     return found
 
 
-def _compare(rows: pa.Table, join: Join) -> pa.Table:
-    groups, keys, members, side = (rows.column(c).to_pylist() for c in ("grp", "skey", "members", "side"))
+def _compare(rows: pa.Table, join: Join, exact: bool) -> pa.Table:
+    groups, keys, n, bits, members, side = (rows.column(c).to_pylist() for c in ("grp", "skey", "n", "bits", "members", "side"))
     order = sorted(range(len(groups)), key=lambda k: groups[k])
     a, b, begin = [], [], 0
     while begin < len(order):
@@ -214,16 +242,31 @@ def _compare(rows: pa.Table, join: Join) -> pa.Table:
         while end < len(order) and groups[order[end]] == groups[order[begin]]:
             end += 1
         own = order[begin:end]
-        sets = [np.frombuffer(members[k], np.uint64) for k in own]
         sides = np.array([side[k] for k in own])
-        left, right = np.flatnonzero(sides != 1), np.flatnonzero(sides != 0)
-        for i, j in union_find(linked(sets, left, right, join)).items():
-            a.append(keys[own[i]])
-            b.append(keys[own[j]])
+        sets = [np.frombuffer(members[k], np.uint64) for k in own] if exact else None
+        maps = folded([np.frombuffer(bits[k], np.uint64) for k in own])
+        for i, j in union_find(linked(np.array([n[k] for k in own]), maps, sets, np.flatnonzero(sides != 1), np.flatnonzero(sides != 0), join)).items():
+            if i != j:
+                a.append(keys[own[i]])
+                b.append(keys[own[j]])
         begin = end
     return pa.table({"a": pa.array(a, pa.binary()), "b": pa.array(b, pa.binary())})
 
 
+def _edges(rows: DataFrame, features: DataFrame, join: Join, n_tasks: int, exact: bool) -> DataFrame:
+    """Edges inside each group of rows(grp, skey, bytes). Small groups share tasks; a group of more than `chunk` sets, or of as many
+    bytes, is cut into chunks by hash, and each pair of chunks is a task. Features join the dealt rows last, so they move once."""
+    sizes = rows.groupBy("grp").agg(F.greatest(F.ceil(F.count("*") / join.chunk), F.ceil(F.sum("bytes") / (join.chunk * 16384))).cast("int").alias("chunks"))
+    dealt = rows.join(sizes.where("chunks > 1"), "grp", "left").withColumn("chunks", F.coalesce("chunks", F.lit(1))).withColumn("own", F.pmod(F.xxhash64("skey"), F.col("chunks")).cast("int"))
+    pairs = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1))).select(
+        "grp", "skey", F.least("own", "other").cast("int").alias("i"), F.greatest("own", "other").cast("int").alias("j"),
+        F.when(F.col("own") == F.col("other"), 2).when(F.col("own") < F.col("other"), 0).otherwise(1).cast("int").alias("side"),
+        F.when(F.col("chunks") > 1, F.xxhash64("grp")).otherwise(F.pmod(F.xxhash64("grp"), F.lit(n_tasks))).alias("task"),
+    )
+    full = pairs.join(features if exact else features.select("skey", "n", "bits", F.lit(None).cast("binary").alias("members")), "skey")
+    return full.groupBy("task", "i", "j").applyInArrow(lambda t: _compare(t, join, exact), "a binary, b binary")
+
+
 def jaccard_components(docs: DataFrame, join: Join = Join()) -> DataFrame:
     """doc_id, n_shingles, component_id for every row of docs(doc_id, text); other columns are ignored.
 
@@ -232,22 +275,16 @@ def jaccard_components(docs: DataFrame, join: Join = Join()) -> DataFrame:
     takes the component of its text. An empty table gives an empty result.
     """
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
-    n_buckets = max(1, text_bytes(docs) // (join.entries * 40) + 1)
-    first = stored(_tiles(docs, join, n_buckets), "tiles")
-    rows = first.where("bucket is null").select("doc_id", "tkey", "n_shingles", "skey")
+    bands = join.difference(np.array([1000]))[0] / 1000  # parts of a set, as a share of its size
+    n_buckets = int(text_bytes(docs) // 6 * bands * 1.7 // join.entries) + 1
+    rows = stored(_sets(docs, join), "sets")
     sets = rows.where("skey is not null").groupBy("skey").agg(F.min(F.struct(row_key(), "tkey")).alias("one"), F.min("doc_id").alias("least"))
-    shared = first.where("bucket is not null").groupBy("bucket").applyInArrow(_shared_parts, "a binary, b binary")
-    groups = components(shared)
-    wanted = groups.join(sets, F.col("node") == F.col("skey")).select("one.rid", "one.tkey", "skey", F.col("component").alias("grp"))
+    tiles = stored(_parts(docs, join, n_buckets).groupBy("bucket").applyInArrow(_shared_parts, "tile long, skey binary").distinct(), "tiles")
+    wanted = tiles.select("skey").distinct().join(sets, "skey").select("one.rid", "one.tkey", "skey")
     features = stored(_features(one_text_each(docs, wanted), join), "features")
-    sizes = features.groupBy("grp").agg(F.greatest(F.ceil(F.count("*") / join.chunk), F.ceil(F.sum(F.octet_length("members")) / (join.chunk * 16384))).cast("int").alias("chunks"))
-    dealt = features.join(sizes, "grp").withColumn("own", F.pmod(F.xxhash64("skey"), F.col("chunks")).cast("int"))
-    pairs = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1))).select(
-        "skey", "grp", "members", F.least("own", "other").alias("i"), F.greatest("own", "other").alias("j"),
-        F.when(F.col("own") == F.col("other"), 2).when(F.col("own") < F.col("other"), 0).otherwise(1).cast("int").alias("side"),
-        F.when(F.col("chunks") > 1, F.xxhash64("grp")).otherwise(F.pmod(F.xxhash64("grp"), F.lit(64 * n_buckets))).alias("task"),
-    )
-    edges = pairs.groupBy("task", "i", "j").applyInArrow(lambda t: _compare(t, join), "a binary, b binary")
+    groups = components(_edges(tiles.select(F.col("tile").alias("grp"), "skey", F.lit(0).alias("bytes")), features, join, 64 * n_buckets, exact=False))
+    grouped = groups.select(F.col("component").alias("grp"), F.col("node").alias("skey")).join(features.select("skey", (F.col("n") * 8).alias("bytes")), "skey")
+    edges = _edges(grouped, features, join, 64 * n_buckets, exact=True)
     found = components(edges)
     named = found.join(sets.select("skey", "least"), F.col("node") == F.col("skey"))
     least = named.groupBy("component").agg(F.min("least").alias("least"))
