@@ -190,14 +190,16 @@ def folded(bits: list[np.ndarray]) -> np.ndarray:
     return np.stack([np.bitwise_or.reduce(b.reshape(-1, least)) for b in bits])
 
 
-def _features(texts: DataFrame, join: Join) -> DataFrame:
+def _features(texts: DataFrame, join: Join, members: bool) -> DataFrame:
+    """Size and bitmap of each set, and its members where they are wanted."""
+
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
             for batch in pieces(whole):
                 rows, h = shingle_sets(*utf8(batch.column("text")), join.width)
                 cuts = np.searchsorted(rows, np.arange(batch.num_rows + 1))
                 sets = [h[i:j] for i, j in zip(cuts[:-1], cuts[1:], strict=True)]
-                yield pa.RecordBatch.from_arrays([batch.column("skey"), pa.array([len(x) for x in sets], pa.int64()), pa.array([bitmap(x).tobytes() for x in sets], pa.binary()), pa.array([x.tobytes() for x in sets], pa.binary())], ["skey", "n", "bits", "members"])
+                yield pa.RecordBatch.from_arrays([batch.column("skey"), pa.array([len(x) for x in sets], pa.int64()), pa.array([bitmap(x).tobytes() for x in sets], pa.binary()), pa.array([x.tobytes() if members else None for x in sets], pa.binary())], ["skey", "n", "bits", "members"])
 
     return texts.select("skey", "text").mapInArrow(run, "skey binary, n long, bits binary, members binary")
 
@@ -263,7 +265,7 @@ def _edges(rows: DataFrame, features: DataFrame, join: Join, n_tasks: int, exact
         F.when(F.col("own") == F.col("other"), 2).when(F.col("own") < F.col("other"), 0).otherwise(1).cast("int").alias("side"),
         F.when(F.col("chunks") > 1, F.xxhash64("grp")).otherwise(F.pmod(F.xxhash64("grp"), F.lit(n_tasks))).alias("task"),
     )
-    full = pairs.join(features if exact else features.select("skey", "n", "bits", F.lit(None).cast("binary").alias("members")), "skey")
+    full = pairs.join(features, "skey")
     return full.groupBy("task", "i", "j").applyInArrow(lambda t: _compare(t, join, exact), "a binary, b binary")
 
 
@@ -281,9 +283,11 @@ def jaccard_components(docs: DataFrame, join: Join = Join()) -> DataFrame:
     sets = rows.where("skey is not null").groupBy("skey").agg(F.min(F.struct(row_key(), "tkey")).alias("one"), F.min("doc_id").alias("least"))
     tiles = stored(_parts(docs, join, n_buckets).groupBy("bucket").applyInArrow(_shared_parts, "tile long, skey binary").distinct(), "tiles")
     wanted = tiles.select("skey").distinct().join(sets, "skey").select("one.rid", "one.tkey", "skey")
-    features = stored(_features(one_text_each(docs, wanted), join), "features")
+    features = stored(_features(one_text_each(docs, wanted), join, members=False), "bitmaps")
     groups = components(_edges(tiles.select(F.col("tile").alias("grp"), "skey", F.lit(0).alias("bytes")), features, join, 64 * n_buckets, exact=False))
-    grouped = groups.select(F.col("component").alias("grp"), F.col("node").alias("skey")).join(features.select("skey", (F.col("n") * 8).alias("bytes")), "skey")
+    near = groups.select(F.col("component").alias("grp"), F.col("node").alias("skey"))
+    features = stored(_features(one_text_each(docs, wanted.join(near.select("skey"), "skey")), join, members=True), "features")
+    grouped = near.join(features.select("skey", (F.col("n") * 8).alias("bytes")), "skey")
     edges = _edges(grouped, features, join, 64 * n_buckets, exact=True)
     found = components(edges)
     named = found.join(sets.select("skey", "least"), F.col("node") == F.col("skey"))
