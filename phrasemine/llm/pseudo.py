@@ -1,9 +1,10 @@
 """Masked pseudo-likelihood of documents under a small bidirectional window network.
 
-Words are mapped to classes: the most frequent words of the corpus have one each, all others share classes by hash.
-The network reads the classes of the words on both sides of a place and predicts the class of the word in it; inside a
-class the corpus counts give the word. A document's score is the sum over all its places of the logarithm of that
-conditional probability. Counts and training cover the whole corpus: every task trains the current weights on a masked
+Words are mapped to classes, whose number grows with the corpus: the most frequent words have one each, all others share
+classes by hash. The network reads the classes of the words on both sides of a place and predicts the class of the word in
+it, first its band of classes and then the class in the band. Inside a shared class the word's own count in the corpus,
+looked up for every chunk of documents, gives the word. A document's score is the sum over all its places of the
+logarithm of that conditional probability. Counts cover the whole corpus: every task trains the current weights on a masked
 share of the places of every document it reads, and the results are averaged, round by round.
 """
 
@@ -17,15 +18,16 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import NOT_SPACE, byte_codes, hashed_words, mixed, pieces, stored, utf8
+from .common import NOT_SPACE, byte_codes, hashed_words, mixed, pieces, stored, text_bytes, utf8
 
 _codes = byte_codes(21, lower=True)
 
 
 @dataclass(frozen=True)
 class Network:
-    """words: classes of one word; shared: classes of all the rest; side: words read on each side; vector, hidden: sizes;
-    masked: one place in so many is trained on in a round; rounds; rate; tables: slots of the shared words' counts."""
+    """words: least number of classes of one word; shared: least number of classes of all the rest; growth: power of the
+    corpus's words that both follow beyond that; side: words read on each side; vector, hidden: sizes; masked: one place in
+    so many is trained on in a round; rounds; rate; chunk: bytes of text that one task looks words up for."""
 
     words: int = 192
     shared: int = 64
@@ -38,94 +40,136 @@ class Network:
     block: int = 1024
     seed: int = 17
     partials: int = 32
+    growth: float = 0.4
+    chunk: int = 4 << 20
 
-    @property
-    def classes(self) -> int:
-        return self.words + self.shared
+    def grown(self, total: int) -> tuple[int, int]:
+        """Classes of one word and shared classes for a corpus of `total` words."""
+        n = int(total**self.growth)
+        return max(self.words, n), max(self.shared, n // 3)
 
-    @property
-    def edge(self) -> int:
-        """The class that stands outside a document."""
-        return self.classes
-
-    def shapes(self) -> list[tuple[int, ...]]:
-        return [(self.classes + 1, self.vector), (2 * self.side * self.vector, self.hidden), (self.hidden,), (self.hidden, self.classes), (self.classes,)]
+    def shapes(self, classes: int) -> list[tuple[int, ...]]:
+        """Vectors (the last is of what stands outside a document), window, bands, and classes of a band."""
+        width, h = band(classes), self.hidden
+        bands = -(-classes // width)
+        return [(classes + 1, self.vector), (2 * self.side * self.vector, h), (h,), (h, bands), (bands,), (h, h), (bands, h), (h, width), (bands, width)]
 
     def start(self, share: np.ndarray) -> np.ndarray:
         rng = np.random.default_rng(self.seed)
-        parts = [rng.normal(0, 0.3, s) if len(s) == 2 else np.zeros(s) for s in self.shapes()]
+        parts = [rng.normal(0, 0.3, s) if len(s) == 2 else np.zeros(s) for s in self.shapes(len(share))]
         parts[3] *= 0.1
-        parts[4] = np.log(share)  # before training it predicts the corpus shares
+        parts[7] *= 0.1
+        # before training it predicts the corpus shares
+        full = np.zeros(parts[8].size)
+        full[: len(share)] = share
+        full = full.reshape(parts[8].shape)
+        parts[4] = np.log(full.sum(1))
+        parts[8] = np.log(np.maximum(full, 1e-300)) - parts[4][:, None]
         return np.concatenate([p.ravel() for p in parts]).astype(np.float32)
 
-    def parts(self, flat: np.ndarray) -> list[np.ndarray]:
+    def parts(self, flat: np.ndarray, classes: int) -> list[np.ndarray]:
         out, at = [], 0
-        for s in self.shapes():
+        for s in self.shapes(classes):
             n = int(np.prod(s))
             out.append(flat[at : at + n].reshape(s))
             at += n
         return out
 
 
+def band(classes: int) -> int:
+    """Classes in a band."""
+    return int(np.ceil(np.sqrt(classes)))
+
+
 @dataclass(frozen=True)
-class Vocabulary:
-    """Hashes of the frequent words (sorted) with their classes, logarithm of a word's share of its class: for frequent words
-    0, for the others by the hash slot that counts them."""
+class Codes:
+    """Hashes of the words with a class of their own (sorted) and these classes; corpus counts of the shared classes."""
 
     hashes: np.ndarray
     classes: np.ndarray
-    inside: np.ndarray
-    share: np.ndarray
+    shared: np.ndarray
+
+    def read(self, h: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Each word's class, and whether it is its own."""
+        if not len(self.hashes):
+            return (h % np.uint64(len(self.shared))).astype(np.int64), np.zeros(len(h), bool)
+        at = np.minimum(np.searchsorted(self.hashes, h), len(self.hashes) - 1)
+        hit = self.hashes[at] == h
+        return np.where(hit, self.classes[at], len(self.hashes) + (h % np.uint64(len(self.shared))).astype(np.int64)), hit
+
+    def inside(self, h: np.ndarray, c: np.ndarray, hit: np.ndarray, words: np.ndarray, times: np.ndarray) -> np.ndarray:
+        """Logarithm of a word's share of its class; words (sorted) and their counts; a word that was never counted has 0.5."""
+        out, rare = np.zeros(len(h)), np.flatnonzero(~hit)
+        if len(rare):
+            n = np.full(len(rare), 0.5)
+            if len(words):
+                at = np.minimum(np.searchsorted(words, h[rare]), len(words) - 1)
+                n = np.where(words[at] == h[rare], times[at], 0.5)
+            out[rare] = np.log(n / self.shared[c[rare] - len(self.hashes)])
+        return out
 
-    def read(self, h: np.ndarray, net: Network) -> tuple[np.ndarray, np.ndarray]:
-        at = np.minimum(np.searchsorted(self.hashes, h), max(len(self.hashes) - 1, 0))
-        hit = self.hashes[at] == h if len(self.hashes) else np.zeros(len(h), bool)
-        slot = (h % np.uint64(len(self.inside))).astype(np.int64)
-        own = self.classes[at] if len(self.hashes) else 0
-        return np.where(hit, own, net.words + slot % net.shared), np.where(hit, 0.0, self.inside[slot])
 
+@dataclass(frozen=True)
+class Vocabulary:
+    """Classes, each class's share of the corpus, and the counts of all words that share one: (h, n)."""
 
-SLOTS = 1 << 14
+    codes: Codes
+    share: np.ndarray
+    rest: DataFrame
 
 
-def _counted(docs: DataFrame) -> DataFrame:
-    """(hash of a word, count) over all texts, added up in each piece before the shuffle."""
+def _chunked(docs: DataFrame, net: Network) -> DataFrame:
+    """doc_id, text and a chunk that depends on the row alone."""
+    n = text_bytes(docs) // net.chunk + 1
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", F.pmod(F.xxhash64("doc_id", "text"), F.lit(n)).cast("int").alias("chunk"))
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for whole in batches:
-            seen, times = np.zeros(0, np.uint64), np.zeros(0, np.int64)
+
+def _counted(chunked: DataFrame) -> DataFrame:
+    """(chunk, hash of a word, count) over all texts."""
+
+    def run(table: pa.Table) -> pa.Table:
+        seen, times = np.zeros(0, np.uint64), np.zeros(0, np.int64)
+        for whole in table.to_batches():
             for batch in pieces(whole):
-                h, _ = hashed_words(*utf8(batch.column(0)), NOT_SPACE, _codes)
+                h, _ = hashed_words(*utf8(batch.column("text")), NOT_SPACE, _codes)
                 u, n = np.unique(np.concatenate([seen, h]), return_inverse=True)
                 times = np.bincount(n, np.concatenate([times, np.ones(len(h), np.int64)])).astype(np.int64) if len(u) else times
                 seen = u
-            if len(seen):
-                yield pa.RecordBatch.from_arrays([pa.array(seen.view(np.int64)), pa.array(times)], names=["h", "n"])
-
-    return docs.select("text").mapInArrow(run, "h long, n long").groupBy("h").agg(F.sum("n").alias("n"))
-
-
-def vocabulary(docs: DataFrame, net: Network) -> Vocabulary:
-    counts = stored(_counted(docs), "words")
-    top = counts.orderBy(F.desc("n"), "h").limit(net.words)  # the vocabulary's size is a parameter of the network
-    best = top.collect()
-    rest = counts.join(F.broadcast(top.select("h")), "h", "left_anti").select(F.conv(F.hex("h"), 16, 10).cast("decimal(20,0)").alias("u"), "n")
-    slots = rest.groupBy((F.col("u") % SLOTS).cast("int").alias("slot")).agg(F.sum("n").alias("n"), F.count("*").alias("kinds")).collect()
-    total, kinds = np.full(SLOTS, 0.5), np.ones(SLOTS)
-    for r in slots:
-        total[r.slot], kinds[r.slot] = r.n, r.kinds
-    by_class = np.bincount(np.arange(SLOTS) % net.shared, total, minlength=net.shared)
-    inside = np.log(total / by_class[np.arange(SLOTS) % net.shared] / kinds)
-    h = np.array([r.h for r in best], np.int64).view(np.uint64)
+        return pa.table({"chunk": pa.array(np.full(len(seen), table.column("chunk")[0].as_py()), pa.int32()), "h": pa.array(seen.view(np.int64)), "n": pa.array(times, pa.int64())})
+
+    return chunked.select("text", "chunk").groupBy("chunk").applyInArrow(run, "chunk int, h long, n long")
+
+
+def vocabulary(asked: DataFrame, net: Network) -> Vocabulary:
+    """From the counts of all chunks."""
+    level = F.floor(16 * F.log2("n")).cast("int")
+    counts = stored(asked.groupBy("h").agg(F.sum("n").alias("n")), "words")
+    levels = counts.groupBy(level.alias("level")).agg(F.count("*").alias("kinds"), F.sum("n").alias("n")).orderBy(F.desc("level")).collect()  # some hundred rows
+    words, shared = net.grown(sum(r.n for r in levels))
+    # words above a level have their own class, and of those on it as many as there is room for, by hash
+    last, part = -1, 0
+    for r in levels:
+        if r.kinds > words:
+            last, part = r.level, int(words / r.kinds * 65_536)
+            break
+        words -= r.kinds
+    own = (level > last) | ((level == last) & (F.pmod("h", F.lit(65_536)) < part))
+    best = counts.where(own).toArrow()  # as many rows as there are classes
+    h, n = best.column("h").to_numpy().view(np.uint64), best.column("n").to_numpy().astype(float)
+    rest = counts.where(~own)
+    by_class = np.full(shared, 0.5)
+    for r in rest.groupBy((F.conv(F.hex("h"), 16, 10).cast("decimal(20,0)") % shared).cast("int").alias("c")).agg(F.sum("n").alias("n")).collect():  # a row for each class
+        by_class[r.c] = r.n
+    by_count = np.lexsort((h, -n))
+    h, n = h[by_count], np.concatenate([n[by_count], by_class])
     order = np.argsort(h)
-    n = np.concatenate([np.array([r.n for r in best] + [0.5] * (net.words - len(best)), float), by_class])
-    return Vocabulary(h[order], np.arange(len(h))[order], inside, n / n.sum())
+    return Vocabulary(Codes(h[order], order, by_class), n / n.sum(), rest)
 
 
-def contexts(c: np.ndarray, rows: np.ndarray, net: Network) -> np.ndarray:
+def contexts(c: np.ndarray, rows: np.ndarray, edge: int, net: Network) -> np.ndarray:
     """For each place the classes on both sides; outside its document the edge class."""
     n = len(c)
-    out = np.full((n, 2 * net.side), net.edge, np.int32)
+    out = np.full((n, 2 * net.side), edge, np.int32)
     for j, k in enumerate([*range(-net.side, 0), *range(1, net.side + 1)]):
         at = np.clip(np.arange(n) + k, 0, max(n - 1, 0))
         ok = (np.arange(n) + k == at) & (rows[at] == rows) if n else np.zeros(0, bool)
@@ -133,53 +177,74 @@ def contexts(c: np.ndarray, rows: np.ndarray, net: Network) -> np.ndarray:
     return out
 
 
-def forward(parts: list[np.ndarray], near: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    vectors, w1, b1, w2, b2 = parts
+def forward(parts: list[np.ndarray], near: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, ...]:
+    """Window, hidden layer and scores of bands; hidden layer and scores of the classes of band `at`."""
+    vectors, w1, b1, w2, b2, w3, b3, w4, b4 = parts
     x = vectors[near].reshape(len(near), -1)
     hidden = np.tanh(x @ w1 + b1)
-    return x, hidden, hidden @ w2 + b2
+    inner = np.tanh(hidden @ w3 + b3[at])
+    return x, hidden, hidden @ w2 + b2, inner, inner @ w4 + b4[at]
 
 
 def log_probability(parts: list[np.ndarray], near: np.ndarray, c: np.ndarray) -> np.ndarray:
-    out = np.zeros(len(c))
+    out, width = np.zeros(len(c)), parts[8].shape[1]
     for at in range(0, len(c), 8192):
-        _, _, z = forward(parts, near[at : at + 8192])
-        z -= z.max(1, keepdims=True)
-        own = z[np.arange(len(z)), c[at : at + 8192]].astype(float)
-        np.exp(z, out=z)
-        out[at : at + 8192] = own - np.log(z.sum(1))
+        bands, places = np.divmod(c[at : at + 8192], width)
+        _, _, y, _, z = forward(parts, near[at : at + 8192], bands)
+        for scores, want in ((y, bands), (z, places)):
+            scores -= scores.max(1, keepdims=True)
+            own = scores[np.arange(len(scores)), want].astype(float)
+            np.exp(scores, out=scores)
+            out[at : at + 8192] += own - np.log(scores.sum(1))
     return out
 
 
+def _added_up(x: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Distinct values of `at` and the sums of their rows."""
+    order = np.argsort(at, kind="stable")
+    used, first = np.unique(at[order], return_index=True)
+    return used, np.add.reduceat(x[order], first)
+
+
 def train_step(parts: list[np.ndarray], near: np.ndarray, c: np.ndarray, rate: float) -> None:
-    x, hidden, z = forward(parts, near)
-    z = np.exp(z - z.max(1, keepdims=True))
-    z /= z.sum(1, keepdims=True)
-    z[np.arange(len(c)), c] -= 1
-    z /= len(c)
-    vectors, w1, b1, w2, b2 = parts
-    back = (z @ w2.T) * (1 - hidden * hidden)
-    dx = (back @ w1.T).reshape(len(c), near.shape[1], -1)
-    w2 -= rate * (hidden.T @ z)
-    b2 -= rate * z.sum(0)
+    vectors, w1, b1, w2, b2, w3, b3, w4, b4 = parts
+    bands, places = np.divmod(c, b4.shape[1])
+    x, hidden, y, inner, z = forward(parts, near, bands)
+    for scores, want in ((y, bands), (z, places)):
+        scores -= scores.max(1, keepdims=True)
+        np.exp(scores, out=scores)
+        scores /= scores.sum(1, keepdims=True)
+        scores[np.arange(len(c)), want] -= 1
+        scores /= len(c)
+    deep = (z @ w4.T) * (1 - inner * inner)
+    back = (y @ w2.T + deep @ w3.T) * (1 - hidden * hidden)
+    dx = (back @ w1.T).reshape(-1, vectors.shape[1])
+    w4 -= rate * (inner.T @ z)
+    used, sums = _added_up(np.concatenate([z, deep], 1), bands)
+    b4[used] -= rate * sums[:, : z.shape[1]]
+    b3[used] -= rate * sums[:, z.shape[1] :]
+    w3 -= rate * (hidden.T @ deep)
+    w2 -= rate * (hidden.T @ y)
+    b2 -= rate * y.sum(0)
     w1 -= rate * (x.T @ back)
     b1 -= rate * back.sum(0)
-    np.add.at(vectors, near, -rate * dx.astype(np.float32))
+    used, sums = _added_up(dx, near.ravel())
+    vectors[used] -= rate * sums
 
 
-def _trained(docs: DataFrame, flat: np.ndarray, vocab: Vocabulary, net: Network, turn: int) -> DataFrame:
+def _trained(docs: DataFrame, flat: np.ndarray, codes: Codes, classes: int, net: Network, turn: int) -> DataFrame:
     """Weights of each task after its share of the corpus, times the places it saw."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own, seen = flat.copy(), 0
-        parts = net.parts(own)
+        parts = net.parts(own, classes)
         held: list[tuple[np.ndarray, np.ndarray]] = []
         for whole in batches:
             for batch in pieces(whole):
                 h, rows = hashed_words(*utf8(batch.column(0)), NOT_SPACE, _codes)
-                c, _ = vocab.read(h, net)
+                c, _ = codes.read(h)
                 chosen = np.flatnonzero(mixed(h + np.arange(len(h)).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + np.uint64(turn)) % np.uint64(net.masked) == 0)
-                held.append((contexts(c, rows, net)[chosen], c[chosen]))
+                held.append((contexts(c, rows, classes, net)[chosen], c[chosen]))
                 near, want = np.concatenate([a for a, _ in held]), np.concatenate([b for _, b in held])
                 while len(want) >= net.block:
                     train_step(parts, near[: net.block], want[: net.block], net.rate)
@@ -205,10 +270,14 @@ def _added(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def fit_network(docs: DataFrame, net: Network = Network()) -> tuple[Vocabulary, np.ndarray]:
-    vocab = vocabulary(docs, net)
+    return _fitted(docs, stored(_counted(_chunked(docs, net)), "asked"), net)
+
+
+def _fitted(docs: DataFrame, asked: DataFrame, net: Network) -> tuple[Vocabulary, np.ndarray]:
+    vocab = vocabulary(asked, net)
     flat = net.start(vocab.share)
     for turn in range(net.rounds):
-        sums = _trained(docs, flat, vocab, net, turn).repartition(net.partials).mapInArrow(_added, "seen long, weights binary").collect()  # at most `partials` rows of fixed size
+        sums = _trained(docs, flat, vocab.codes, len(vocab.share), net, turn).repartition(net.partials).mapInArrow(_added, "seen long, weights binary").collect()  # at most `partials` rows
         if sums:
             flat = (sum(np.frombuffer(r.weights, np.float64) for r in sums) / sum(r.seen for r in sums)).astype(np.float32)
     return vocab, flat
@@ -220,18 +289,28 @@ def pseudo_likelihood(docs: DataFrame, net: Network = Network(), fitted: tuple[V
     Null and empty texts have no words and a sum of 0. Other columns are ignored; repeated rows give equal results; an
     empty table gives an empty result.
     """
-    vocab, flat = fitted or fit_network(docs, net)
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        parts = net.parts(flat)
-        for whole in batches:
+    chunked = _chunked(docs, net)
+    asked = stored(_counted(chunked), "asked")
+    vocab, flat = fitted or _fitted(docs, asked, net)
+    codes, classes = vocab.codes, len(vocab.share)
+
+    def run(texts: pa.Table, words: pa.Table) -> pa.Table:
+        parts, out = net.parts(flat, classes), []
+        known, times = words.column("h").to_numpy().view(np.uint64), words.column("n").to_numpy()
+        order = np.argsort(known)
+        known, times = known[order], times[order]
+        for whole in texts.to_batches():
             for batch in pieces(whole):
-                h, rows = hashed_words(*utf8(batch.column(1)), NOT_SPACE, _codes)
-                c, inside = vocab.read(h, net)
-                score = log_probability(parts, contexts(c, rows, net), c) + inside
+                h, rows = hashed_words(*utf8(batch.column("text")), NOT_SPACE, _codes)
+                c, hit = codes.read(h)
+                score = log_probability(parts, contexts(c, rows, classes, net), c) + codes.inside(h, c, hit, known, times)
                 n = np.bincount(rows, minlength=batch.num_rows)
                 total = np.bincount(rows, score, minlength=batch.num_rows)
-                yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(n.astype(np.int64)), pa.array(total)], names=["doc_id", "n_tokens", "log_likelihood"])
+                out.append(pa.table({"doc_id": batch.column("doc_id"), "n_tokens": pa.array(n.astype(np.int64)), "log_likelihood": pa.array(total)}))
+        schema = pa.schema([("doc_id", pa.int64()), ("n_tokens", pa.int64()), ("log_likelihood", pa.float64())])
+        return pa.concat_tables(out) if out else schema.empty_table()
 
-    scored = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text").mapInArrow(run, "doc_id long, n_tokens long, log_likelihood double")
+    # each chunk of documents meets the counts of its own words
+    own = asked.select("chunk", "h").join(vocab.rest, "h")
+    scored = chunked.groupBy("chunk").cogroup(own.groupBy("chunk")).applyInArrow(run, "doc_id long, n_tokens long, log_likelihood double")
     return scored.withColumn("per_token", F.when(F.col("n_tokens") > 0, F.col("log_likelihood") / F.col("n_tokens")))

@@ -144,6 +144,18 @@ def test_pseudo_likelihood_learns(spark):  # noqa: ANN001, ANN201
     assert got[0].per_token > before + 0.3 and got[400].log_likelihood == 0 and got[400].per_token is None and len(got) == 403
 
 
+def test_pseudo_likelihood_keeps_counts_of_all_words(spark):  # noqa: ANN001, ANN201
+    words = [f"w{k}" for k in range(60)]
+    texts = ["start " + " ".join(words[k % 60 :] + words[: k % 60]) for k in range(40)] + [f"a b {w} c d" for w in (*words, "once")]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    net = pseudo.Network(words=2, shared=1, growth=0)
+    vocab, _ = pseudo.fit_network(df, net)
+    got = [r.log_likelihood for r in pseudo.pseudo_likelihood(df, net, (vocab, net.start(vocab.share))).orderBy("doc_id").collect()][40:]
+    often = Counter(round(x, 3) for x in got[:-1]).most_common(1)[0][0]  # the words that share the one class
+    assert often - got[-1] == pytest.approx(np.log(41), abs=2e-3)  # equal windows and class, counts 41 and 1
+    assert pseudo.Network().grown(10**9) > pseudo.Network().grown(10**8) > pseudo.Network().grown(10**4)
+
+
 def test_tiling(spark):  # noqa: ANN001, ANN201
     item = " ".join(f"w{k}" for k in range(30))
     w = item.split(" ")
