@@ -4,8 +4,9 @@ Words are mapped to classes, whose number grows with the corpus: the most freque
 classes by hash. The network reads the classes of the words on both sides of a place and predicts the class of the word in
 it, first its band of classes and then the class in the band. Inside a shared class the word's own count in the corpus,
 looked up for every chunk of documents, gives the word. A document's score is the sum over all its places of the
-logarithm of that conditional probability. Counts cover the whole corpus: every task trains the current weights on a masked
-share of the places of every document it reads, and the results are averaged, round by round.
+logarithm of that conditional probability. Counts and training cover the whole corpus: every task trains the current weights on
+a masked share of the places of every document it reads, and the results are averaged, round by round; the shares of the
+rounds add up to all places.
 """
 
 from __future__ import annotations
@@ -27,7 +28,7 @@ _codes = byte_codes(21, lower=True)
 class Network:
     """words: least number of classes of one word; shared: least number of classes of all the rest; growth: power of the
     corpus's words that both follow beyond that; side: words read on each side; vector, hidden: sizes; masked: one place in
-    so many is trained on in a round; rounds; rate; chunk: bytes of text that one task looks words up for."""
+    so many is trained on in a round, or more where the rounds are too few to visit every place; rounds; rate; chunk: bytes of text that one task looks words up for."""
 
     words: int = 192
     shared: int = 64
@@ -233,7 +234,8 @@ def train_step(parts: list[np.ndarray], near: np.ndarray, c: np.ndarray, rate: f
 
 
 def _trained(docs: DataFrame, flat: np.ndarray, codes: Codes, classes: int, net: Network, turn: int) -> DataFrame:
-    """Weights of each task after its share of the corpus, times the places it saw."""
+    """Weights of each task after its share of the corpus, times the places it saw. The rounds together visit every place."""
+    turns = max(1, min(net.masked, net.rounds))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         own, seen = flat.copy(), 0
@@ -243,7 +245,8 @@ def _trained(docs: DataFrame, flat: np.ndarray, codes: Codes, classes: int, net:
             for batch in pieces(whole):
                 h, rows = hashed_words(*utf8(batch.column(0)), NOT_SPACE, _codes)
                 c, _ = codes.read(h)
-                chosen = np.flatnonzero(mixed(h + np.arange(len(h)).astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15) + np.uint64(turn)) % np.uint64(net.masked) == 0)
+                place = (np.arange(len(h)) - np.searchsorted(rows, rows)).astype(np.uint64)  # in its document, so the same in all rounds
+                chosen = np.flatnonzero(mixed(h + place * np.uint64(0x9E3779B97F4A7C15)) % np.uint64(turns) == turn % turns)
                 held.append((contexts(c, rows, classes, net)[chosen], c[chosen]))
                 near, want = np.concatenate([a for a, _ in held]), np.concatenate([b for _, b in held])
                 while len(want) >= net.block:

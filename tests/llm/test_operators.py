@@ -156,6 +156,15 @@ def test_pseudo_likelihood_keeps_counts_of_all_words(spark):  # noqa: ANN001, AN
     assert pseudo.Network().grown(10**9) > pseudo.Network().grown(10**8) > pseudo.Network().grown(10**4)
 
 
+def test_pseudo_likelihood_trains_on_every_place(spark):  # noqa: ANN001, ANN201
+    texts = ["a b c d e f g h i j"] * 50 + [f"x{k} y" for k in range(50)] + [None, ""]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").coalesce(2)
+    net = pseudo.Network()
+    vocab, flat = pseudo.fit_network(df, net)
+    seen = [sum(r.seen for r in pseudo._trained(df, flat, vocab.codes, len(vocab.share), net, turn).collect()) for turn in range(net.rounds)]
+    assert sum(seen) == 600 and min(seen) > 0
+
+
 def test_tiling(spark):  # noqa: ANN001, ANN201
     item = " ".join(f"w{k}" for k in range(30))
     w = item.split(" ")
