@@ -5,6 +5,7 @@ from __future__ import annotations
 import hashlib
 import random
 import re
+import textwrap
 from collections import Counter
 
 import numpy as np
@@ -121,6 +122,18 @@ def test_licences(spark):  # noqa: ANN001, ANN201
     assert got[:5] == ["", "", "Apache-2.0", "MIT", ""]
 
 
+def test_licences_in_long_and_wrapped_lines() -> None:
+    prose = "the committee met on a grey morning and spoke at length about bridges, tolls and the price of salt before it rose. "
+    for name, templates in licences.TEMPLATES.items():
+        for template in templates:
+            wrapped = textwrap.fill(template, 40)
+            for block in (prose[:40] + template, prose * 4 + template + " " + prose * 4, wrapped, prose + "\n" + wrapped + "\n" + prose, textwrap.indent(wrapped, " * "), textwrap.indent(wrapped, "# ").replace("\n", "\r\n")):
+                assert [m[0] for m in licences.notices(block, licences.Scan())[1]] == [name], block
+    both = "\n".join(t for texts in licences.TEMPLATES.values() for t in texts)
+    assert [m[0] for m in licences.notices("my license: " + both, licences.Scan())[1]] == [n for n, texts in licences.TEMPLATES.items() for _ in texts]
+    assert licences.notices("a driving licence is under the seat, the copyright of this work is free to any person " + prose, licences.Scan()) == (2, [])
+
+
 def test_quality_held_out(spark):  # noqa: ANN001, ANN201
     docs, labels = spark.read.parquet(f"{SF}/documents.parquet"), spark.read.parquet(f"{SF}/labels.parquet")
     model = quality.fit_quality(docs, labels)
