@@ -250,9 +250,12 @@ def index_bytes(s: SparkSession, d: str) -> DataFrame:
     return out
 
 
+SUPPORTS = (5, 10, 20, 50, 100)
+
+
 @query("index_bytes_by_minsup")
 def index_bytes_by_minsup(s: SparkSession, d: str) -> DataFrame:
-    return workloads.size_table(s, d, ("titles", "turns"), (5, 20, 100))
+    return workloads.size_table(s, d, ("documents", "titles", "turns"), SUPPORTS)
 
 
 @query("query_set", sql("documents", "SELECT CAST(grp AS INTEGER) AS grp, CAST(rank AS INTEGER) AS rank, phrase, sup_global FROM (SELECT length(CAST(sup_global AS VARCHAR)) AS grp, phrase, sup_global, row_number() OVER (PARTITION BY length(CAST(sup_global AS VARCHAR)) ORDER BY sup_global DESC, phrase) AS rank FROM dict WHERE sup_global >= 100) WHERE rank <= 10"))
@@ -269,26 +272,33 @@ for _name, _source in (("profile_documents", "documents"), ("profile_titles", "t
 
 # --- experiments (seconds differ from run to run, so rows only) --------------------------------------------------------
 SWEPT = ("forward_es", "premax", "grow_forest")
+BY_SIZE = [("subset", n, P, n) for n in (50, 100, 200, 500, 1000, 2000, 5000)]
+BY_K = [("k", k, replace(P, k=k), None) for k in (1, 5, 10, 20, 50, 100, 200)]
+BY_SUPPORT = [("min_sup", m, replace(P, min_sup_global=m, min_sup_local=m), 200) for m in SUPPORTS]
+
+
+def swept(s: SparkSession, d: str, settings: list, methods: tuple[str, ...] = SWEPT) -> DataFrame:
+    return workloads.sweep(workloads.offline(s, d), settings, methods).unionAll(workloads.sweep(workloads.offline(s, d, "titles"), settings, methods))
 
 
 @query("topk_sweep_dsize")
 def topk_sweep_dsize(s: SparkSession, d: str) -> DataFrame:
-    return workloads.sweep(workloads.offline(s, d), [("subset", n, P, n) for n in (50, 200)], SWEPT, queries=1)
+    return swept(s, d, BY_SIZE)
 
 
 @query("topk_sweep_k")
 def topk_sweep_k(s: SparkSession, d: str) -> DataFrame:
-    return workloads.sweep(workloads.offline(s, d), [("k", k, replace(P, k=k), 200) for k in (1, 50)], SWEPT, queries=1)
+    return swept(s, d, BY_K)
 
 
 @query("topk_sweep_minsup")
 def topk_sweep_minsup(s: SparkSession, d: str) -> DataFrame:
-    return workloads.sweep(workloads.offline(s, d), [("min_sup", m, replace(P, min_sup_local=m), 200) for m in (5, 20)], SWEPT, queries=1)
+    return swept(s, d, BY_SUPPORT)
 
 
 @query("bytes_read_sweep")
 def bytes_read_sweep(s: SparkSession, d: str) -> DataFrame:
-    return workloads.sweep(workloads.offline(s, d), [("subset", 200, P, 200)], ("forward", "forward_es", "premax", "grow_np", "grow_forest", "grow_graph"), queries=1).drop("mean_seconds")
+    return swept(s, d, BY_SIZE + BY_K + BY_SUPPORT, ("forward", "forward_es", "premax", "grow_np", "grow_forest", "grow_graph")).drop("mean_seconds")
 
 
 @query("inverted_approx_recall")

@@ -9,7 +9,7 @@ from dataclasses import replace
 import pytest
 
 import __spark_entry__ as entry
-from phrasemine import bounds, frequent, ngrams, phrases
+from phrasemine import bounds, frequent, ngrams, phrases, workloads
 from phrasemine.indexes import lists, shared
 from phrasemine.params import MineParams
 from phrasemine.topk import grow, scans
@@ -113,3 +113,14 @@ def test_streams(spark, tmp_path):  # noqa: ANN001, ANN201
     known = frequent.mine_corpus(entry.catalog.queries_phrases.corpus.benchmark(spark, SF), MineParams())
     ingest.index_new(docs, known, str(tmp_path / "out"), str(tmp_path / "ck")).awaitTermination()
     assert spark.read.parquet(str(tmp_path / "out")).count() > 0
+
+
+def test_sweeps_cover_the_query_set(spark, monkeypatch):  # noqa: ANN001, ANN201
+    at = workloads.Offline(spark, SF, "documents", MineParams())
+    phrases = [(grp, k, f"p{grp}{k}", 10 ** (grp - 1) + k) for grp in (3, 4) for k in range(1, 4)]
+    at.__dict__["numbered"] = spark.createDataFrame([(p, n) for _, _, p, n in phrases], "phrase string, sup_global int")
+    asked = []
+    monkeypatch.setattr(workloads, "subset_of_query", lambda own, phrase, size: asked.append((own.p.min_sup_global, phrase, size)) or spark.createDataFrame([(1,)], "doc_id long"))
+    monkeypatch.setattr(workloads, "top_k", lambda own, docs, *a: docs)
+    rows = workloads.sweep(at, [("subset", 200, MineParams(), 200), ("min_sup", 20, MineParams(min_sup_global=20), 50)], ("premax",)).collect()
+    assert [r.queries for r in rows] == [3, 6] and {m for m, _, _ in asked} == {5, 20}
