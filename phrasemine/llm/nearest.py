@@ -3,7 +3,7 @@
 Vectors are lifted to equal length (one more dimension, the root of what is missing to the longest), so that the
 largest inner product is the smallest distance, then turned by a random rotation. Lists hang on k-means centres
 fitted on a bounded sample; every vector is put into the list of its nearest centre. A query visits its nearest
-lists. Inside a list, candidates lie in column blocks: after each block a test on the partial distance, scaled to all
+lists, and as many more as it takes to meet k others. Inside a list, candidates lie in column blocks: after each block a test on the partial distance, scaled to all
 dimensions, abandons the candidates that are beyond the query's current k-th distance with high confidence. What
 is left is ranked by the exact product of the original vectors.
 """
@@ -18,6 +18,8 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from .common import stored
+
 
 @dataclass(frozen=True)
 class Search:
@@ -44,7 +46,8 @@ FEW = 1024
 
 @dataclass(frozen=True)
 class Lists:
-    """A fitted index: longest squared length, rotation, centres and sample (in the rotated space), lists to visit."""
+    """A fitted index: longest squared length, rotation, centres and sample (in the rotated space), lists to visit at least,
+    vectors in each list (none: not known)."""
 
     longest: float
     turn: np.ndarray
@@ -52,6 +55,7 @@ class Lists:
     sample: np.ndarray
     sample_list: np.ndarray
     probes: int = 1
+    held: np.ndarray | None = None
 
     def lifted(self, x: np.ndarray, query: bool) -> np.ndarray:
         """Rotated rows. A query's length does not change an order, so it is scaled to the longest."""
@@ -63,7 +67,14 @@ class Lists:
             extra = np.sqrt(np.maximum(self.longest - s, 0))
         return np.concatenate([x, extra[:, None]], 1) @ self.turn
 
-    def bounds(self, y: np.ndarray, visits: np.ndarray, k: int) -> np.ndarray:
+    def visits(self, y: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
+        """For each row its nearest lists, and which of them it visits: `probes`, and on until they hold k + 1 vectors (one can
+        be the query's own) or no list is left."""
+        near = self.nearest_lists(y, len(self.centres))
+        before = np.cumsum(self.held[near], 1) - self.held[near]
+        return near, (np.arange(near.shape[1])[None] < self.probes) | (before < k + 1)
+
+    def bounds(self, y: np.ndarray, near: np.ndarray, visited: np.ndarray, k: int) -> np.ndarray:
         """For each query the squared distance to its (2k+2)-th nearest of the sample inside the lists it visits: those
         are vectors of the index, so at least so many lie within it."""
         k, out = 2 * k + 1, np.full(len(y), np.inf)
@@ -72,7 +83,7 @@ class Lists:
         norms = (self.sample**2).sum(1)
         for at in range(0, len(y), 256):
             q, seen = y[at : at + 256], np.zeros((min(256, len(y) - at), len(self.centres)), bool)
-            np.put_along_axis(seen, visits[at : at + 256], True, 1)
+            np.put_along_axis(seen, near[at : at + 256], visited[at : at + 256], 1)
             d = np.where(seen[:, self.sample_list], norms[None] - 2 * q @ self.sample.T, np.inf)
             out[at : at + 256] = np.partition(d, k, axis=1)[:, k] + (q**2).sum(1)
         return np.maximum(out, 0)
@@ -191,26 +202,25 @@ def nearest(vectors: DataFrame, search: Search = Search()) -> DataFrame:
                 near = index.nearest_lists(index.lifted(x, False), 1)[:, 0]
                 yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(near % groups, pa.int32()), pa.array(near // groups, pa.int32())], names=["class", "v", "grp", "list"])
 
-    def send(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    def send(batches: Iterator[pa.RecordBatch], whole: bool = False) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             x = _matrix(batch.column(1))
             if len(x):
                 y = index.lifted(x, True)
-                near = index.nearest_lists(y, index.probes)
-                row, grp = np.nonzero(np.stack([(near % groups == g).any(1) for g in range(groups)], 1))
-                visits = [(near[r][near[r] % groups == g] // groups).tolist() for r, g in zip(row.tolist(), grp.tolist(), strict=True)]
+                near, visited = index.visits(y, search.k)
+                visited = visited | whole
+                row, grp = np.nonzero(np.stack([((near % groups == g) & visited).any(1) for g in range(groups)], 1))
+                visits = [(near[r][(near[r] % groups == g) & visited[r]] // groups).tolist() for r, g in zip(row.tolist(), grp.tolist(), strict=True)]
                 at = pa.array(row)
-                yield pa.RecordBatch.from_arrays([batch.column(0).take(at), batch.column(1).take(at), pa.array(grp, pa.int32()), pa.array(visits, pa.list_(pa.int32())), pa.array(index.bounds(y, near, search.k)[row])], names=["class", "v", "grp", "lists", "bound"])
+                yield pa.RecordBatch.from_arrays([batch.column(0).take(at), batch.column(1).take(at), pa.array(grp, pa.int32()), pa.array(visits, pa.list_(pa.int32())), pa.array(np.full(len(row), np.inf) if whole else index.bounds(y, near, visited, search.k)[row])], names=["class", "v", "grp", "lists", "bound"])
 
     filed = classes.mapInArrow(file, "class long, v array<double>, grp int, list int")
-    sent = queries.mapInArrow(send, "class long, v array<double>, grp int, lists array<int>, bound double")
-    # large groups of lists are cut into shards on both sides; every pair of shards of a group is one task's
+    held = np.zeros(len(index.centres), np.int64)
+    for r in filed.groupBy((F.col("list") * groups + F.col("grp")).alias("list")).count().collect():  # at most search.lists rows
+        held[r["list"]] = r["count"]
+    index = replace(index, held=held)
     sizes = filed.groupBy("grp").agg(F.ceil(F.count("*") / search.shard).cast("int").alias("xs"))
-    asks = sent.groupBy("grp").agg(F.ceil(F.count("*") / search.shard).cast("int").alias("qs"))
-    both = F.broadcast(sizes.join(asks, "grp"))  # at most search.lists / search.together rows
     shard = lambda n: F.pmod(F.xxhash64("class"), F.col(n)).cast("int")
-    left = filed.join(both, "grp").select("grp", shard("xs").alias("x"), F.explode(F.sequence(F.lit(0), F.col("qs") - 1)).alias("q"), "class", "v", "list")
-    right = sent.join(both, "grp").select("grp", F.explode(F.sequence(F.lit(0), F.col("xs") - 1)).alias("x"), shard("qs").alias("q"), "class", "v", "lists", "bound")
 
     def search_group(xs: pa.Table, qs: pa.Table) -> pa.Table:
         out_q, out_x, out_s = [np.zeros(0, np.int64)], [np.zeros(0, np.int64)], [np.zeros(0)]
@@ -238,7 +248,21 @@ def nearest(vectors: DataFrame, search: Search = Search()) -> DataFrame:
                     out_s.append(score[top])
         return pa.table({"query": pa.array(np.concatenate(out_q), pa.int64()), "class": pa.array(np.concatenate(out_x), pa.int64()), "score": pa.array(np.concatenate(out_s))})
 
-    found = left.groupBy("grp", "x", "q").cogroup(right.groupBy("grp", "x", "q")).applyInArrow(search_group, "query long, class long, score double")
+    def met(queries: DataFrame, whole: bool) -> DataFrame:
+        sent = queries.mapInArrow(lambda batches: send(batches, whole), "class long, v array<double>, grp int, lists array<int>, bound double")
+        # large groups of lists are cut into shards on both sides; every pair of shards of a group is one task's
+        asks = sent.groupBy("grp").agg(F.ceil(F.count("*") / search.shard).cast("int").alias("qs"))
+        both = F.broadcast(sizes.join(asks, "grp"))  # at most search.lists / search.together rows
+        left = filed.join(both, "grp").select("grp", shard("xs").alias("x"), F.explode(F.sequence(F.lit(0), F.col("qs") - 1)).alias("q"), "class", "v", "list")
+        right = sent.join(both, "grp").select("grp", F.explode(F.sequence(F.lit(0), F.col("xs") - 1)).alias("x"), shard("qs").alias("q"), "class", "v", "lists", "bound")
+        return left.groupBy("grp", "x", "q").cogroup(right.groupBy("grp", "x", "q")).applyInArrow(search_group, "query long, class long, score double")
+
+    found = stored(met(queries, False), "found")
+    # where the test has left fewer classes than an answer takes, the query is searched in full
+    enough = found.groupBy("query").count().where(F.col("count") >= min(search.k + 1, int(held.sum()))).select(F.col("query").alias("class"))
+    short = queries.join(enough, "class", "left_anti")
+    if not short.isEmpty():
+        found = found.join(enough.withColumnRenamed("class", "query"), "query", "left_semi").unionByName(met(short, True))
     best = found.withColumn("r", F.row_number().over(Window.partitionBy("query").orderBy(F.desc("score"), "class"))).where(F.col("r") <= search.k + 1)
     members = ids.select("v", "vec_id").join(classes, "v").select("class", "vec_id")
     per_class = best.join(members, "class").withColumn("r", F.row_number().over(Window.partitionBy("query").orderBy(F.desc("score"), "vec_id"))).where(F.col("r") <= search.k + 1)

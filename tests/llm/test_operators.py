@@ -209,6 +209,22 @@ def test_nearest(spark):  # noqa: ANN001, ANN201
     assert nearest.nearest(df.where("false")).count() == 0
 
 
+def test_nearest_of_outliers(spark):  # noqa: ANN001, ANN201
+    rng = np.random.default_rng(2)
+    centres = rng.normal(size=(30, 8)) * 10
+    x = centres[np.arange(1500) % 30] + rng.normal(size=(1500, 8)) * 0.05
+    x[20], x[40], x[60:66] = 300.0, [-200.0] * 4 + [200.0] * 4, [0.0] * 7 + [250.0]
+    df = spark.createDataFrame([(k, v.tolist()) for k, v in enumerate(x)], "vec_id long, embedding array<double>")
+    got: dict = {}
+    for r in nearest.nearest(df).orderBy("query_id", "rank").collect():
+        got.setdefault(r.query_id, []).append(r.vec_id)
+    assert sorted(got) == list(range(0, 1500, 20)) and all(len(ids) == 20 and q not in ids for q, ids in got.items())
+    strict = Counter(r.query_id for r in nearest.nearest(df, nearest.Search(epsilon=-2.5)).collect())  # a test that leaves next to nothing
+    assert strict == dict.fromkeys(range(0, 1500, 20), 20)
+    index = nearest.Lists(1.0, np.eye(3), np.array([[0.0, 0, 0], [1, 0, 0], [3, 0, 0]]), np.zeros((0, 3)), np.zeros(0, int), 1, np.array([1, 30, 500]))
+    assert index.visits(np.array([[0.0, 0, 0], [1.1, 0, 0]]), 20)[1].tolist() == [[True, True, False], [True, False, False]]
+
+
 def test_codec(spark):  # noqa: ANN001, ANN201
     codec = pieces_codec.Codec(chunk=300, giant=600, probe=64)
     p, rng = pieces_codec.Pieces.of(codec), random.Random(4)
