@@ -293,8 +293,16 @@ def spans_of(batch: pa.RecordBatch, field: Field, at: int) -> Iterator[tuple[str
             word = raw[a - offsets[row] : b - offsets[row]].decode()
             start = len(raw[: a - offsets[row]].decode())
             start, end = start + len(word) - len(word.lstrip(_EDGE)), start + len(word.rstrip(_EDGE))
-            if start < end and not any(s < end and start < e for s, _, e in base):
-                more.append((start, 3, end))
+            # its parts outside the base spans: a base pattern may cover only the head of a token
+            for s, _, e in [*base, (end, 3, end)]:
+                low, high = start, min(s, end)
+                while low < high and text[low] in _EDGE:
+                    low += 1
+                while low < high and text[high - 1] in _EDGE:
+                    high -= 1
+                if low < high:
+                    more.append((low, 3, high))
+                start = max(start, e)
         yield text, sorted(base + more), len(base)
 
 

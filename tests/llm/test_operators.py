@@ -9,6 +9,7 @@ import textwrap
 from collections import Counter
 
 import numpy as np
+import pyarrow as pa
 import pytest
 
 import corpus_pipeline
@@ -107,6 +108,13 @@ def test_field_on_held_out_lines() -> None:
     assert len(got & gold) > 0.95 * len(gold) and len(got & gold) > 0.95 * len(got)
 
 
+def test_tail_beyond_a_base_span() -> None:
+    text = "the password=Zk93hf7aXq02$LmP4tt9wQ1vB8s and more"
+    batch = pa.RecordBatch.from_arrays([pa.array([text])], names=["text"])
+    [(_, spans, n)] = secrets.spans_of(batch, secrets.train_field(), 0)
+    assert n == 1 and [text[a:b] for a, _, b in spans] == ["password=Zk93hf7aXq02", "$LmP4tt9wQ1vB8s"]
+
+
 def test_personal(spark):  # noqa: ANN001, ANN201
     assert personal.base_spans("a.b@c-d.org 010.1.2.255 1.2.3.256 y 4111 1111 1111 1111 x +49 (123) 456-789") == [(0, 0, 11), (1, 12, 23), (2, 36, 55), (3, 58, 75)]
     texts = [None, "", *[f"please call our phone (030) 555 {1000 + k} now" for k in range(30)], *[f"write mail to ann{k} (at) host.com today" for k in range(30)]]
