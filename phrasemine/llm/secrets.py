@@ -151,7 +151,9 @@ class Field:
         """First and last token of each secret."""
         e = self.emissions(t)
         finite = self.move[np.isfinite(self.move)]
-        slack = 2 * (finite.max() - finite.min())
+        slack = np.full(len(e), 3 * (finite.max() - finite.min()))
+        # with a token closed, an inside tag on the next becomes a begin
+        slack[:-1] += np.where(t.rows[1:] == t.rows[:-1], np.maximum(e[1:, IN] - e[1:, BEGIN], 0), 0)
         open_ = np.flatnonzero(np.maximum(e[:, BEGIN], e[:, IN]) + slack > e[:, OUT])
         spans = []
         for run in np.split(open_, np.flatnonzero((np.diff(open_) > 1) | (t.rows[open_[1:]] != t.rows[open_[:-1]])) + 1) if len(open_) else []:

@@ -108,6 +108,26 @@ def test_field_on_held_out_lines() -> None:
     assert len(got & gold) > 0.95 * len(gold) and len(got & gold) > 0.95 * len(got)
 
 
+def test_field_finds_the_best_path() -> None:
+    rng = np.random.default_rng(8)
+    none = np.zeros(0)
+    for _ in range(300):
+        e, move = rng.normal(size=(7, 3)) * 3, rng.normal(size=(3, 3)) * 0.2
+        move[secrets.OUT, secrets.IN] = -np.inf
+        field = secrets.Field(none, none, none, none, none, move)
+        object.__setattr__(field, "emissions", lambda t, e=e: e)
+        got = field.decode(secrets.Tokens(none, none, np.zeros(7, int), none, none, none))
+        best, back = move[secrets.OUT] + e[0], []
+        for k in range(1, 7):
+            back.append((best[:, None] + move).argmax(0))
+            best = (best[:, None] + move).max(0) + e[k]
+        tags = [int((best + move[:, secrets.OUT]).argmax())]
+        for b in back[::-1]:
+            tags.append(int(b[tags[-1]]))
+        tags = "".join("OBI"[g] for g in reversed(tags))
+        assert got == [(m.start(), m.end() - 1) for m in re.finditer("BI*", tags)]
+
+
 def test_tail_beyond_a_base_span() -> None:
     text = "the password=Zk93hf7aXq02$LmP4tt9wQ1vB8s and more"
     batch = pa.RecordBatch.from_arrays([pa.array([text])], names=["text"])
