@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
+from .plans.storage import stored
+
 #: Fixed value: a token is a run of letters and digits.
 TOKEN = r"[\p{L}\p{N}]+"
 
@@ -58,12 +60,13 @@ def first_tokens(corpus: DataFrame, n: int) -> DataFrame:
 
 def dense_ids(df: DataFrame, order: list[str], name: str) -> DataFrame:
     """Number the rows 0, 1, ... by `order` without putting them into one partition: ranges are sorted apart, and each
-    range's offset comes from a table of one row a range."""
-    ranged = df.repartitionByRange(*order).withColumn("_part", F.spark_partition_id())
+    range's offset comes from a table of one row a range. The ranges are written once and both sides read that table: a
+    range that is worked out twice need not be cut alike."""
+    ranged = stored(df.repartitionByRange(*order).withColumn("_part", F.spark_partition_id()), "ranged")
     placed = ranged.withColumn("_row", F.row_number().over(Window.partitionBy("_part").orderBy(*order)))
     sizes = ranged.groupBy("_part").count()
     offsets = sizes.select("_part", (F.sum("count").over(Window.orderBy("_part")) - F.col("count")).alias("_offset"))
-    return placed.join(F.broadcast(offsets), "_part").withColumn(name, (F.col("_row") - 1 + F.col("_offset")).cast("int")).drop("_part", "_row", "_offset")
+    return placed.join(F.broadcast(offsets), "_part").withColumn(name, (F.col("_row") - 1 + F.col("_offset")).cast("long")).drop("_part", "_row", "_offset")
 
 
 def build_items(phrases: DataFrame) -> DataFrame:

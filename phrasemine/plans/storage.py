@@ -2,14 +2,21 @@
 
 from __future__ import annotations
 
+import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """From the session; only where none is set (tests), one of our own."""
-    return spark.conf.get("spark.checkpoint.dir", None) or "file:///tmp/checkpoints"
+    """From the session. Only a session without executors of its own may do without one."""
+    folder = spark.conf.get("spark.checkpoint.dir", None)
+    if folder:
+        return folder
+    master = spark.conf.get("spark.master", "")
+    if master.startswith("local") and "cluster" not in master:
+        return f"file://{tempfile.gettempdir()}/checkpoints"
+    raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
 
 
 def stored(df: DataFrame, name: str) -> DataFrame:
