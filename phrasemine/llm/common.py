@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import tempfile
 import uuid
 from collections.abc import Iterator
 
@@ -24,8 +25,21 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_folder(spark: SparkSession) -> str:
-    """The folder that all executors share; only where none is set (tests), one of our own."""
-    return spark.conf.get("spark.checkpoint.dir", None) or "file:///tmp/checkpoints"
+    """The folder that all executors share. Only a session without executors of its own may do without one."""
+    folder = spark.conf.get("spark.checkpoint.dir", None)
+    if folder:
+        return folder
+    if spark.conf.get("spark.master", "").startswith("local") and "cluster" not in spark.conf.get("spark.master", ""):
+        return f"file://{tempfile.gettempdir()}/checkpoints"
+    raise ValueError("spark.checkpoint.dir must name a folder that all executors share")
+
+
+def unused(columns: list[str], name: str) -> str:
+    """`name`, or with as many underscores before it as it takes to clash with no column (upper and lower case are one)."""
+    taken = {c.lower() for c in columns}
+    while name.lower() in taken:
+        name = f"_{name}"
+    return name
 
 
 def stored(df: DataFrame, name: str) -> DataFrame:
@@ -100,7 +114,7 @@ def mixed(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(31))
 
 
-_powers: dict[str, np.ndarray] = {}
+_powers: dict = {}
 
 
 def powers(n: int) -> tuple[np.ndarray, np.ndarray]:
@@ -121,17 +135,64 @@ def byte_codes(seed: int, lower: bool = False) -> np.ndarray:
     return codes
 
 
-def prefix_hash(data: np.ndarray, codes: np.ndarray) -> np.ndarray:
-    up, _ = powers(len(data) + 1)
-    out = np.zeros(len(data) + 1, np.uint64)
-    np.cumsum(codes[data] * up[: len(data)], out=out[1:])
-    return out
+#: Spans of at least so many bytes are hashed modulo a prime too: modulo a power of two, texts of 1024 bytes exist whose
+#: hashes agree whatever the base.
+LONG_SPAN = 512
+PRIME = (1 << 31) - 1
+
+
+class Prefix:
+    """Sums of a text's codes times powers of a base, modulo 2**64; for long spans also modulo PRIME, by two bases."""
+
+    def __init__(self, data: np.ndarray, codes: np.ndarray) -> None:
+        self.data, self.codes, self.sums = data, codes, np.zeros(len(data) + 1, np.uint64)
+        up, _ = powers(len(data) + 1)
+        np.cumsum(codes[data] * up[: len(data)], out=self.sums[1:])
+        self._prime: list[np.ndarray] = []
+
+    def __len__(self) -> int:
+        return len(self.sums)
 
+    def prime(self) -> list[np.ndarray]:
+        if not self._prime:
+            small = self.codes[self.data] % np.uint64(PRIME)
+            for up, _ in prime_powers(len(self)):
+                x = small * up[: len(self.data)]
+                out = np.zeros(len(self), np.uint64)
+                np.cumsum((x & np.uint64(PRIME)) + (x >> np.uint64(31)), out=out[1:])  # below 2**32 each
+                self._prime.append(out)
+        return self._prime
 
-def span_hash(prefix: np.ndarray, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
+
+def prime_powers(n: int) -> list[tuple[np.ndarray, np.ndarray]]:
+    """Powers of two bases and of their inverses modulo PRIME, by doubling."""
+    if len(_powers.get("prime", ((),))[0]) < n:
+        rows = []
+        for b in (1_103_515_245, 1_664_525_007):
+            for x in (b, pow(b, -1, PRIME)):
+                a = np.ones(1, np.uint64)
+                while len(a) < n:
+                    a = np.concatenate([a, a * np.uint64(pow(x, len(a), PRIME)) % np.uint64(PRIME)])
+                rows.append(a)
+        _powers["prime"] = rows
+    a = _powers["prime"]
+    return [(a[0][:n], a[1][:n]), (a[2][:n], a[3][:n])]
+
+
+def prefix_hash(data: np.ndarray, codes: np.ndarray) -> Prefix:
+    return Prefix(data, codes)
+
+
+def span_hash(prefix: Prefix, starts: np.ndarray, ends: np.ndarray) -> np.ndarray:
     """Hashes of data[starts:ends], equal for equal bytes wherever they stand."""
     _, down = powers(len(prefix))
-    return mixed((prefix[ends] - prefix[starts]) * down[starts])
+    out = mixed((prefix.sums[ends] - prefix.sums[starts]) * down[starts])
+    long = np.flatnonzero(ends - starts >= LONG_SPAN)
+    if len(long):
+        a, b, p = starts[long], ends[long], np.uint64(PRIME)
+        parts = [(sums[b] - sums[a]) % p * back[a] % p for sums, (_, back) in zip(prefix.prime(), prime_powers(len(prefix)), strict=True)]
+        out[long] = mixed(out[long] ^ (parts[0] << np.uint64(32) | parts[1]))
+    return out
 
 
 #: Space, and the controls from tab to carriage return.

@@ -24,7 +24,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import byte_codes, key_rows, one_text_each, packed, pieces, powers, prefix_hash, row_key, span_hash, stored, text_bytes, text_key, unpacked, utf8
+from .common import Prefix, byte_codes, key_rows, one_text_each, packed, pieces, powers, prefix_hash, row_key, span_hash, stored, text_bytes, text_key, unpacked, utf8
 
 _codes, _codes2 = byte_codes(11), byte_codes(12)
 
@@ -40,13 +40,13 @@ class Repeats:
     entries: int = 1_500_000
 
 
-def sample_places(prefix: np.ndarray, r: Repeats, step: int = 1 << 18) -> np.ndarray:
+def sample_places(prefix: Prefix, r: Repeats, step: int = 1 << 18) -> np.ndarray:
     """Places whose next `anchor` bytes hash into one of `spacing` equal shares of all hashes."""
     found, share = [np.zeros(0, np.int64)], np.uint64((1 << 64) // r.spacing)
     _, down = powers(len(prefix))
     for low in range(0, len(prefix) - r.anchor, step):
         high = min(low + step, len(prefix) - r.anchor)
-        x = (prefix[low + r.anchor : high + r.anchor] - prefix[low:high]) * down[low:high]
+        x = (prefix.sums[low + r.anchor : high + r.anchor] - prefix.sums[low:high]) * down[low:high]
         found.append(low + np.flatnonzero((x ^ (x >> np.uint64(32))) * np.uint64(0xD6E8FEB86659FD93) < share))
     return np.concatenate(found)
 
@@ -60,7 +60,7 @@ def bare_places(n: int, places: np.ndarray, r: Repeats) -> np.ndarray:
     return np.flatnonzero(seen[r.length - r.anchor + 1 : r.length - r.anchor + 1 + last] - seen[:last] < 2) if last > 0 else np.zeros(0, np.int64)
 
 
-def segments(prefix: np.ndarray, places: np.ndarray, r: Repeats) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+def segments(prefix: Prefix, places: np.ndarray, r: Repeats) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
     """Hash of each segment (from a place to the end of the next one's anchor); hash of each run, which goes on until every
     string of `length` bytes that starts in the segment is inside; whether there is such a run; where it ends."""
     if len(places) < 2:
