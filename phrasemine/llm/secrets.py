@@ -8,6 +8,7 @@ Viterbi decodes exactly.
 
 from __future__ import annotations
 
+import bisect
 import hashlib
 import re
 from collections.abc import Iterator
@@ -162,7 +163,8 @@ class Field:
                 step = (self.move[OUT] if best is None else (best[:, None] + self.move).max(0)) + e[k]
                 back.append(None if best is None else (best[:, None] + self.move).argmax(0))
                 best = step
-            tag = int((best + self.move[:, OUT]).argmax())
+            k = run[-1]  # what follows in the row is outside; at the end of a row nothing does
+            tag = int((best + (self.move[:, OUT] if k + 1 < len(e) and t.rows[k + 1] == t.rows[k] else 0)).argmax())
             tags = [tag]
             for b in back[:0:-1]:
                 tag = int(b[tag])
@@ -290,13 +292,17 @@ def spans_of(batch: pa.RecordBatch, field: Field, at: int) -> Iterator[tuple[str
         text = text or ""
         base = base_spans(text)
         more = []
-        for a, b in added.get(row, ()):
-            raw = data[offsets[row] : offsets[row + 1]].tobytes()
-            word = raw[a - offsets[row] : b - offsets[row]].decode()
-            start = len(raw[: a - offsets[row]].decode())
+        raw, at_byte, at_char = data[offsets[row] : offsets[row + 1]].tobytes() if row in added else b"", 0, 0
+        live, ahead = [], 0  # base spans that may still reach into what comes
+        for a, b in sorted(added.get(row, ())):  # each stretch of the row is decoded once
+            a, b = int(a - offsets[row]), int(b - offsets[row])
+            start, word = at_char + len(raw[at_byte:a].decode()), raw[a:b].decode()
+            at_byte, at_char = b, start + len(word)
+            upto = bisect.bisect_left(base, (at_char, -1, 0))
+            live, ahead = [s for s in live + base[ahead:upto] if s[2] > start], max(ahead, upto)
             start, end = start + len(word) - len(word.lstrip(_EDGE)), start + len(word.rstrip(_EDGE))
             # its parts outside the base spans: a base pattern may cover only the head of a token
-            for s, _, e in [*base, (end, 3, end)]:
+            for s, _, e in [*live, (end, 3, end)]:
                 low, high = start, min(s, end)
                 while low < high and text[low] in _EDGE:
                     low += 1
@@ -333,14 +339,17 @@ def find_secrets(docs: DataFrame, field: Field | None = None) -> DataFrame:
 
 
 def redact_secrets(docs: DataFrame, mark: str = "[SECRET]", field: Field | None = None) -> DataFrame:
-    """The same columns and rows, with every secret in `text` replaced by `mark` and n_chars set anew where there is one."""
+    """The same columns and rows, with every secret in `text` replaced by `mark`; n_chars, if there is such a column, is set
+    to the new length where a secret was replaced and stays as it is elsewhere. Null texts stay null; an empty table gives
+    an empty result; other columns pass through, whatever their names."""
     field = field or train_field()
     names, at = docs.columns, docs.columns.index("text")
+    size = names.index("n_chars") if "n_chars" in names and docs.schema["n_chars"].dataType.typeName() in ("long", "integer") else None
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for whole in batches:
             for batch in pieces(whole):
-                out = []
+                out, n = [], batch.column(size).to_pylist() if size is not None else []
                 for row, (text, spans, _) in enumerate(spans_of(batch, field, at)):
                     done, kept = 0, []
                     for a, _, b in spans:
@@ -348,7 +357,9 @@ def redact_secrets(docs: DataFrame, mark: str = "[SECRET]", field: Field | None
                             kept += [text[done:a], mark]
                         done = max(done, b)
                     out.append("".join(kept) + text[done:] if spans else batch.column(at)[row].as_py())
-                yield pa.RecordBatch.from_arrays([pa.array(out, pa.string()) if k == at else c for k, c in enumerate(batch.columns)], names=names)
+                    if spans and size is not None:
+                        n[row] = len(out[-1])
+                new = {at: pa.array(out, pa.string())} | ({size: pa.array(n, batch.schema.field(size).type)} if size is not None else {})
+                yield pa.RecordBatch.from_arrays([new.get(k, c) for k, c in enumerate(batch.columns)], names=names)
 
-    clean = docs.mapInArrow(run, docs.schema)
-    return clean.withColumn("n_chars", F.length("text").cast(docs.schema["n_chars"].dataType)) if "n_chars" in names else clean
+    return docs.mapInArrow(run, docs.schema)

@@ -121,7 +121,7 @@ def test_field_finds_the_best_path() -> None:
         for k in range(1, 7):
             back.append((best[:, None] + move).argmax(0))
             best = (best[:, None] + move).max(0) + e[k]
-        tags = [int((best + move[:, secrets.OUT]).argmax())]
+        tags = [int(best.argmax())]  # as in training, nothing follows the last token
         for b in back[::-1]:
             tags.append(int(b[tags[-1]]))
         tags = "".join("OBI"[g] for g in reversed(tags))
