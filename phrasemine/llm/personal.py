@@ -21,19 +21,44 @@ from pyspark.sql import functions as F
 
 from .common import stored
 
-# The base patterns, in the order of kinds.
-EMAIL = re.compile(r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+")
-ADDRESS = re.compile(r"[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)")
+# The base patterns, in the order of kinds. A number is only begun where a run of digits begins, and an
+# address is searched from its sign, so that no text takes more than linear time; what they match is what the plain
+# patterns match from left to right.
+LOCAL = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789._%+-"
+HOST = re.compile(r"[A-Za-z0-9-]++(\.[A-Za-z0-9-]++)+")
+ADDRESS = re.compile(r"(?<![0-9])[0-9]++(\.[0-9]++)(\.[0-9]++)(\.[0-9]++)")
 CARD = re.compile(r"[0-9]([\x20-]?[0-9])+")
 PHONE = re.compile(r"\+[0-9][\x20().0-9-]+[0-9]")
 KINDS = ("email", "ip", "card", "phone")
-#: Wider candidates, of which the base patterns' spans are taken out again.
-WIDE = re.compile(r"(?P<email>\S+[ ]?(?:@|\(at\)|\[at\]|&#64;)[ ]?[A-Za-z0-9-]+(?:[ ]?(?:\.|\(dot\)|\[dot\])[ ]?[A-Za-z0-9-]+)+)|(?P<phone>(?:\b00|\(|\b)[0-9]{2,4}\)?[ ./-][0-9]{3,4}[ ./-][0-9]{3,4}\b)|(?P<card>\b(?:[0-9]{4}[.:_/]){3}[0-9]{4}\b)|(?P<name>\b(?:Mr|Mrs|Ms|Dr|Prof|Herr|Frau|Señor|Señora|Madame|Monsieur)\.? [A-ZÀ-Þ][\w'-]+)")
+# Wider candidates by kind, of which the base patterns' spans are taken out again. The sign and host of an
+# obscured address is searched; its local part is the run without spaces before it.
+WIDE = {
+    "email": re.compile(r" ?(?:@|\(at\)|\[at\]|\{at\}|&#64;|\bAT\b) ?[A-Za-z0-9-]++(?: ?(?:\.|\(dot\)|\[dot\]|\{dot\}|\bDOT\b) ?[A-Za-z0-9-]++)+"),
+    "phone": re.compile(r"(?<![0-9A-Za-z.])(?:00[0-9]{1,3}[ ./-])?\(?[0-9]{2,5}\)?[ ./-]{1,3}[0-9]{3,4}[ ./-][0-9]{3,5}(?![0-9A-Za-z])"),
+    "card": re.compile(r"(?<![0-9])(?:[0-9]{4}[.:_/]){3}[0-9]{4}(?![0-9])"),
+    "name": re.compile(r"(?<![\w])(?:Mr|Mrs|Ms|Miss|Dr|Prof|Sir|Herr|Frau|Señor|Señora|Don|Doña|Madame|Monsieur|Mme|Mlle)\.? [A-ZÀ-Þ][\w'-]{1,40}(?: [A-ZÀ-Þ][\w'-]{1,40})?|(?<=name is )[A-ZÀ-Þ][\w'-]{1,40}(?: [A-ZÀ-Þ][\w'-]{1,40})?"),
+}
 WIDE_KINDS = ("email", "phone", "card", "name")
-CONTEXT = {"email": ("mail", "contact", "write", "address", "kontakt", "correo"), "phone": ("call", "phone", "tel", "mobile", "fax", "ring", "telefon", "llame"), "card": ("card", "visa", "credit", "pay", "konto", "tarjeta"), "name": ("name", "dear", "signed", "regards", "patient", "client")}
-DOMAINS = ("com", "org", "net", "edu", "gov", "io", "de", "fr", "es", "uk", "info")
-GIVEN = ("james", "mary", "john", "anna", "peter", "maria", "hans", "pierre", "jose", "marie", "paul", "laura")
-LABELERS = 3
+# Words near a candidate that speak for its kind, and against any kind.
+CONTEXT = {
+    "email": ("mail", "contact", "write", "address", "reply", "kontakt", "schreib", "correo", "courriel", "adresse"),
+    "phone": ("call", "phone", "tel", "mobile", "fax", "ring", "dial", "whatsapp", "sms", "anruf", "handy", "llame", "appel", "numéro"),
+    "card": ("card", "visa", "credit", "debit", "pay", "amex", "mastercard", "iban", "konto", "karte", "tarjeta", "carte"),
+    "name": ("name", "dear", "signed", "regards", "patient", "client", "customer", "sincerely", "lieber", "querid", "cher"),
+}
+AGAINST = ("isbn", "version", "article", "order no", "invoice", "page", "chapter", "figure", "table", "http", "build", "release", "serial", "tracking", "score")
+# Gazetteers.
+DOMAINS = ("com", "org", "net", "edu", "gov", "mil", "int", "io", "ai", "app", "dev", "co", "biz", "info", "name", "de", "fr", "es", "it", "nl", "be", "at", "ch", "pl", "pt", "se", "no", "fi", "dk", "cz", "ru", "uk", "ie", "us", "ca", "mx", "br", "ar", "jp", "cn", "kr", "in", "au", "nz", "za", "eu")
+GIVEN = (
+    "james", "john", "robert", "michael", "william", "david", "richard", "joseph", "thomas", "charles", "daniel", "matthew", "anthony", "mark", "paul", "steven", "andrew", "george", "peter", "edward",
+    "mary", "patricia", "jennifer", "linda", "elizabeth", "barbara", "susan", "jessica", "sarah", "karen", "nancy", "lisa", "margaret", "emily", "anna", "emma", "alice", "laura", "julia", "helen",
+    "hans", "klaus", "jürgen", "wolfgang", "stefan", "andreas", "martin", "frank", "uwe", "karl", "ursula", "monika", "petra", "sabine", "heike", "claudia", "katrin", "birgit", "ingrid", "greta",
+    "jose", "josé", "juan", "carlos", "luis", "miguel", "pedro", "javier", "manuel", "antonio", "maria", "maría", "carmen", "ana", "isabel", "lucia", "lucía", "pilar", "rosa", "elena",
+    "jean", "pierre", "michel", "jacques", "philippe", "alain", "bernard", "marie", "sophie", "claire", "camille", "nathalie", "isabelle", "françois", "rené", "louis", "henri", "luc", "chloé", "amélie",
+)
+AREAS = ("00", "01", "02", "03", "04", "05", "06", "07", "08", "09", "(0", "(2", "(3", "(4", "(5", "(6", "(7", "(8", "(9")
+ISSUERS = ("34", "35", "36", "37", "38", "4", "51", "52", "53", "54", "55", "6")
+LABELERS = 5
 
 
 @dataclass(frozen=True)
@@ -56,11 +81,21 @@ def luhn(digits: str) -> bool:
     return total % 10 == 0
 
 
+def addresses(text: str) -> Iterator[tuple[int, int]]:
+    """Mail addresses from left to right: each sign with the run of local characters before it and the host after it."""
+    done, sign = 0, text.find("@")
+    while sign >= 0:
+        start = done + len(text[done:sign].rstrip(LOCAL))
+        done = sign + 1
+        if start < sign and (host := HOST.match(text, sign + 1)):
+            yield start, host.end()
+            done = host.end()
+        sign = text.find("@", done)
+
+
 def base_spans(text: str) -> list[tuple[int, int, int]]:
     """(kind, start, end) in code points, by kind and start."""
-    out: list[tuple[int, int, int]] = []
-    if "@" in text:
-        out += [(0, m.start(), m.end()) for m in EMAIL.finditer(text)]
+    out = [(0, a, b) for a, b in addresses(text)]
     out += [(1, m.start(), m.end()) for m in ADDRESS.finditer(text) if all(len(q := p.lstrip("0")) <= 3 and int(q or 0) <= 255 for p in m[0].split("."))]
     for m in CARD.finditer(text):
         if m.end() - m.start() >= 13:
@@ -72,21 +107,22 @@ def base_spans(text: str) -> list[tuple[int, int, int]]:
     return out
 
 
-def _voted(kind: str, span: str, near: str) -> tuple[int, ...]:
-    """Votes of the pattern, gazetteer and context labelers: 1 yes, 0 no, 2 abstains."""
+def _voted(kind: str, span: str, before: str, after: str) -> tuple[int, ...]:
+    """Votes of five labelers, 1 yes, 0 no, 2 abstains: pattern; gazetteer; context before; context after; words against."""
     digits = sum("0" <= c <= "9" for c in span)
     small = span.lower()
     if kind == "email":
-        pattern = int(bool(re.search(r"[\w.+-]+ ?(@|\(at\)|\[at\]|&#64;)", small)) and "//" not in small)
-        gazetteer = int(re.split(r"[.\s)\]]+", small)[-1] in DOMAINS)
+        pattern = int("//" not in small and bool(re.search(r"[a-z0-9._+-] ?(@|[(\[{]?at[)\]}]?|&#64;)", small)))
+        gazetteer = int(re.split(r"[.\s)\]}]+", small)[-1] in DOMAINS)
     elif kind == "phone":
-        pattern, gazetteer = int(9 <= digits <= 15), int(small.startswith(("00", "(", "0"))) or 2
+        pattern, gazetteer = int(9 <= digits <= 15), int(small.startswith(AREAS)) or 2
     elif kind == "card":
         d = "".join(c for c in span if "0" <= c <= "9")
-        pattern, gazetteer = int(luhn(d)), int(d[:1] in "3456")
+        pattern, gazetteer = int(luhn(d)), int(d.startswith(ISSUERS))
     else:
-        pattern, gazetteer = 2, int(small.split()[-1] in GIVEN) or 2
-    return pattern, gazetteer, int(any(w in near for w in CONTEXT[kind])) or 2
+        words = [w.strip(".") for w in small.split()]
+        pattern, gazetteer = (1 if len(words) > 2 else 2), int(any(w in GIVEN for w in words)) or 2
+    return pattern, gazetteer, int(any(w in before for w in CONTEXT[kind])) or 2, int(any(w in after for w in CONTEXT[kind])) or 2, 0 if any(w in before for w in AGAINST) else 2
 
 
 def _shape(kind: str, span: str) -> int:
@@ -95,15 +131,45 @@ def _shape(kind: str, span: str) -> int:
     return min(len(span) // 8, 3) * 16 + min(digits // 4, 3) * 4 + ("(" in span or "[" in span) * 2 + (" " in span)
 
 
+def wide_spans(text: str) -> list[tuple[int, int, int]]:
+    """(start, end, kind) of everything that looks a little like personal data; of two that overlap the earlier stays."""
+    found = []
+    signs = "@" in text or "&#64;" in text or re.search(r"[(\[{]at[)\]}]|\bAT\b", text)
+    for kind, name in enumerate(WIDE_KINDS):
+        done = 0
+        for m in WIDE[name].finditer(text) if name != "email" or signs else ():
+            a, b = m.span()
+            if name == "email":
+                a = max(done, *(text.rfind(c, done, a) + 1 for c in " \t\n\r\f\v\xa0"))
+                done = b
+                if a >= m.start():
+                    continue
+            found.append((a, b, kind))
+    kept, reach = [], 0
+    for a, b, kind in sorted(found):
+        if a >= reach:
+            kept.append((a, b, kind))
+            reach = b
+    return kept
+
+
 def candidates(text: str, base: list[tuple[int, int, int]], votes: Votes) -> Iterator[tuple[int, int, int, int, int]]:
     """(kind, start, end, votes as a number, shape) of wider candidates that touch no base span."""
-    for m in WIDE.finditer(text):
-        a, b = m.span()
-        if any(s < b and a < e for _, s, e in base):
+    wide = wide_spans(text)
+    if not wide:
+        return
+    taken = sorted((s, e) for _, s, e in base)
+    at, live = 0, []
+    for a, b, kind in wide:
+        while at < len(taken) and taken[at][0] < b:
+            live.append(taken[at][1])
+            at += 1
+        live = [e for e in live if e > a]
+        if live:
             continue
-        near = (text[max(0, a - votes.window) : a] + " " + text[b : b + votes.window]).lower()
-        v = _voted(m.lastgroup, m[0], near)
-        yield WIDE_KINDS.index(m.lastgroup), a, b, v[0] + 3 * v[1] + 9 * v[2], _shape(m.lastgroup, m[0])
+        name, span = WIDE_KINDS[kind], text[a:b]
+        v = _voted(name, span, text[max(0, a - votes.window) : a].lower(), text[b : b + votes.window].lower())
+        yield kind, a, b, sum(x * 3**j for j, x in enumerate(v)), _shape(name, span)
 
 
 @dataclass(frozen=True)
@@ -174,7 +240,8 @@ def _scanned(docs: DataFrame, votes: Votes) -> DataFrame:
             for text in batch.column(1).to_pylist():
                 text = text or ""
                 base = base_spans(text)
-                n.append([sum(k == j for k, _, _ in base) for j in range(4)])
+                kinds = [k for k, _, _ in base]
+                n.append([kinds.count(j) for j in range(4)])
                 joined = ",".join(f"{KINDS[k]}:{a}:{b}" for k, a, b in base)
                 digests.append(hashlib.sha256(joined.encode()).hexdigest())
                 texts.append(joined)
@@ -187,9 +254,9 @@ def _scanned(docs: DataFrame, votes: Votes) -> DataFrame:
 
 
 def find_personal(docs: DataFrame, votes: Votes = Votes()) -> DataFrame:
-    """doc_id, n_email, n_ip, n_card, n_phone, base_sha256, spans, n_added for every row of docs(doc_id, text).
+    """doc_id, n_email, n_ip, n_card, n_phone, base_sha256, spans, n_added and n_spans (base and added) for every row of docs(doc_id, text).
 
-    Texts are read once; candidates are kept beside the base spans. The counts that the model learns from cover all
+    Texts are read once, in linear time; candidates are kept beside the base spans. The counts that the model learns from cover all
     candidates, and are at most a few thousand rows: one for each kind, pattern of votes and shape. Null texts count as
     empty. Other columns are ignored; repeated rows give repeated results; an empty table gives an empty result.
     """
@@ -210,4 +277,5 @@ def find_personal(docs: DataFrame, votes: Votes = Votes()) -> DataFrame:
                 spans.append(",".join([base] * bool(base) + [f"weak_{WIDE_KINDS[k]}:{a}:{b}" for k, a, b in more]))
             yield pa.RecordBatch.from_arrays([*batch.columns[:6], pa.array(spans, pa.string()), pa.array(added, pa.int64())], names=["doc_id", "n_email", "n_ip", "n_card", "n_phone", "base_sha256", "spans", "n_added"])
 
-    return found.mapInArrow(run, "doc_id long, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string, n_added long")
+    whole = found.mapInArrow(run, "doc_id long, n_email long, n_ip long, n_card long, n_phone long, base_sha256 string, spans string, n_added long")
+    return whole.withColumn("n_spans", F.expr("n_email + n_ip + n_card + n_phone + n_added"))
