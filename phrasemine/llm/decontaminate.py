@@ -16,8 +16,9 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
+from pyspark.sql.types import ArrayType, DoubleType, LongType, StructField, StructType
 
-from .common import WORDLIKE, byte_codes, hashed_words, mixed, pieces, utf8
+from .common import WORDLIKE, byte_codes, hashed_words, mixed, pieces, unused, utf8
 
 _codes = byte_codes(4, lower=True)
 _FILTER = 1 << 22
@@ -45,33 +46,55 @@ def seeds(words: np.ndarray, rows: np.ndarray, k: int) -> tuple[np.ndarray, np.n
     return mixed(h[at]), at
 
 
-def tile(pairs: list[tuple[int, int]], k: int) -> tuple[set[int], set[int]]:
-    """Marked places of the document and of the item, from the places (document, item) of equal seeds."""
-    heap: list[tuple[int, int, int]] = []
-    for p, q in sorted(pairs, key=lambda x: (x[0] - x[1], x[0])):
-        if heap and heap[-1][1] - heap[-1][2] == p - q and heap[-1][1] - heap[-1][0] - k + 1 == p:
-            n, a, b = heap[-1]
-            heap[-1] = (n - 1, a, b)
-        else:
-            heap.append((-k, p, q))
+def matches(p: np.ndarray, hp: np.ndarray, q: np.ndarray, hq: np.ndarray, k: int, most: int = 1 << 22) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(length, document place, item place) of every maximal match, from the places and hashes of both sides' seeds. Pairs of
+    equal seeds are made for at most about `most` at a time, shares of the document's seeds one after the other; the
+    matches of a share that go on in the next are joined there."""
+    order = np.argsort(hq, kind="stable")
+    q, hq = q[order], hq[order]
+    low, high = np.searchsorted(hq, hp, "left"), np.searchsorted(hq, hp, "right")
+    count = high - low
+    share = np.cumsum(count) // most
+    out = [np.zeros((0, 3), np.int64)]
+    for s in np.unique(share):
+        at = np.flatnonzero((share == s) & (count > 0))
+        if not len(at):
+            continue
+        total = int(count[at].sum())
+        inner = np.arange(total) - np.repeat(np.cumsum(count[at]) - count[at], count[at])
+        a, b = np.repeat(p[at], count[at]), q[np.repeat(low[at], count[at]) + inner]
+        by = np.lexsort((a, a - b))
+        a, b = a[by], b[by]
+        begin = np.flatnonzero(np.concatenate([[True], (np.diff(a - b) != 0) | (np.diff(a) != 1)]))
+        out.append(np.stack([np.diff(np.append(begin, total)) + k - 1, a[begin], b[begin]], 1))
+    n, a, b = np.concatenate(out).T
+    if len(out) > 2:  # a match that was cut between two shares
+        by = np.lexsort((a, a - b))
+        n, a, b = n[by], a[by], b[by]
+        fresh = np.concatenate([[True], (np.diff(a - b) != 0) | (a[1:] != a[:-1] + n[:-1] - k + 1)])
+        end = np.append(np.flatnonzero(fresh)[1:], len(a)) - 1
+        first = np.flatnonzero(fresh)
+        n, a, b = a[end] + n[end] - a[first], a[first], b[first]
+    return n, a, b
+
+
+def tile(n: np.ndarray, p: np.ndarray, q: np.ndarray, k: int) -> tuple[np.ndarray, np.ndarray]:
+    """Marked places of the document and of the item, from the maximal matches: longest first, ties to the earlier place in
+    the document and then in the item. A match that touches marked places is cut back to its free stretches of k words."""
+    heap = list(zip((-n).tolist(), p.tolist(), q.tolist(), strict=True))
     heapq.heapify(heap)
-    left: set[int] = set()
-    right: set[int] = set()
+    left, right = np.zeros(int((p + n).max(initial=0)), bool), np.zeros(int((q + n).max(initial=0)), bool)
     while heap:
-        n, p, q = heapq.heappop(heap)
-        free = [p + j not in left and q + j not in right for j in range(-n)]
-        if all(free):
-            left.update(range(p, p - n))
-            right.update(range(q, q - n))
+        m, a, b = heapq.heappop(heap)
+        m = -m
+        taken = left[a : a + m] | right[b : b + m]
+        if not taken.any():
+            left[a : a + m] = right[b : b + m] = True
             continue
-        run = 0
-        for j, ok in enumerate([*free, False]):
-            if ok:
-                run += 1
-            elif run:
-                if run >= k:
-                    heapq.heappush(heap, (-run, p + j - run, q + j - run))
-                run = 0
+        edges = np.flatnonzero(np.diff(np.concatenate([[True], taken, [True]]).astype(np.int8)))
+        for low, high in zip(edges[::2].tolist(), edges[1::2].tolist(), strict=True):
+            if high - low >= k:
+                heapq.heappush(heap, (low - high, a + low, b + low))
     return left, right
 
 
@@ -85,8 +108,9 @@ class Index:
         self.size = np.bincount(rows, minlength=len(items))
         first = np.searchsorted(rows, np.arange(len(items)))
         h, at = seeds(words, rows, tiling.seed)
+        self.by_item, self.item_place, self.item_h = rows[at], at - first[rows[at]], h
         order = np.argsort(h, kind="stable")
-        self.h, self.item, self.place = h[order], rows[at][order], (at - first[rows[at]])[order]
+        self.h, self.item = h[order], rows[at][order]
         self.quick = np.zeros(_FILTER, bool)
         self.quick[(self.h & np.uint64(_FILTER - 1)).astype(np.int64)] = True
 
@@ -94,21 +118,28 @@ class Index:
         """For each row that touches items: (item number, coverage)."""
         h, at = seeds(words, rows, self.tiling.seed)
         near = np.flatnonzero(self.quick[(h & np.uint64(_FILTER - 1)).astype(np.int64)])
-        low, high = np.searchsorted(self.h, h[near], "left"), np.searchsorted(self.h, h[near], "right")
-        found: dict[int, dict[int, list[tuple[int, int]]]] = {}
-        for k in np.flatnonzero(high > low).tolist():
-            p = int(at[near[k]])
-            per = found.setdefault(int(rows[p]), {})
-            for j in range(low[k], high[k]):
-                per.setdefault(int(self.item[j]), []).append((p, int(self.place[j])))
-        out = {}
-        for row, per in found.items():
-            out[row] = [(i, len(tile(pairs, self.tiling.seed)[1]) / int(self.size[i])) for i, pairs in per.items() if len({q for _, q in pairs}) + self.tiling.seed - 1 >= 1]
+        near = near[self.h[np.minimum(np.searchsorted(self.h, h[near]), max(len(self.h) - 1, 0))] == h[near]] if len(self.h) else near[:0]
+        h, at = h[near], at[near]
+        owner, out = rows[at], {}
+        cuts = np.flatnonzero(np.concatenate([[True], np.diff(owner) != 0, [True]])) if len(owner) else []
+        for low, high in zip(cuts[:-1], cuts[1:], strict=True):
+            p, hp, found = at[low:high] - at[low], h[low:high], []
+            for i in self.touched(np.unique(hp)):
+                own = slice(*np.searchsorted(self.by_item, [i, i + 1]))
+                right = tile(*matches(p, hp, self.item_place[own], self.item_h[own], self.tiling.seed), self.tiling.seed)[1]
+                found.append((i, int(right.sum()) / int(self.size[i])))
+            out[int(owner[low])] = found
         return out
 
+    def touched(self, h: np.ndarray) -> list[int]:
+        """Items that hold one of the seeds h (distinct)."""
+        low, high = np.searchsorted(self.h, h, "left"), np.searchsorted(self.h, h, "right")
+        n = high - low
+        return np.unique(self.item[np.repeat(low, n) + np.arange(int(n.sum())) - np.repeat(np.cumsum(n) - n, n)]).tolist()
+
 
-def _scan(docs: DataFrame, index: Index) -> DataFrame:
-    """The columns of docs, and an array of (item_id, coverage) of every item that reaches the coverage."""
+def _scan(docs: DataFrame, index: Index, name: str) -> DataFrame:
+    """The columns of docs, and as `name` an array of (item_id, coverage) of every item that reaches the coverage."""
     names, at = docs.columns, docs.columns.index("text")
     kind = pa.list_(pa.struct([("item_id", pa.int64()), ("coverage", pa.float64())]))
 
@@ -120,33 +151,39 @@ def _scan(docs: DataFrame, index: Index) -> DataFrame:
                 hits: list[list[dict]] = [[] for _ in range(batch.num_rows)]
                 for row, items in index.covered(words, rows).items():
                     hits[row] = sorted(({"item_id": int(index.ids[i]), "coverage": c} for i, c in items if c >= index.tiling.coverage), key=lambda x: x["item_id"])
-                yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(hits, kind)], names=[*names, "_hits"])
+                yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(hits, kind)], names=[*names, name])
 
-    return docs.mapInArrow(run, docs.drop("_hits").selectExpr("*", "cast(null as array<struct<item_id:bigint,coverage:double>>) as _hits").schema)
+    hit = StructType([StructField("item_id", LongType()), StructField("coverage", DoubleType())])
+    return docs.mapInArrow(run, StructType([*docs.schema.fields, StructField(name, ArrayType(hit))]))
 
 
-def find_passages(docs: DataFrame, benchmark: DataFrame, tiling: Tiling = Tiling()) -> DataFrame:
-    """All columns of docs and `_hits`, the items (item_id, coverage) that each row contains.
+def find_passages(docs: DataFrame, benchmark: DataFrame, tiling: Tiling = Tiling(), hits: str = "_hits") -> DataFrame:
+    """All columns of docs and, under the name `hits`, the items (item_id, coverage) that each row contains. A column of docs
+    that has this name raises a ValueError, so none is lost.
 
     Null and empty texts contain nothing. Items with a null id or fewer words than `seed` are never found. Equal
     items, or several rows of one item_id, count one by one; an empty benchmark finds nothing.
     """
+    if hits.lower() in {c.lower() for c in docs.columns}:
+        raise ValueError(f"a column {hits} is there already; give another name")
+    columns = docs.columns
     items = benchmark.select(F.col("item_id").cast("long").alias("item_id"), F.coalesce("text", F.lit("")).alias("text")).where("item_id is not null")
     total = items.agg(F.sum(F.octet_length("text"))).first()[0] or 0
     blocks = int(total // tiling.block_bytes) + 1
     for b in range(blocks):
         part = items.where(F.pmod(F.xxhash64("item_id", "text"), F.lit(blocks)) == b) if blocks > 1 else items
         index = Index([(r.item_id, r.text) for r in part.collect()], tiling)  # about block_bytes of text
-        before = "_hits" in docs.columns
-        docs = _scan(docs.withColumnRenamed("_hits", "_before") if before else docs, index)
-        if before:
-            docs = docs.withColumn("_hits", F.concat("_before", "_hits")).drop("_before")
+        name = unused([*docs.columns, hits], "_part") if b else hits
+        docs = _scan(docs, index, name)
+        if b:
+            docs = docs.withColumn(hits, F.concat(hits, name)).select(*columns, hits)
     return docs
 
 
 def decontaminated(docs: DataFrame, benchmark: DataFrame, tiling: Tiling = Tiling()) -> DataFrame:
     """The rows of docs without those that contain a passage; same columns."""
-    return find_passages(docs, benchmark, tiling).where(F.size("_hits") == 0).drop("_hits")
+    hits = unused(docs.columns, "_hits")
+    return find_passages(docs, benchmark, tiling, hits).where(F.size(hits) == 0).select(*docs.columns)
 
 
 def passage_report(docs: DataFrame, benchmark: DataFrame, tiling: Tiling = Tiling()) -> DataFrame:
