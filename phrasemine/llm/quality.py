@@ -89,7 +89,8 @@ def _curve(x: np.ndarray, y: np.ndarray) -> tuple[float, float]:
 def fit_quality(docs: DataFrame, labels: DataFrame, fit: Fit = Fit()) -> Model:
     """Learn from a bounded sample of the labelled rows outside the held-out fold (see Fit).
 
-    Labels other than 0 and 1, and rows with a null id, are passed over. With one class only, or none, the model
+    Labels other than 0 and 1, and rows with a null id, are passed over. Of conflicting labels of one id the larger wins;
+    of several texts of one id the smallest is taken. With one class only, or none, the model
     gives every text the share of good rows (1/2 if there are none).
     """
     known = labels.select(F.col("doc_id"), F.col("quality").cast("int").alias("quality")).where("quality in (0, 1) and doc_id is not null").where(~held_out(folds=fit.folds, fold=fit.fold))
@@ -114,15 +115,20 @@ def fit_quality(docs: DataFrame, labels: DataFrame, fit: Fit = Fit()) -> Model:
     return Model(start.good, start.bad, slope, offset + float(prior), fit)
 
 
-def score_quality(docs: DataFrame, model: Model) -> DataFrame:
-    """The columns of docs, then held_out, score and predicted. Null and empty texts get the score of no evidence."""
+def score_quality(docs: DataFrame, model: Model, names: tuple[str, str, str] = ("held_out", "score", "predicted")) -> DataFrame:
+    """The columns of docs, then held_out, score and predicted under the given names; columns of docs that clash with them
+    (in upper or lower case) raise a ValueError, so none is lost. Null and empty texts get the score of no evidence;
+    repeated rows equal scores; an empty table gives an empty result."""
+    clash = {c.lower() for c in docs.columns} & {c.lower() for c in names}
+    if clash:
+        raise ValueError(f"columns {sorted(clash)} are there already; give other names")
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
             texts = [(t or "").encode() for t in batch.column(at).to_pylist()]
-            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(model.scores(texts))], names=[*names, "score"])
+            yield pa.RecordBatch.from_arrays([*batch.columns, pa.array(model.scores(texts))], names=[*columns, score])
 
-    docs = docs.drop("score", "predicted", "held_out")
-    names, at = docs.columns, docs.columns.index("text")
-    schema = StructType([*docs.schema.fields, StructField("score", DoubleType())])
-    return docs.mapInArrow(run, schema).withColumns({"held_out": held_out(folds=model.fit.folds, fold=model.fit.fold), "predicted": (F.col("score") >= model.fit.accept).cast("int")})
+    held, score, predicted = names
+    columns, at = docs.columns, docs.columns.index("text")
+    schema = StructType([*docs.schema.fields, StructField(score, DoubleType())])
+    return docs.mapInArrow(run, schema).withColumns({held: held_out(folds=model.fit.folds, fold=model.fit.fold), predicted: (F.col(score) >= model.fit.accept).cast("int")})
