@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import NOT_SPACE, byte_codes, hashed_words, mixed, one_text_each, packed, pieces, row_key, stored, text_bytes, text_key, unpacked, utf8
+from .common import NOT_SPACE, SKETCH_SLOTS, byte_codes, hashed_words, mixed, one_text_each, packed, pieces, row_key, stored, text_bytes, text_key, unpacked, unused, utf8
 from .components import components, union_find
 
 _ODD = tuple(np.uint64(x) for x in (0xD6E8FEB86659FD93, 0xA0761D6478BD642F, 0xE7037ED1A0B428DB, 0x8EBC6AF09C88C6E3))
@@ -269,20 +269,17 @@ def _edges(rows: DataFrame, features: DataFrame, join: Join, n_tasks: int, exact
     return full.groupBy("task", "i", "j").applyInArrow(lambda t: _compare(t, join, exact), "a binary, b binary")
 
 
-def jaccard_components(docs: DataFrame, join: Join = Join()) -> DataFrame:
-    """doc_id, n_shingles, component_id for every row of docs(doc_id, text); other columns are ignored.
-
-    Null and empty texts, and texts without words, have no shingles, link with nothing and are components of
-    their own. Rows with equal text or equal sets are linked, repeated rows too. A null doc_id stays null and
-    takes the component of its text. An empty table gives an empty result.
-    """
+def _labelled(docs: DataFrame, join: Join) -> tuple[DataFrame, DataFrame]:
+    """Rows (doc_id, tkey, n_shingles, skey), and for every set that several rows or another set share (skey, least, one, n): the
+    smallest doc_id and the first row (known ids first) of its component, and how many rows hold the set."""
     docs = docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text")
     bands = join.difference(np.array([1000]))[0] / 1000  # parts of a set, as a share of its size
     n_buckets = int(text_bytes(docs) // 6 * bands * 1.7 // join.entries) + 1
     rows = stored(_sets(docs, join), "sets")
-    sets = rows.where("skey is not null").groupBy("skey").agg(F.min(F.struct(row_key(), "tkey")).alias("one"), F.min("doc_id").alias("least"))
+    row = F.struct(F.col("doc_id").isNull().alias("unknown"), "doc_id", "tkey")
+    sets = stored(rows.where("skey is not null").groupBy("skey").agg(F.min(F.struct(row_key(), "tkey")).alias("text"), F.min("doc_id").alias("least"), F.min(row).alias("one"), F.count("*").alias("n")), "classes")
     tiles = stored(_parts(docs, join, n_buckets).groupBy("bucket").applyInArrow(_shared_parts, "tile long, skey binary").distinct(), "tiles")
-    wanted = tiles.select("skey").distinct().join(sets, "skey").select("one.rid", "one.tkey", "skey")
+    wanted = tiles.select("skey").distinct().join(sets, "skey").select("text.rid", "text.tkey", "skey")
     features = stored(_features(one_text_each(docs, wanted), join, members=False), "bitmaps")
     groups = components(_edges(tiles.select(F.col("tile").alias("grp"), "skey", F.lit(0).alias("bytes")), features, join, 64 * n_buckets, exact=False))
     near = groups.select(F.col("component").alias("grp"), F.col("node").alias("skey"))
@@ -290,9 +287,52 @@ def jaccard_components(docs: DataFrame, join: Join = Join()) -> DataFrame:
     grouped = near.join(features.select("skey", (F.col("n") * 8).alias("bytes")), "skey")
     edges = _edges(grouped, features, join, 64 * n_buckets, exact=True)
     found = components(edges)
-    named = found.join(sets.select("skey", "least"), F.col("node") == F.col("skey"))
-    least = named.groupBy("component").agg(F.min("least").alias("least"))
-    linked_sets = named.select("skey", "component").join(least, "component").select("skey", "least")
-    alone = sets.select("skey", F.col("least").alias("own"))
-    labels = alone.join(linked_sets, "skey", "left").select("skey", F.coalesce("least", "own").alias("least"))
-    return rows.join(labels, "skey", "left").select("doc_id", "n_shingles", F.coalesce("least", "doc_id").alias("component_id"))
+    named = found.join(sets.select("skey", "least", "one"), F.col("node") == F.col("skey"))
+    first = named.groupBy("component").agg(F.min("least").alias("_least"), F.min("one").alias("_one"))
+    of_set = named.select("skey", "component").join(first, "component").select("skey", "_least", "_one")
+    labels = sets.join(of_set, "skey", "left").where("n > 1 or _one is not null")
+    return rows, stored(labels.select("skey", F.coalesce("_least", "least").alias("least"), F.coalesce("_one", "one").alias("one"), "n"), "labels")
+
+
+#: Rows of one set from which its label goes to several tasks, and to how many.
+HOT_ROWS, SALTS = 256, 32
+
+
+def _met(rows: DataFrame, labels: DataFrame) -> DataFrame:
+    """rows and, where there are some, their labels. Rows of hot sets are dealt over SALTS keys, and the labels of such sets
+    stand under each of them; which sets are hot is a broadcast of at most SKETCH_SLOTS hash slots. Rows without a set
+    have no label and meet nothing."""
+    slot = F.pmod(F.xxhash64("skey"), F.lit(SKETCH_SLOTS)).cast("int")
+    hot = F.broadcast(labels.where(F.col("n") > HOT_ROWS).select(slot.alias("_slot"), F.lit(True).alias("_hot")).distinct())
+    some = rows.where("skey is not null").withColumn("_slot", slot).join(hot, "_slot", "left").withColumn("_salt", F.when(F.col("_hot"), F.pmod(F.monotonically_increasing_id(), F.lit(SALTS)).cast("int")).otherwise(0))
+    own = labels.withColumn("_slot", slot).join(hot, "_slot", "left").withColumn("_salt", F.explode(F.when(F.col("_hot"), F.sequence(F.lit(0), F.lit(SALTS - 1))).otherwise(F.array(F.lit(0)))))
+    return some.drop("_slot", "_hot").join(own.drop("_slot", "_hot"), ["skey", "_salt"], "left").drop("_salt")
+
+
+def jaccard_components(docs: DataFrame, join: Join = Join()) -> DataFrame:
+    """doc_id, n_shingles, component_id for every row of docs(doc_id, text); other columns are ignored.
+
+    Null and empty texts, and texts without words, have no shingles, link with nothing and are components of
+    their own. Rows with equal text or equal sets are linked, repeated rows too. A null doc_id stays null and
+    takes the component of its text. An empty table gives an empty result. Shingles are compared by 64-bit hashes and
+    equal sets by 128-bit ones: results are exact but for their collisions.
+    """
+    rows, labels = _labelled(docs, join)
+    known = _met(rows, labels).select("doc_id", "n_shingles", F.coalesce("least", "doc_id").alias("component_id"))
+    return known.unionByName(rows.where("skey is null").select("doc_id", "n_shingles", F.col("doc_id").alias("component_id")))
+
+
+def first_of_each(docs: DataFrame, join: Join = Join()) -> DataFrame:
+    """The columns and rows of docs without those that another row of their component goes before: known ids before null
+    ones, then by doc_id, then by text. Of repeated rows (equal doc_id and text) with words one stays; rows without
+    words all stay. An empty table gives an empty result."""
+    key, text = unused(docs.columns, "_rid"), unused(docs.columns, "_tkey")
+    rows, labels = _labelled(docs, join)
+    met = _met(rows, labels).where("one is not null").select("doc_id", "tkey", (F.col("doc_id").eqNullSafe(F.col("one.doc_id")) & (F.col("tkey") == F.col("one.tkey"))).alias("first"))
+    judged = met.select(row_key().alias(key), F.col("tkey").alias(text), "first")
+    named = docs.withColumns({text: text_key(), key: F.coalesce(F.col("doc_id").cast("long"), F.xxhash64(text_key()))})
+    kept = named.join(judged.where("not first").select(key, text).distinct(), [key, text], "left_anti")
+    again = judged.where("first").groupBy(key, text).count().where("count > 1").select(key, text)
+    if not again.isEmpty():
+        kept = kept.join(again, [key, text], "left_anti").unionByName(kept.join(again, [key, text], "left_semi").dropDuplicates([key, text]))
+    return kept.select(*docs.columns)
