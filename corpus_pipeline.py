@@ -1,14 +1,14 @@
 """The corpus pipeline: what is left of `documents` after five stages, as token ids.
 
 1. quality: rows that the compression classifier rejects go.
-2. near copies: of each group of linked rows one row stays, the one with the smallest id.
+2. near copies: of each group of linked rows one row stays, the one with the smallest id (a null id comes last).
 3. benchmark: rows that hold a benchmark passage go.
 4. secrets: spans that hold secrets are replaced in the text.
 5. tokens: each remaining text as piece ids.
 
 Every stage takes (spark, docs, sf_dir) and works on all rows its predecessor kept; all but the last return the
-columns of `documents`. Rows with null text are kept as empty texts are. Of rows with equal doc_id and linked texts,
-one stays.
+columns of `documents`, whatever other columns these have. Rows with null text are kept as empty texts are, unless the
+quality stage rejects them. An empty table gives an empty result.
 """
 
 from __future__ import annotations
@@ -16,9 +16,9 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from phrasemine.llm.common import stored, table
+from phrasemine.llm.common import stored, table, unused
 from phrasemine.llm.decontaminate import decontaminated
-from phrasemine.llm.jaccard import Join, jaccard_components
+from phrasemine.llm.jaccard import Join, first_of_each
 from phrasemine.llm.pieces_codec import encode_pieces
 from phrasemine.llm.quality import fit_quality, score_quality
 from phrasemine.llm.secrets import redact_secrets
@@ -33,15 +33,13 @@ ORACLE_SQL = None
 def quality_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     ship_package(spark)
     model = fit_quality(docs, table(spark, sf_dir, "labels"))
-    return score_quality(docs, model).where("predicted = 1").select(*docs.columns)
+    names = tuple(unused(docs.columns, f"_{x}") for x in ("held_out", "score", "predicted"))
+    return score_quality(docs, model, names).where(F.col(names[2]) == 1).select(*docs.columns)
 
 
 def near_copies_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     ship_package(spark)
-    gone = jaccard_components(docs, NEAR).where("component_id <> doc_id").select("doc_id").distinct()
-    single = docs.join(gone, "doc_id", "left_anti")
-    repeated = docs.where("doc_id is not null").groupBy("doc_id").count().where("count > 1").select("doc_id")
-    return single.join(repeated, "doc_id", "left_anti").unionByName(single.join(repeated, "doc_id", "left_semi").dropDuplicates(["doc_id", "text"])).select(*docs.columns)
+    return first_of_each(docs, NEAR)
 
 
 def benchmark_stage(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
