@@ -281,5 +281,11 @@ def key_rows(column: pa.Array) -> np.ndarray:
     return data.view("V16")
 
 
+def binary_rows(keys: np.ndarray) -> pa.Array:
+    """Rows of 16 bytes as a binary column, without an object for each."""
+    offsets = np.arange(0, 16 * len(keys) + 16, 16, dtype=np.int32)
+    return pa.Array.from_buffers(pa.binary(), len(keys), [None, pa.py_buffer(offsets.tobytes()), pa.py_buffer(np.ascontiguousarray(keys).tobytes())])
+
+
 def text_bytes(docs: DataFrame) -> int:
     return docs.agg(F.sum(F.octet_length("text"))).first()[0] or 0

@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import NOT_SPACE, SKETCH_SLOTS, byte_codes, hashed_words, mixed, one_text_each, packed, pieces, row_key, stored, text_bytes, text_key, unpacked, unused, utf8
+from .common import NOT_SPACE, SKETCH_SLOTS, binary_rows, byte_codes, hashed_words, mixed, one_text_each, packed, pieces, row_key, stored, text_bytes, text_key, unpacked, unused, utf8
 from .components import components, union_find
 
 _ODD = tuple(np.uint64(x) for x in (0xD6E8FEB86659FD93, 0xA0761D6478BD642F, 0xE7037ED1A0B428DB, 0x8EBC6AF09C88C6E3))
@@ -32,7 +32,7 @@ class Join:
     width: int = 3
     num: int = 90
     den: int = 100
-    entries: int = 2_000_000
+    entries: int = 1_000_000
     chunk: int = 3_000
 
     def bands(self, largest: int) -> np.ndarray:
@@ -172,7 +172,7 @@ def _shared_parts(rows: pa.Table) -> pa.Table:
     chosen[first] = True
     chosen &= count > 1
     rows_of = np.repeat(chosen, count)
-    return pa.table({"tile": pa.array(np.repeat(name, count)[rows_of].view(np.int64)), "skey": pa.array(keys[owner[rows_of]].tolist(), pa.binary())})
+    return pa.table({"tile": pa.array(np.repeat(name, count)[rows_of].view(np.int64)), "skey": binary_rows(keys[owner[rows_of]])})
 
 
 def bitmap(members: np.ndarray) -> np.ndarray:
