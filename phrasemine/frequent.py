@@ -2,59 +2,69 @@
 
 from __future__ import annotations
 
+from dataclasses import dataclass
+
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .encoding import WIDTH, Encoded, counted, encode, frequent_of, named
 from .ngrams import distinct_in_doc, support
 from .params import MineParams
-from .plans.planner import choose_mining
 from .plans.storage import stored
 
 
-def mine_corpus(corpus: DataFrame, p: MineParams = MineParams(), strategy: str = "auto") -> DataFrame:
-    """(phrase, len, sup_global) with lengths 1 to max_len; prefix-closed whatever min_len is.
+@dataclass(frozen=True)
+class Mined:
+    """A corpus as items, its frequent phrases(key, phrase, len, sup_global), and held(chunk, key): which of them each chunk has."""
+
+    encoded: Encoded
+    phrases: DataFrame
+    held: DataFrame
+
+
+#: Lengths that are counted together in one pass over the corpus; a pass knows which runs of the last length before it are frequent.
+PASSES = {"expand": lambda n: [tuple(range(2, n + 1))], "pairs": lambda n: [(2,), tuple(range(3, n + 1))], "levelwise": lambda n: [(k,) for k in range(2, n + 1)]}
+
+
+def mine(corpus: DataFrame, p: MineParams = MineParams(), strategy: str = "pairs") -> Mined:
+    """expand: every run of frequent items in one pass. pairs: longer runs only where all pairs in them are frequent. levelwise:
+    a run of n + 1 items only where the runs of its first and of its last n are frequent."""
+    encoded = encode(corpus, p)
+    single = F.unhex(F.lpad(F.hex("item"), 2 * WIDTH, "0")).alias("key")
+    ones = encoded.words.select("chunk", single)
+    homes = encoded.words.groupBy("item").agg(F.min("chunk").alias("home"))
+    frequent, held, known = [encoded.items.join(homes, "item").select(single, F.col("df").alias("sup_global"), "home")], [ones], None
+    for lengths in PASSES[strategy](p.max_len):
+        if not lengths:
+            break
+        asked = stored(counted(encoded, lengths, known), "runs")
+        found = stored(frequent_of(asked, p), "frequent")
+        own = stored(asked.join(found.select("key"), "key").select("chunk", "key"), "held")
+        frequent.append(found)
+        held.append(own)
+        if len(lengths) > 1 or own.isEmpty():
+            break
+        known = own
+    union = lambda parts: parts[0] if len(parts) == 1 else union([parts[0].unionByName(parts[1]), *parts[2:]])
+    return Mined(encoded, stored(named(union(frequent), encoded.words), "named"), union(held))
 
-    auto: by the number of runs in the corpus (see planner).
 
-    expand: one aggregation over every run of every length. levelwise: a run of n + 1 tokens is counted only where the
-    runs of its first and of its last n tokens are frequent. growth: patterns grown item by item from the window index.
-    """
-    strategy = choose_mining(corpus, p) if strategy == "auto" else strategy
-    if strategy == "expand":
+def mine_corpus(corpus: DataFrame, p: MineParams = MineParams(), strategy: str = "pairs") -> DataFrame:
+    """(phrase, len, sup_global) with lengths 1 to max_len; prefix-closed whatever min_len is. See `mine` for the strategies;
+    growth: patterns grown item by item from the window index; plain: one aggregation over the text of every run."""
+    if strategy == "plain":
         return support(distinct_in_doc(corpus, 1, p.max_len), "sup_global").where(F.col("sup_global") >= p.min_sup_global)
-    if strategy == "levelwise":
-        return _levelwise(corpus, p)
     if strategy == "growth":
         return _growth(corpus, p)
-    raise ValueError(f"unknown strategy {strategy}")
+    if strategy not in PASSES:
+        raise ValueError(f"unknown strategy {strategy}")
+    return mine(corpus, p, strategy).phrases.select("phrase", "len", "sup_global")
 
 
 def _frequent(places: DataFrame, p: MineParams) -> DataFrame:
     return places.dropDuplicates(["doc_id", "phrase"]).groupBy("phrase").agg(F.count("*").alias("sup_global")).where(F.col("sup_global") >= p.min_sup_global)
 
 
-def _levelwise(corpus: DataFrame, p: MineParams) -> DataFrame:
-    items = corpus.select("doc_id", F.posexplode("tokens").alias("pos", "phrase"))
-    # frequent items by documents, counted before places are made
-    level = corpus.select("doc_id", F.explode(F.array_distinct("tokens")).alias("phrase")).groupBy("phrase").agg(F.count("*").alias("sup_global")).where(F.col("sup_global") >= p.min_sup_global)
-    level = stored(level, "level1")
-    found = level.withColumn("len", F.lit(1))
-    if p.max_len == 1:
-        return found.select("phrase", "len", "sup_global")
-    places = stored(items.join(level.select("phrase"), "phrase").select("doc_id", "pos", "phrase"), "places1")
-    for n in range(2, p.max_len + 1):
-        left = places.withColumn("next", F.col("pos") + 1)
-        right = places.select(F.col("doc_id"), F.col("pos").alias("next"), F.substring_index("phrase", " ", -1).alias("last"))
-        longer = left.join(right, ["doc_id", "next"]).select("doc_id", "pos", F.concat_ws(" ", "phrase", "last").alias("phrase"))
-        longer = stored(longer, f"runs{n}")
-        level = stored(_frequent(longer, p), f"level{n}")
-        found = found.unionByName(level.withColumn("len", F.lit(n)))
-        if n == p.max_len or level.isEmpty():
-            break
-        places = stored(longer.join(level.select("phrase"), "phrase").select("doc_id", "pos", "phrase"), f"places{n}")
-    return found.select("phrase", "len", "sup_global")
-
-
 def _growth(corpus: DataFrame, p: MineParams) -> DataFrame:
     """Windows stand in for indexed phrases: places of a prefix move one item on, and only frequent prefixes grow."""
     windows = stored(corpus.select("doc_id", F.posexplode(F.expr(f"transform(sequence(1, size(tokens)), i -> slice(tokens, i, {p.max_len}))")).alias("pos", "window")), "windows")

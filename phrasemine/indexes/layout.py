@@ -1,69 +1,111 @@
-"""Byte layout of a forest or graph, and what each index costs in bytes.
-
-A node is 4 bytes: a flag byte and a 24-bit item; a link is 2 bytes; an outside link is 2 bytes for each distinct item.
-Documents whose addresses need more than 15 bits, or items of more than 24, take the wide form with doubled widths.
+"""Byte layout of the indexes, and what each costs in bytes.
+
+Lists: 8 bytes an entry of the forward index (4 without supports), 4 an item of the prefix-maximal index, 4 a posting.
+
+Forest and graph: a node is 4 bytes, a flag byte and a 24-bit item; a link is 2 bytes; an outside link is 2 bytes for each
+distinct item. The flag byte says whether links follow from the node, whether its branch ends, and at which lengths a
+phrase ends in it (bit n - 1 for length n; for the first node of an item, bit 0 says that some phrase begins with it). A
+link's top bit marks the last of its node, the rest is a node's number; nodes stand so that the one a node goes on
+with most simply is the next one. Outside links are node numbers in ascending order of their items, which ascend with
+min-des-sup, so all documents list their items in one common order; the item itself stands in the node. A document with
+more than 2**15 nodes, or an item of more than 24 bits, takes the wide form with doubled widths. A header of HEADER bytes
+(form and counts) comes before; it is not part of the sizes that methods are compared by.
 """
 
 from __future__ import annotations
 
 import struct
+from dataclasses import dataclass
 
+import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 ENTRY, ITEM, NODE, LINK, OUTSIDE, POSTING, POINTER = 8, 4, 4, 2, 2, 4, 8
-_LAST = 2  # flag of a node that ends its branch
+_HEAD = struct.Struct(">?III")
+HEADER = _HEAD.size
+_LINKED, _LAST, _LENGTHS = 0x80, 0x40, 0x3F
 
 
-def pack(nodes: list[tuple[int, int, int]], links: list[tuple[int, int]], roots: list[tuple[int, int]]) -> tuple[bytes, bool]:
-    """Bytes of nodes (item, lens, before), links (from, to) and roots (item, node), and whether the wide form was needed.
+@dataclass(frozen=True)
+class Nodes:
+    """A document's forest or graph: items and length bits of its nodes, whether a node's branch ends in it, links as (from, to)
+    sorted, and the node of each outside link by ascending item."""
 
-    before: a forest's parent, or a graph's gap to the node before it. Layout: counts, then roots in order of item, nodes with
-    flag and item, the second field of each node, and links.
-    """
-    wide = max([len(nodes) * NODE, *(n for _, n in roots), *(x for link in links for x in link)], default=0) >= 1 << 15 or any(i >= 1 << 24 for i, _, _ in nodes)
-    address, item = ("<i", "<Q") if wide else ("<h", "<I")
-    out = [struct.pack("<?III", wide, len(nodes), len(links), len(roots))]
-    last = {b for _, _, b in nodes}
-    for k, (i, lens, _) in enumerate(nodes):
-        out.append(struct.pack(item, i << 8 | lens << 2 | (_LAST if k not in last else 0)))
-    out += [struct.pack(address, b) for _, _, b in nodes]
-    out += [struct.pack(address, x) for link in links for x in link]
-    out += [struct.pack("<I", i) + struct.pack(address, n) for i, n in sorted(roots)]
-    return b"".join(out), wide
+    items: np.ndarray
+    lens: np.ndarray
+    last: np.ndarray
+    source: np.ndarray
+    target: np.ndarray
+    roots: np.ndarray
 
 
-def unpack(blob: bytes) -> tuple[list[tuple[int, int, int]], list[tuple[int, int]], list[tuple[int, int]]]:
-    wide, n, n_links, n_roots = struct.unpack_from("<?III", blob)
-    at, address, item = struct.calcsize("<?III"), "<i" if wide else "<h", "<Q" if wide else "<I"
-    a, w = struct.calcsize(address), struct.calcsize(item)
-    heads = [struct.unpack_from(item, blob, at + k * w)[0] for k in range(n)]
-    at += n * w
-    before = [struct.unpack_from(address, blob, at + k * a)[0] for k in range(n)]
-    at += n * a
-    flat = [struct.unpack_from(address, blob, at + k * a)[0] for k in range(2 * n_links)]
-    at += 2 * n_links * a
-    roots = [(struct.unpack_from("<I", blob, at + k * (4 + a))[0], struct.unpack_from(address, blob, at + k * (4 + a) + 4)[0]) for k in range(n_roots)]
-    return [(h >> 8, h >> 2 & 63, b) for h, b in zip(heads, before, strict=True)], list(zip(flat[::2], flat[1::2], strict=True)), roots
+def pack(n: Nodes) -> bytes:
+    wide = len(n.items) > 1 << 15 or int(n.items.max(initial=0)) >= 1 << 24
+    node, bits, link = (">u8", 56, ">u4") if wide else (">u4", 24, ">u2")
+    flags = n.lens.astype(np.uint64) | np.where(n.last, _LAST, 0).astype(np.uint64)
+    flags[n.source] |= np.uint64(_LINKED)
+    ends = np.append(n.source[1:] != n.source[:-1], True) if len(n.source) else np.zeros(0, bool)
+    target = n.target.astype(np.uint64) | np.where(ends, 1 << (31 if wide else 15), 0).astype(np.uint64)
+    words = flags << np.uint64(bits) | n.items.astype(np.uint64)
+    return b"".join([_HEAD.pack(wide, len(n.items), len(target), len(n.roots)), words.astype(node).tobytes(), target.astype(link).tobytes(), n.roots.astype(link).tobytes()])
 
 
-def forward_bytes(index: DataFrame, entry: int = ENTRY) -> DataFrame:
-    return index.select("doc_id", (F.size("entries") * entry).cast("long").alias("bytes"))
+def unpack(blob: bytes) -> Nodes:
+    wide, n, n_links, n_roots = _HEAD.unpack_from(blob)
+    node, bits, link, width = (">u8", 56, ">u4", 4) if wide else (">u4", 24, ">u2", 2)
+    words = np.frombuffer(blob, node, n, HEADER).astype(np.uint64)
+    at = HEADER + n * 2 * width
+    links = np.frombuffer(blob, link, n_links, at).astype(np.int64)
+    roots = np.frombuffer(blob, link, n_roots, at + n_links * width).astype(np.int64)
+    flags, top = (words >> np.uint64(bits)).astype(np.int64), 1 << (31 if wide else 15)
+    order = np.cumsum(np.concatenate([[0], links[:-1] >= top])) if n_links else np.zeros(0, np.int64)
+    source = np.flatnonzero(flags & _LINKED)[order] if n_links else order
+    return Nodes((words & np.uint64((1 << bits) - 1)).astype(np.int64), flags & _LENGTHS, (flags & _LAST) > 0, source, links & (top - 1), roots)
 
 
-def premax_bytes(index: DataFrame, layout: str = "array") -> DataFrame:
-    """array: 4 bytes an item; pointers: 8 more for each phrase."""
-    more = F.size("entries") * POINTER if layout == "pointers" else F.lit(0)
-    return index.select("doc_id", (F.aggregate("entries", F.lit(0), lambda n, e: n + F.size(e["suffix"])) * ITEM + more).cast("long").alias("bytes"))
+def trim(n: Nodes) -> Nodes:
+    """Without the outside links to items that begin nothing."""
+    return Nodes(n.items, n.lens, n.last, n.source, n.target, n.roots[(n.lens[n.roots] & 1) > 0])
+
+
+def pack_lists(lcp: np.ndarray, rows: np.ndarray, size: np.ndarray) -> bytes:
+    """Prefix-maximal phrases in order, rows of items (0 beyond their size) of which the first `lcp` are those of the phrase
+    before: one array of 4-byte words, a flag byte and a 24-bit item. The flags of an entry's first word are 0x80 and lcp.
+    An item of more than 24 bits makes all words 8 bytes wide; a first byte says which form it is."""
+    n, width = rows.shape
+    stored = (np.arange(width) >= lcp[:, None]) & (np.arange(width) < size[:, None])
+    words = rows.astype(np.uint64)
+    wide = int(rows.max(initial=0)) >= 1 << 24
+    words[np.arange(n), lcp] |= (0x80 | lcp).astype(np.uint64) << np.uint64(56 if wide else 24)
+    return bytes([wide]) + words[stored].astype(">u8" if wide else ">u4").tobytes()
+
 
+def unpack_lists(blob: bytes) -> list[tuple[int, list[int]]]:
+    """(shared items, the other items) of each entry."""
+    wide = bool(blob[0])
+    bits = 56 if wide else 24
+    out: list[tuple[int, list[int]]] = []
+    for w in np.frombuffer(blob, ">u8" if wide else ">u4", offset=1).tolist():
+        if w >> bits:
+            out.append((w >> bits & 7, []))
+        out[-1][1].append(w & (1 << bits) - 1)
+    return out
 
-def inverted_bytes(inv: DataFrame) -> DataFrame:
-    return inv.select("phrase", (F.size("doc_ids") * POSTING).cast("long").alias("bytes"))
 
+# --- sizes by document -----------------------------------------------------------------------------------------------
 
-def forest_bytes(index: DataFrame) -> DataFrame:
-    return index.select("doc_id", (F.size("nodes") * NODE + F.col("inner") * LINK + F.size("roots") * OUTSIDE).cast("long").alias("bytes"))
+
+def list_bytes(index: DataFrame, column: str, entry: int = ENTRY) -> DataFrame:
+    return index.select("doc_id", (F.size(column) * entry).cast("long").alias("bytes"))
+
+
+def premax_bytes(index: DataFrame, layout: str = "array") -> DataFrame:
+    """array: 4 bytes an item, as stored; pointers: 8 more for each phrase."""
+    more = F.size("pm_pid") * POINTER if layout == "pointers" else F.lit(0)
+    return index.select("doc_id", (F.octet_length("premax") - 1 + more).cast("long").alias("bytes"))
 
 
-def graph_bytes(index: DataFrame) -> DataFrame:
-    return index.select("doc_id", (F.size("nodes") * NODE + F.size("links") * LINK + F.size("roots") * OUTSIDE).cast("long").alias("bytes"))
+def blob_bytes(index: DataFrame, column: str) -> DataFrame:
+    """Of a forest or graph as it is stored, without the header."""
+    return index.select("doc_id", (F.octet_length(column) - HEADER).cast("long").alias("bytes"))

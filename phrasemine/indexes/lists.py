@@ -1,27 +1,31 @@
-"""Indexes that are lists: phrase to documents, document to phrase ids, document to delta-coded prefix-maximal phrases."""
+"""Indexes that are lists, by DataFrame operations: phrase to documents, document to phrase numbers, delta codes."""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ..corpus import dense_ids
 
-SUPPORT_LIMIT = 2**31
+def prefix_maximal(index: DataFrame, phrases: DataFrame) -> DataFrame:
+    """(doc_id, pos, phrase, len) of a built index."""
+    rows = index.select("doc_id", F.explode(F.arrays_zip("pm_pos", "pm_pid")).alias("r")).select("doc_id", F.col("r.pm_pos").alias("pos"), F.col("r.pm_pid").alias("pid"))
+    return rows.join(phrases.select("pid", "phrase", "len"), "pid").select("doc_id", "pos", "phrase", "len")
 
 
-def number_phrases(phrases: DataFrame) -> DataFrame:
-    """The dictionary with `pid`, ascending by (global support, phrase)."""
-    return dense_ids(phrases, ["sup_global", "phrase"], "pid").withColumn("pid", F.col("pid").cast("long"))
+def postings(index: DataFrame) -> DataFrame:
+    """(pid, sup_global, doc_id), one row a posting: what the inverted index is at scale."""
+    one = index.select("doc_id", F.explode("forward").alias("e"))
+    return one.select(F.expr("e & 4294967295").alias("pid"), F.shiftright("e", 32).alias("sup_global"), "doc_id")
 
 
-def postings(doc_phrases: DataFrame, phrases: DataFrame) -> DataFrame:
-    """(phrase, sup_global, doc_id), one row a posting: what the inverted index is at scale."""
-    return doc_phrases.select("doc_id", "phrase").join(phrases.select("phrase", "sup_global"), "phrase")
+def all_phrases(postings: DataFrame, phrases: DataFrame) -> DataFrame:
+    """(doc_id, phrase, len, sup_global) of every frequent phrase of each document."""
+    return postings.select("doc_id", "pid").join(phrases.select("pid", "phrase", "len", "sup_global"), "pid").select("doc_id", "phrase", "len", "sup_global")
 
 
 def inverted(doc_phrases: DataFrame) -> DataFrame:
-    """(phrase, sup_global, doc_ids): lists inside rows, for small corpora and for reading. A list's length is the support."""
+    """(phrase, sup_global, doc_ids): lists inside rows, for small corpora and for reading; at scale a list is rows (see
+    postings). A list's length is the support."""
     return doc_phrases.groupBy("phrase").agg(F.count("*").alias("sup_global"), F.sort_array(F.collect_list("doc_id")).alias("doc_ids"))
 
 
@@ -31,17 +35,17 @@ def transposed(inv: DataFrame) -> DataFrame:
     return one.groupBy("doc_id").agg(F.sort_array(F.collect_list(F.struct("sup_global", "phrase"))).alias("entries"))
 
 
-def forward(doc_phrases: DataFrame, numbered: DataFrame, inline_support: bool = True, packed: bool = True) -> DataFrame:
-    """(doc_id, entries): ids of a document's phrases by ascending (support, id). packed: support and id in one 64-bit number;
-    not packed: structs, for supports or ids beyond 31 bits. Without inline_support only ids, and the dictionary must be read."""
+def forward(doc_phrases: DataFrame, numbered: DataFrame) -> DataFrame:
+    """(doc_id, entries) as structs (support, number), for supports or numbers beyond 31 bits."""
     one = doc_phrases.select("doc_id", "phrase").join(numbered.select("phrase", "sup_global", "pid"), "phrase")
-    if not inline_support:
-        return one.groupBy("doc_id").agg(F.transform(F.sort_array(F.collect_list(F.struct("sup_global", "pid"))), lambda e: e["pid"].cast("int")).alias("entries"))
-    if packed:
-        return one.groupBy("doc_id").agg(F.sort_array(F.collect_list(F.shiftleft("sup_global", 32).bitwiseOR(F.col("pid")))).alias("entries"))
     return one.groupBy("doc_id").agg(F.sort_array(F.collect_list(F.struct("sup_global", "pid"))).alias("entries"))
 
 
+def forward_ids(index: DataFrame) -> DataFrame:
+    """(doc_id, entries): the forward lists without supports; the dictionary must be read."""
+    return index.select("doc_id", F.transform("forward", lambda e: e.bitwiseAND(F.lit(0xFFFFFFFF)).cast("int")).alias("entries"))
+
+
 def premax_rows(prefix_maximal: DataFrame) -> DataFrame:
     """(doc_id, ord, phrase, len, lcp): a document's prefix-maximal phrases in lexicographic order, each with the number of leading
     items it shares with the one before."""
@@ -51,24 +55,6 @@ def premax_rows(prefix_maximal: DataFrame) -> DataFrame:
     return rows.withColumn("lcp", F.when(F.col("_before").isNull(), 0).otherwise(same).cast("int")).select("doc_id", "ord", "phrase", "len", "lcp")
 
 
-def premax(prefix_maximal: DataFrame, items: DataFrame | None = None) -> DataFrame:
-    """(doc_id, entries array<struct<lcp, suffix>>): only the items after the shared ones are stored."""
-    rows = premax_rows(prefix_maximal)
-    suffix = F.expr("slice(split(phrase, ' '), lcp + 1, len - lcp)")
-    return rows.groupBy("doc_id").agg(F.transform(F.array_sort(F.collect_list(F.struct("ord", "lcp", suffix.alias("suffix")))), lambda e: F.struct(e["lcp"].alias("lcp"), e["suffix"].alias("suffix"))).alias("entries"))
-
-
-def premax_decoded(index: DataFrame) -> DataFrame:
-    """(doc_id, phrase, len): every prefix of every listed phrase, each once. Lengths lcp + 1 to len of entry j are exactly the
-    prefixes that no entry before it has."""
-    whole = F.expr(
-        "filter(flatten(aggregate(entries, cast(array() as array<array<struct<full:array<string>,lcp:int>>>),"
-        " (acc, e) -> concat(acc, array(array(named_struct('full', concat(if(size(acc) = 0, cast(array() as array<string>), slice(acc[size(acc) - 1][0].full, 1, e.lcp)), e.suffix), 'lcp', e.lcp)))))), x -> size(x.full) > 0)"
-    )
-    rows = index.select("doc_id", F.explode(whole).alias("e"))
-    return rows.select("doc_id", F.explode(F.sequence(F.col("e.lcp") + 1, F.size("e.full"))).alias("len"), "e.full").select("doc_id", F.expr("array_join(slice(full, 1, len), ' ')").alias("phrase"), "len")
-
-
 def neighbor_delta_items(prefix_maximal: DataFrame) -> DataFrame:
     """Items stored by the rejected idea of coding each phrase against the one at the place before: what its suffix does not give."""
     w = Window.partitionBy("doc_id").orderBy("pos")

@@ -9,27 +9,28 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-NODES = "array<struct<node:int,item:string,parent:int,lens:int>>"
-PLACES = "array<struct<pos:int,item:string,lens:int>>"
-LINKS = "array<struct<src:int,dst:int>>"
+from .layout import Nodes, unpack
+
+Item = str | int
 
 
 class Forest:
     """items, parents and length bits of nodes; children of a node by item; roots: the node each item is linked to from outside."""
 
     def __init__(self) -> None:
-        self.items: list[str] = []
+        self.items: list[Item] = []
         self.parents: list[int] = []
         self.lens: list[int] = []
-        self.roots: dict[str, int] = {}
-        self.children: list[dict[str, int]] = []
+        self.roots: dict[Item, int] = {}
+        self.children: list[dict[Item, int]] = []
         self.inner = 0  # links to children that do not stand right after their parent
 
-    def _new(self, item: str, parent: int) -> int:
+    def _new(self, item: Item, parent: int) -> int:
         n = len(self.items)
         self.items.append(item)
         self.parents.append(parent)
@@ -40,7 +41,7 @@ class Forest:
         self.roots.setdefault(item, n)
         return n
 
-    def add(self, phrase: list[str]) -> None:
+    def add(self, phrase: list[Item]) -> None:
         at = self.roots.get(phrase[0])
         if at is None:
             at = self._new(phrase[0], -1)
@@ -54,11 +55,11 @@ class Forest:
         return sum(max(0, len(c) - 1) for c in self.children)
 
     # --- walking: a place is a node; the first step leaves the node linked from outside
-    def start(self, item: str) -> int | None:
+    def start(self, item: Item) -> int | None:
         n = self.roots.get(item)
         return n if n is not None and self.lens[n] & 1 else None
 
-    def steps(self, place: int, length: int) -> Iterator[tuple[str, int, bool]]:
+    def steps(self, place: int, length: int) -> Iterator[tuple[Item, int, bool]]:
         """(item, place, whether a stored link is followed) of the phrases one longer."""
         for k, (item, c) in enumerate(self.children[place].items()):
             if self.lens[c] >> length & 1:
@@ -68,23 +69,35 @@ class Forest:
         """Nodes, inner links, outside links."""
         return len(self.items), self.child_links(), len(self.roots)
 
+    def nodes(self) -> Nodes:
+        """Depth first, so that a node's first child is the next node; the other children are links."""
+        order, stack = [], [k for k in range(len(self.items) - 1, -1, -1) if self.parents[k] < 0]
+        while stack:
+            k = stack.pop()
+            order.append(k)
+            stack += list(self.children[k].values())[::-1]
+        number = np.empty(len(order), np.int64)
+        number[order] = np.arange(len(order))
+        links = [(k, c) for k, children in enumerate(self.children) if len(children) > 1 for c in list(children.values())[1:]]
+        return _nodes(np.array(self.items, np.int64)[order], np.array(self.lens, np.int64)[order], np.array([not self.children[k] for k in order], bool), [(number[a], number[b]) for a, b in links], [(i, number[k]) for i, k in self.roots.items()])
+
 
 class Graph:
     """items and length bits by text position; far links from start positions; roots: the first node of each item."""
 
     def __init__(self) -> None:
-        self.items: dict[int, str] = {}
+        self.items: dict[int, Item] = {}
         self.lens: dict[int, int] = {}
-        self.roots: dict[str, int] = {}
+        self.roots: dict[Item, int] = {}
         self.far: dict[int, list[int]] = {}
 
-    def _node(self, pos: int, item: str) -> None:
+    def _node(self, pos: int, item: Item) -> None:
         if pos not in self.items:
             self.items[pos] = item
             self.lens[pos] = 0
             self.roots.setdefault(item, pos)
 
-    def add(self, pos: int, phrase: list[str]) -> None:
+    def add(self, pos: int, phrase: list[Item]) -> None:
         first = self.roots.get(phrase[0])
         if first is None:
             self._node(pos, phrase[0])
@@ -96,11 +109,11 @@ class Graph:
         if len(phrase) > 1 and pos + 1 != first + 1 and pos + 1 not in self.far.setdefault(first, []):
             self.far[first].append(pos + 1)
 
-    def start(self, item: str) -> int | None:
+    def start(self, item: Item) -> int | None:
         n = self.roots.get(item)
         return n if n is not None and self.lens[n] & 1 else None
 
-    def steps(self, place: int, length: int) -> Iterator[tuple[str, int, bool]]:
+    def steps(self, place: int, length: int) -> Iterator[tuple[Item, int, bool]]:
         if place + 1 in self.items and self.lens[place + 1] >> length & 1:
             yield self.items[place + 1], place + 1, False
         if length == 1:  # only a start may be left by a far link
@@ -111,6 +124,18 @@ class Graph:
     def size(self) -> tuple[int, int, int]:
         return len(self.items), sum(map(len, self.far.values())), len(self.roots)
 
+    def nodes(self) -> Nodes:
+        """By place; the next node is the next place, unless the branch ends."""
+        order = sorted(self.items)
+        number = {q: k for k, q in enumerate(order)}
+        links = [(number[a], number[b]) for a, to in self.far.items() for b in to]
+        return _nodes(np.array([self.items[q] for q in order], np.int64), np.array([self.lens[q] for q in order], np.int64), np.array([q + 1 not in self.items for q in order], bool), links, [(i, number[q]) for i, q in self.roots.items()])
+
+
+def _nodes(items: np.ndarray, lens: np.ndarray, last: np.ndarray, links: list[tuple[int, int]], roots: list[tuple[int, int]]) -> Nodes:
+    a = np.array(sorted(links), np.int64).reshape(-1, 2)
+    return Nodes(items, lens, last, a[:, 0], a[:, 1], np.array([n for _, n in sorted(roots)], np.int64))
+
 
 def add_forest(phrases: list[tuple[int, str]]) -> Forest:
     f = Forest()
@@ -126,61 +151,20 @@ def add_graph(phrases: list[tuple[int, str]]) -> Graph:
     return g
 
 
-def read_back(index: Forest | Graph) -> set[str]:
-    """Every phrase of the document. The graph may reach one twice, so a set."""
-    out: set[str] = set()
-    for item in index.roots:
-        n = index.start(item)
-        front = [] if n is None else [(item, n, 1)]
-        while front:
-            phrase, place, length = front.pop()
-            out.add(phrase)
-            front += [(f"{phrase} {i}", q, length + 1) for i, q, _ in index.steps(place, length)]
+def walk_from(index: Forest | Graph, item: Item) -> set[tuple[Item, ...]]:
+    """The phrases that begin with an item: from its outside link on, as far as the length bits go. The graph may reach one twice."""
+    n, out = index.start(item), set()
+    front = [] if n is None else [((item,), n)]
+    while front:
+        phrase, place = front.pop()
+        out.add(phrase)
+        front += [((*phrase, i), q) for i, q, _ in index.steps(place, len(phrase))]
     return out
 
 
-def starting_with(index: Forest | Graph, item: str) -> set[str]:
-    return {p for p in read_back(index) if p.split(" ")[0] == item} if index.start(item) is not None else set()
-
-
-def _grouped(prefix_maximal: DataFrame) -> DataFrame:
-    """One row a document; bounded by the document, since its phrases are."""
-    return prefix_maximal.groupBy("doc_id").agg(F.array_sort(F.collect_list(F.struct("pos", "phrase"))).alias("phrases"))
-
-
-def forest(prefix_maximal: DataFrame) -> DataFrame:
-    """(doc_id, nodes, roots, inner): nodes with parent (-1 for a root) and length bits; roots map an item to its node."""
-    node = pa.list_(pa.struct([("node", pa.int32()), ("item", pa.string()), ("parent", pa.int32()), ("lens", pa.int32())]))
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            nodes, roots, inner = [], [], []
-            for rows in batch.column(1).to_pylist():
-                f = add_forest([(r["pos"], r["phrase"]) for r in rows])
-                nodes.append([{"node": k, "item": i, "parent": q, "lens": b} for k, (i, q, b) in enumerate(zip(f.items, f.parents, f.lens, strict=True))])
-                roots.append(list(f.roots.items()))
-                inner.append(f.child_links())
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(nodes, node), pa.array(roots, pa.map_(pa.string(), pa.int32())), pa.array(inner, pa.int32())], names=["doc_id", "nodes", "roots", "inner"])
-
-    return _grouped(prefix_maximal).mapInArrow(run, f"doc_id long, nodes {NODES}, roots map<string,int>, inner int")
-
-
-def graph(prefix_maximal: DataFrame) -> DataFrame:
-    """(doc_id, nodes, links, roots) by the kernel."""
-    place = pa.list_(pa.struct([("pos", pa.int32()), ("item", pa.string()), ("lens", pa.int32())]))
-    link = pa.list_(pa.struct([("src", pa.int32()), ("dst", pa.int32())]))
-
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            nodes, links, roots = [], [], []
-            for rows in batch.column(1).to_pylist():
-                g = add_graph([(r["pos"], r["phrase"]) for r in rows])
-                nodes.append([{"pos": q, "item": g.items[q], "lens": g.lens[q]} for q in sorted(g.items)])
-                links.append([{"src": s, "dst": d} for s in sorted(g.far) for d in sorted(g.far[s])])
-                roots.append(list(g.roots.items()))
-            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array(nodes, place), pa.array(links, link), pa.array(roots, pa.map_(pa.string(), pa.int32()))], names=["doc_id", "nodes", "links", "roots"])
-
-    return _grouped(prefix_maximal).mapInArrow(run, f"doc_id long, nodes {PLACES}, links {LINKS}, roots map<string,int>")
+def read_back(index: Forest | Graph) -> set[tuple[Item, ...]]:
+    """Every phrase of the document."""
+    return set().union(*(walk_from(index, item) for item in index.roots))
 
 
 def graph_tables(prefix_maximal: DataFrame) -> tuple[DataFrame, DataFrame, DataFrame]:
@@ -200,41 +184,79 @@ def graph_tables(prefix_maximal: DataFrame) -> tuple[DataFrame, DataFrame, DataF
     return nodes.select("doc_id", F.col("at").alias("pos"), "item", "lens"), links, first.select("doc_id", "item", F.col("root").alias("pos"))
 
 
-def rebuilt(kind: str, row: dict) -> Forest | Graph:
-    """The walkable form of a stored row."""
+def unpacked(kind: str, blob: bytes) -> Forest | Graph:
+    """The walkable form of packed bytes, with item numbers as items."""
+    n = unpack(blob)
+    links: dict[int, list[int]] = {}
+    for a, b in zip(n.source.tolist(), n.target.tolist(), strict=True):
+        links.setdefault(a, []).append(b)
+    items, lens, last = n.items.tolist(), n.lens.tolist(), n.last.tolist()
     if kind == "forest":
         f = Forest()
-        for n in row["nodes"]:
-            f.items.append(n["item"])
-            f.parents.append(n["parent"])
-            f.lens.append(n["lens"])
-            f.children.append({})
-            if n["parent"] >= 0:
-                f.children[n["parent"]][n["item"]] = n["node"]
-        f.roots = dict(row["roots"])
+        f.items, f.lens, f.parents = items, lens, [-1] * len(items)
+        f.children = [{} for _ in items]
+        for k in range(len(items)):
+            for c in ([] if last[k] else [k + 1]) + links.get(k, []):
+                f.children[k][items[c]], f.parents[c] = c, k
+        f.roots = {items[r]: r for r in n.roots.tolist()}
         return f
-    g = Graph()
-    for n in row["nodes"]:
-        g.items[n["pos"]], g.lens[n["pos"]] = n["item"], n["lens"]
-    for link in row["links"]:
-        g.far.setdefault(link["src"], []).append(link["dst"])
-    g.roots = dict(row["roots"])
+    g, at = Graph(), 0
+    place = []
+    for k in range(len(items)):  # places only have to be next to one another where a branch goes on
+        place.append(at)
+        at += 2 if last[k] else 1
+    g.items, g.lens = dict(zip(place, items, strict=True)), dict(zip(place, lens, strict=True))
+    g.far = {place[a]: [place[b] for b in to] for a, to in links.items()}
+    g.roots = {items[r]: place[r] for r in n.roots.tolist()}
     return g
 
 
-def decode(index: DataFrame, kind: str) -> DataFrame:
-    """(doc_id, phrase): every phrase of every document, read back from a forest or graph index."""
+def totals(index: DataFrame, kind: str) -> DataFrame:
+    """(doc_id, nodes, bits) of packed bytes: how many nodes, and the sum of their length bits."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for row in batch.to_pylist():
-                found = sorted(read_back(rebuilt(kind, row)))
-                yield pa.RecordBatch.from_arrays([pa.array([row["doc_id"]] * len(found), pa.int64()), pa.array(found, pa.string())], names=["doc_id", "phrase"])
+            docs = [unpack(b) for b in batch.column(1).to_pylist()]
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([len(n.items) for n in docs], pa.int64()), pa.array([int(n.lens.sum()) for n in docs], pa.int64())], names=["doc_id", "nodes", "bits"])
+
+    return index.select("doc_id", kind).mapInArrow(run, "doc_id long, nodes long, bits long")
+
+
+def _read(index: DataFrame, kind: str, items: DataFrame, start: str | None = None) -> DataFrame:
+    """(doc_id, phrase) read from packed bytes. Only the items that a share of documents holds are looked up."""
+    from ..encoding import CHUNK_TOKENS
+
+    docs = index.select("doc_id", F.col(kind).alias("blob"))
+    n = (docs.agg(F.sum(F.octet_length("blob"))).first()[0] or 0) // (4 * CHUNK_TOKENS) + 1
+    docs = docs.withColumn("share", F.pmod(F.xxhash64("doc_id"), F.lit(n)).cast("int"))
+
+    def used(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            items = [unpack(b).items for b in batch.column(1).to_pylist()]
+            share = np.repeat(batch.column(2).to_numpy(), [len(np.unique(i)) for i in items])
+            yield pa.RecordBatch.from_arrays([pa.array(share, pa.int32()), pa.array(np.concatenate([np.zeros(0, np.int64), *map(np.unique, items)]) - 1, pa.int64())], names=["share", "item"])
+
+    words = docs.mapInArrow(used, "share int, item long").distinct().join(items.select("item", "token"), "item")
+
+    def spelled(own: pa.Table, known: pa.Table) -> pa.Table:
+        token, ids, out = dict(zip((i + 1 for i in known.column("item").to_pylist()), known.column("token").to_pylist(), strict=True)), [], []
+        first = next((i for i, t in token.items() if t == start), None) if start is not None else None
+        for d, blob in zip(own.column("doc_id").to_pylist(), own.column("blob").to_pylist(), strict=True):
+            if start is None or first is not None:
+                walked = unpacked(kind, blob)
+                found = read_back(walked) if start is None else walk_from(walked, first)
+                out += [" ".join(map(token.get, x)) for x in found]
+                ids += [d] * len(found)
+        return pa.table({"doc_id": pa.array(ids, pa.int64()), "phrase": pa.array(out, pa.string())})
+
+    return docs.groupBy("share").cogroup(words.groupBy("share")).applyInArrow(spelled, "doc_id long, phrase string")
+
 
-    return index.mapInArrow(run, "doc_id long, phrase string")
+def decode(index: DataFrame, kind: str, items: DataFrame) -> DataFrame:
+    """(doc_id, phrase): every phrase of every document, read back from a packed forest or graph."""
+    return _read(index, kind, items)
 
 
-def trimmed(index: DataFrame, kind: str) -> DataFrame:
-    """Without the outside links to items that start nothing."""
-    at = "x -> x.node" if kind == "forest" else "x -> x.pos"
-    return index.withColumn("roots", F.expr(f"map_filter(roots, (i, n) -> exists(filter(nodes, x -> ({at.split('-> ')[1]}) = n), x -> (x.lens & 1) = 1))"))
+def starting_with(index: DataFrame, kind: str, items: DataFrame, token: str) -> DataFrame:
+    """(doc_id, phrase): the phrases of every document that begin with an item, by walking from its outside link."""
+    return _read(index, kind, items, token)

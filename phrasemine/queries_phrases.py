@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 from . import bounds, corpus, frequent, measures, ngrams, phrases, subset, workloads
 from .indexes import lists, shared
 from .params import MineParams
-from .topk import scans
+from .topk import grow, scans
 
 P = MineParams()
 Query = Callable[[SparkSession, str], DataFrame]
@@ -40,9 +40,9 @@ dict AS (SELECT phrase, len, count(*) AS sup_global FROM grams GROUP BY phrase,
 {last}"""
 
 
-def top_sql(source: str, ids: str, k: int = 10, least: int = 5) -> str:
+def top_sql(source: str, ids: str, k: int = 10, least: int = 5, first: int = 1) -> str:
     return sql(source, f"""SELECT CAST(row_number() OVER (ORDER BY conf DESC, sup_local DESC, phrase) AS INTEGER) AS rank, phrase, CAST(len AS INTEGER) AS len, sup_local, sup_global, conf FROM
-(SELECT phrase, len, sup_local, sup_global, sup_local / sup_global AS conf FROM (SELECT phrase, len, count(*) AS sup_local FROM grams WHERE doc_id IN ({ids}) GROUP BY phrase, len HAVING count(*) >= {least}) JOIN dict USING (phrase, len)
+(SELECT phrase, len, sup_local, sup_global, sup_local / sup_global AS conf FROM (SELECT phrase, len, count(*) AS sup_local FROM grams WHERE doc_id IN ({ids}) AND len >= {first} GROUP BY phrase, len HAVING count(*) >= {least}) JOIN dict USING (phrase, len)
 ORDER BY conf DESC, sup_local DESC, phrase LIMIT {k})""", least=least)
 
 
@@ -79,6 +79,13 @@ for _method, _name in NAMES.items():
     found[_name] = (lambda s, d, m=_method: workloads.top_k(workloads.offline(s, d), workloads.toxic(s, d), m), top_sql("documents", TOXIC))
 
 
+#: The worked example's shortest length.
+PAIRS = replace(P, min_len=2)
+for _method, _name in NAMES.items():
+    if _method not in ("grow_np", "grow_stop", "grow_prune", "forward"):
+        found[f"{_name}_from2"] = (lambda s, d, m=_method: workloads.top_k(workloads.offline(s, d, "documents", PAIRS), workloads.toxic(s, d), m, PAIRS), top_sql("documents", TOXIC, first=2))
+
+
 @query("topk_grow_any")
 def topk_grow_any(s: SparkSession, d: str) -> DataFrame:
     """Ties with the k-th may be left out: the confidences are the exact ones, the phrases need not be."""
@@ -133,8 +140,8 @@ def frequent_phrases(s: SparkSession, d: str) -> DataFrame:
     return workloads.offline(s, d).phrases.select("phrase", "len", "sup_global")
 
 
-for _strategy in ("expand", "levelwise", "growth"):
-    found[f"frequent_phrases_{_strategy}"] = (lambda s, d, x=_strategy: frequent.mine_corpus(corpus.turns(s, d), P, x), sql("turns", DICT))
+for _strategy in ("expand", "levelwise", "growth", "plain"):
+    found[f"frequent_phrases_{_strategy}"] = (lambda s, d, x=_strategy: frequent.mine_corpus(corpus.documents(s, d), P, x), sql("documents", DICT))
 
 
 @query("frequent_gapped")
@@ -155,9 +162,9 @@ def window_split(s: SparkSession, d: str) -> DataFrame:
     return ngrams.windows(corpus.benchmark(s, d))
 
 
-@query("min_desc_support", sql("turns", "SELECT d.phrase, CAST(d.len AS INTEGER) AS len, sup_global, mds FROM dict d LEFT JOIN mds USING (phrase)", more=MDS))
+@query("min_desc_support", sql("documents", "SELECT d.phrase, CAST(d.len AS INTEGER) AS len, sup_global, mds FROM dict d LEFT JOIN mds USING (phrase)", more=MDS))
 def min_desc_support(s: SparkSession, d: str) -> DataFrame:
-    return workloads.offline(s, d, "turns").phrases.select("phrase", "len", "sup_global", "mds")
+    return workloads.offline(s, d).phrases.select("phrase", "len", "sup_global", "mds")
 
 
 @query("bounds_check", sql("turns", f"""SELECT count(*) AS n, count(*) FILTER (WHERE sup_local / sup_global > least(1.0, sup_local / mds)) AS above_subtree, count(*) FILTER (WHERE least(1.0, sup_local / mds) > least(1.0, n_sub / imds)) AS above_item, count(*) FILTER (WHERE sup_local / sup_global > least(1.0, n_sub / sup_global)) AS above_forward FROM
@@ -179,11 +186,11 @@ def inverted_lists(s: SparkSession, d: str) -> DataFrame:
     return workloads.offline(s, d, "turns").inverted.select("phrase", "sup_global", F.concat_ws(",", F.col("doc_ids").cast("array<string>")).alias("doc_ids"))
 
 
-@query("forward_lists", sql("turns", "SELECT doc_id, string_agg(CAST(sup_global AS VARCHAR) || ':' || phrase, ',' ORDER BY sup_global, phrase) AS entries FROM grams JOIN dict USING (phrase, len) GROUP BY doc_id"))
+@query("forward_lists", sql("documents", "SELECT doc_id, string_agg(CAST(sup_global AS VARCHAR) || ':' || phrase, ',' ORDER BY sup_global, phrase) AS entries FROM grams JOIN dict USING (phrase, len) GROUP BY doc_id"))
 def forward_lists(s: SparkSession, d: str) -> DataFrame:
-    at = workloads.offline(s, d, "turns")
-    one = at.forward.select("doc_id", F.posexplode("entries")).select("doc_id", "pos", F.expr("col & 4294967295").alias("pid"), F.shiftright("col", 32).alias("sup"))
-    named = one.join(at.numbered.select("pid", "phrase"), "pid").groupBy("doc_id").agg(F.array_sort(F.collect_list(F.struct("pos", "sup", "phrase"))).alias("e"))
+    at = workloads.offline(s, d)
+    one = at.index.select("doc_id", F.posexplode("forward")).select("doc_id", "pos", F.expr("col & 4294967295").alias("pid"), F.shiftright("col", 32).alias("sup"))
+    named = one.join(at.phrases.select("pid", "phrase"), "pid").groupBy("doc_id").agg(F.array_sort(F.collect_list(F.struct("pos", "sup", "phrase"))).alias("e"))
     return named.select("doc_id", F.concat_ws(",", F.transform("e", lambda x: F.concat_ws(":", x["sup"].cast("string"), x["phrase"]))).alias("entries"))
 
 
@@ -192,14 +199,34 @@ def forward_transposed(s: SparkSession, d: str) -> DataFrame:
     return lists.transposed(workloads.offline(s, d, "turns").inverted).select("doc_id", F.size("entries").cast("long").alias("n"))
 
 
-@query("premax_phrases", sql("turns", "SELECT doc_id, CAST(pos AS INTEGER) AS pos, phrase, CAST(len AS INTEGER) AS len FROM premax", more=PREMAX))
+@query("premax_phrases", sql("documents", "SELECT doc_id, CAST(pos AS INTEGER) AS pos, phrase, CAST(len AS INTEGER) AS len FROM premax", more=PREMAX))
 def premax_phrases(s: SparkSession, d: str) -> DataFrame:
-    return workloads.offline(s, d, "turns").prefix_maximal.select("doc_id", F.col("pos").cast("int").alias("pos"), "phrase", F.col("len").cast("int").alias("len"))
+    return workloads.offline(s, d).prefix_maximal.select("doc_id", F.col("pos").cast("int").alias("pos"), "phrase", F.col("len").cast("int").alias("len"))
 
 
-@query("premax_readback", sql("turns", "SELECT doc_id, phrase, CAST(len AS INTEGER) AS len FROM grams JOIN dict USING (phrase, len)"))
+READBACK = sql("documents", "SELECT doc_id, phrase FROM grams JOIN dict USING (phrase, len)")
+
+
+@query("premax_readback", READBACK)
 def premax_readback(s: SparkSession, d: str) -> DataFrame:
-    return lists.premax_decoded(workloads.offline(s, d, "turns").premax)
+    """Every prefix of the packed prefix-maximal lists, spelled with the dictionary."""
+    at = workloads.offline(s, d)
+    rows, words = scans.listed(at.index), at.phrases.select("parent", "item", "pid", "phrase")
+    out, front = None, rows.where("depth = 1").withColumn("parent", F.lit(-1).cast("long"))
+    for depth in range(1, P.max_len + 1):
+        front = front.join(words, ["parent", "item"])
+        level = front.where("fresh").select("doc_id", "phrase")
+        out = level if out is None else out.unionByName(level)
+        front = front.select("doc_id", "entry", F.col("pid").alias("parent")).join(rows.where(F.col("depth") == depth + 1), ["doc_id", "entry"])
+    return out
+
+
+for _kind in ("forest", "graph"):
+    found[f"{_kind}_readback"] = (lambda s, d, k=_kind: shared.decode(workloads.offline(s, d).index, k, workloads.offline(s, d).dictionary.items), READBACK)
+    found[f"{_kind}_starting_with"] = (
+        lambda s, d, k=_kind: shared.starting_with(workloads.offline(s, d).index, k, workloads.offline(s, d).dictionary.items, "of"),
+        sql("documents", "SELECT doc_id, phrase FROM grams JOIN dict USING (phrase, len) WHERE phrase = 'of' OR starts_with(phrase, 'of ')"),
+    )
 
 
 @query("maximal_phrases", sql("turns", "SELECT a.doc_id, a.phrase, CAST(a.len AS INTEGER) AS len FROM premax a WHERE NOT EXISTS (SELECT 1 FROM premax b WHERE b.doc_id = a.doc_id AND b.phrase <> a.phrase AND contains(' ' || b.phrase || ' ', ' ' || a.phrase || ' '))", more=PREMAX))
@@ -207,47 +234,66 @@ def maximal_phrases(s: SparkSession, d: str) -> DataFrame:
     return phrases.maximal(workloads.offline(s, d, "turns").prefix_maximal)
 
 
-READBACK = sql("turns", "SELECT doc_id, phrase FROM grams JOIN dict USING (phrase, len)")
-for _kind in ("forest", "graph"):
-    found[f"{_kind}_readback"] = (lambda s, d, k=_kind: shared.decode(getattr(workloads.offline(s, d, "turns"), k), k), READBACK)
-
-
-@query("graph_nodes", sql("turns", "SELECT doc_id, CAST(pos AS INTEGER) AS pos, item, lens FROM nodes", more=GRAPH))
+@query("graph_nodes", sql("documents", "SELECT doc_id, CAST(pos AS INTEGER) AS pos, item, lens FROM nodes", more=GRAPH))
 def graph_nodes(s: SparkSession, d: str) -> DataFrame:
-    n, _, _ = shared.graph_tables(workloads.offline(s, d, "turns").prefix_maximal)
+    n, _, _ = shared.graph_tables(workloads.offline(s, d).prefix_maximal)
     return n.select("doc_id", F.col("pos").cast("int").alias("pos"), "item", F.col("lens").cast("int").alias("lens"))
 
 
-@query("graph_nodes_kernel", sql("turns", "SELECT doc_id, CAST(pos AS INTEGER) AS pos, item, lens FROM nodes", more=GRAPH))
+@query("graph_nodes_kernel", sql("documents", "SELECT doc_id, CAST(count(*) AS BIGINT) AS nodes, CAST(sum(lens) AS BIGINT) AS bits FROM nodes GROUP BY doc_id", more=GRAPH))
 def graph_nodes_kernel(s: SparkSession, d: str) -> DataFrame:
-    return workloads.offline(s, d, "turns").graph.select("doc_id", F.inline("nodes"))
+    """What the packed graphs hold, against the relational definition."""
+    return shared.totals(workloads.offline(s, d).index, "graph").where("nodes > 0")
 
 
-@query("graph_links", sql("turns", "SELECT doc_id, CAST(src AS INTEGER) AS src, CAST(dst AS INTEGER) AS dst FROM links", more=GRAPH))
+@query("graph_links", sql("documents", "SELECT doc_id, CAST(src AS INTEGER) AS src, CAST(dst AS INTEGER) AS dst FROM links", more=GRAPH))
 def graph_links(s: SparkSession, d: str) -> DataFrame:
-    _, links, _ = shared.graph_tables(workloads.offline(s, d, "turns").prefix_maximal)
+    _, links, _ = shared.graph_tables(workloads.offline(s, d).prefix_maximal)
     return links.select("doc_id", F.col("src").cast("int").alias("src"), F.col("dst").cast("int").alias("dst"))
 
 
 @query("forest_nodes")
 def forest_nodes(s: SparkSession, d: str) -> DataFrame:
-    return workloads.offline(s, d, "turns").forest.select("doc_id", F.inline("nodes"))
+    """The forest has no relational definition: which node a phrase goes on from depends on the order of insertion."""
+    return shared.totals(workloads.offline(s, d).index, "forest")
 
 
-@query("neighbor_delta_items")
+@query("neighbor_delta_items", sql("documents", "SELECT doc_id, CAST(sum(greatest(0, pos + len - greatest(pos, coalesce(before, 0)))) AS BIGINT) AS items FROM (SELECT doc_id, pos, len, lag(pos + len) OVER (PARTITION BY doc_id ORDER BY pos) AS before FROM premax) GROUP BY doc_id", more=PREMAX))
 def neighbor_delta_items(s: SparkSession, d: str) -> DataFrame:
-    return lists.neighbor_delta_items(workloads.offline(s, d, "turns").prefix_maximal)
+    return lists.neighbor_delta_items(workloads.offline(s, d).prefix_maximal)
+
 
+SIZES = """SELECT 'forward' AS method, CAST(8 * count(*) AS BIGINT) AS bytes FROM grams JOIN dict USING (phrase, len) UNION ALL SELECT 'inverted', CAST(4 * count(*) AS BIGINT) FROM grams JOIN dict USING (phrase, len)
+UNION ALL SELECT 'forward_ids', CAST(4 * count(*) AS BIGINT) FROM grams JOIN dict USING (phrase, len) UNION ALL SELECT 'premax', CAST(4 * count(*) AS BIGINT) FROM grams JOIN dict USING (phrase, len)
+UNION ALL SELECT 'premax_pointers', CAST((SELECT 4 * count(*) FROM grams JOIN dict USING (phrase, len)) + (SELECT 8 * count(*) FROM premax) AS BIGINT)
+UNION ALL SELECT 'graph', CAST(4 * (SELECT count(*) FROM nodes) + 2 * (SELECT count(*) FROM links) + 2 * (SELECT count(*) FROM roots) AS BIGINT)"""
 
-@query("index_bytes", sql("turns", """SELECT 'forward' AS method, CAST(8 * count(*) AS BIGINT) AS bytes FROM grams JOIN dict USING (phrase, len) UNION ALL SELECT 'inverted', CAST(4 * count(*) AS BIGINT) FROM grams JOIN dict USING (phrase, len)
-UNION ALL SELECT 'premax', CAST(4 * count(*) AS BIGINT) FROM grams JOIN dict USING (phrase, len) UNION ALL SELECT 'graph', CAST(4 * (SELECT count(*) FROM nodes) + 2 * (SELECT count(*) FROM links) + 2 * (SELECT count(*) FROM roots) AS BIGINT)""", more=GRAPH))
+
+@query("index_bytes", sql("documents", SIZES, more=GRAPH))
 def index_bytes(s: SparkSession, d: str) -> DataFrame:
-    """Logical bytes; with lengths from 1, prefix-maximal lists hold exactly one item for each distinct phrase of a document."""
-    per, out = workloads.offline(s, d, "turns").bytes(), None
-    for m in ("forward", "inverted", "premax", "graph"):
-        row = measures.index_bytes(per[m]).select(F.lit(m).alias("method"), F.col("bytes").cast("long").alias("bytes"))
-        out = row if out is None else out.unionAll(row)
-    return out
+    """Bytes of the lists by their account, of the packed ones as stored; with lengths from 1, prefix-maximal lists hold exactly one
+    item for each distinct phrase of a document."""
+    return workloads.offline(s, d).bytes().where("method <> 'forest'")
+
+
+@query("forest_bytes")
+def forest_bytes(s: SparkSession, d: str) -> DataFrame:
+    return workloads.offline(s, d).bytes().where("method in ('forest', 'graph')")
+
+
+@query("stored_bytes")
+def stored_bytes(s: SparkSession, d: str) -> DataFrame:
+    """Bytes beside the indexes proper: the dictionary, and packed forests and graphs with their headers."""
+    at = workloads.offline(s, d)
+    known = at.phrases.agg(F.lit("dictionary").alias("part"), F.sum(F.octet_length("phrase") + F.octet_length("key") + 40).alias("bytes"))
+    return known.unionAll(at.index.agg(F.lit("forest with headers"), F.sum(F.octet_length("forest")))).unionAll(at.index.agg(F.lit("graph with headers"), F.sum(F.octet_length("graph"))))
+
+
+@query("offline_seconds")
+def offline_seconds(s: SparkSession, d: str) -> DataFrame:
+    """Wall clock of mining, numbering, all indexes, postings and loading: apart from query time."""
+    at = workloads.offline(s, d).load()
+    return s.createDataFrame([(k, v) for k, v in at.seconds.items()], "step string, seconds double")
 
 
 SUPPORTS = (5, 10, 20, 50, 100)
@@ -301,10 +347,43 @@ def bytes_read_sweep(s: SparkSession, d: str) -> DataFrame:
     return swept(s, d, BY_SIZE + BY_K + BY_SUPPORT, ("forward", "forward_es", "premax", "grow_np", "grow_forest", "grow_graph")).drop("mean_seconds")
 
 
+@query("bytes_read_toxic", sql("documents", f"""SELECT 'forward' AS method, CAST(8 * count(*) AS BIGINT) AS bytes FROM grams JOIN dict USING (phrase, len) WHERE doc_id IN ({TOXIC})
+UNION ALL SELECT 'premax', CAST(4 * count(*) AS BIGINT) FROM grams JOIN dict USING (phrase, len) WHERE doc_id IN ({TOXIC}) UNION ALL SELECT 'inverted', CAST(4 * count(*) AS BIGINT) FROM grams JOIN dict USING (phrase, len)"""))
+def bytes_read_toxic(s: SparkSession, d: str) -> DataFrame:
+    """What the methods that cannot stop read for one subset."""
+    rows = []
+    for method in ("forward", "premax", "inverted"):
+        stats = workloads.RunStats()
+        workloads.top_k(workloads.offline(s, d), workloads.toxic(s, d), method, stats=stats)
+        rows.append((method, stats.bytes_read))
+    return s.createDataFrame(rows, "method string, bytes long")
+
+
+@query("growth_counters")
+def growth_counters(s: SparkSession, d: str) -> DataFrame:
+    """What growth reads, grows and cuts with each of its two cuts on and off."""
+    rows = []
+    for method in ("grow_forest", "grow_graph", "grow_stop", "grow_prune", "grow_np", "forward_es"):
+        x = workloads.RunStats()
+        workloads.top_k(workloads.offline(s, d), workloads.toxic(s, d), method, stats=x)
+        rows.append((method, x.bytes_read, x.items, x.grown, x.pruned, x.bands, x.levels))
+    return s.createDataFrame(rows, "method string, bytes_read long, items long, grown long, pruned long, bands long, levels long")
+
+
+@query("visit_order", sql("documents", "SELECT CAST(row_number() OVER (ORDER BY phrase) - 1 AS BIGINT) AS place, phrase FROM dict"))
+def visit_order(s: SparkSession, d: str) -> DataFrame:
+    return grow.visit_order(workloads.offline(s, d).phrases)
+
+
+@query("item_dictionary", sql("documents", "SELECT CAST(row_number() OVER (ORDER BY mds, d.phrase) - 1 AS BIGINT) AS item, d.phrase AS token, sup_global AS df, mds FROM dict d JOIN mds USING (phrase) WHERE len = 1", more=MDS))
+def item_dictionary(s: SparkSession, d: str) -> DataFrame:
+    return workloads.offline(s, d).dictionary.items
+
+
 @query("inverted_approx_recall")
 def inverted_approx_recall(s: SparkSession, d: str) -> DataFrame:
     at, docs = workloads.offline(s, d), workloads.toxic(s, d)
-    return measures.agreement(scans.inverted_approx(at.postings, docs, 0.5), workloads.top_k(at, docs, "inverted"))
+    return measures.agreement(scans.inverted_approx(at.postings, at.phrases, docs, 0.5), workloads.top_k(at, docs, "inverted"))
 
 
 @query("lift_quality", "SELECT rank, phrase, conf * n_docs / n_sub AS lift FROM (" + top_sql("documents", "SELECT doc_id FROM labels WHERE quality = 0") + "), (SELECT count(*) AS n_docs FROM documents), (SELECT count(DISTINCT doc_id) AS n_sub FROM labels WHERE quality = 0)")

@@ -1,113 +1,86 @@
 """The growth miner over a forest or a graph: items by ascending min-des-sup, patterns grown item by item, with early stop
-and pruning. Small subsets run depth first in one task; others run band by band and level by level as joins."""
+and pruning. `mine_depth_first` is the definition; `grow_bands` runs it band by band and level by level as joins, for subsets
+or dictionaries beyond one task (see local)."""
 
 from __future__ import annotations
 
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ..indexes.layout import LINK, NODE, OUTSIDE
-from ..indexes.shared import rebuilt
+from ..indexes.layout import LINK, NODE, OUTSIDE, unpack
+from ..indexes.shared import Forest, Graph, Item
 from ..params import MineParams
 from ..plans.storage import stored
 from .common import RunStats, Threshold, best, empty, ranked, scored
 from .scans import bands
 
-#: Bytes of packed index of D', and dictionary rows, that one task may hold for the depth-first path.
-LOCAL_BYTES, LOCAL_PHRASES = 256 << 20, 2_000_000
 
+def mine_depth_first(docs: list[Forest | Graph], known: dict[tuple[Item, ...], tuple[int, int | None]], p: MineParams) -> tuple[list[dict], RunStats]:
+    """Growth one pattern at a time over walkable indexes. known: phrase to (global support, min-des-sup)."""
+    stats, top = RunStats(path="depth first"), []
 
-def mine_local(docs: list, known: dict[str, tuple[int, int | None]], p: MineParams) -> tuple[list[dict], RunStats]:
-    """Depth-first growth over the rebuilt indexes of D'. known: phrase to (global support, min-des-sup)."""
-    stats, top = RunStats(path="local"), []
-
-    def offer(phrase: str, length: int, local: int) -> None:
-        if p.min_len <= length <= p.max_len and local >= p.min_sup_local:
-            top.append({"phrase": phrase, "len": length, "sup_local": local, "sup_global": known[phrase][0]})
-            top.sort(key=lambda r: (-r["sup_local"] / r["sup_global"], -r["sup_local"], r["phrase"]))
-            del top[p.k :]
-
-    def mds(phrase: str) -> int | None:
+    def mds(phrase: tuple[Item, ...]) -> int | None:
         return known.get(phrase, (0, None))[1]
 
-    def grow(phrase: str, length: int, places: dict[int, set[int]]) -> None:
+    def can_enter(local: int, over: int) -> bool:
+        return Threshold.of(top, p.k).beaten(local, over, local, p)
+
+    def grow(phrase: tuple[Item, ...], places: dict[int, set[int]]) -> None:
         stats.grown += 1
-        offer(phrase, length, len(places))
-        if length == p.max_len:
+        if p.min_len <= len(phrase) <= p.max_len and len(places) >= p.min_sup_local:
+            top.append({"phrase": phrase, "sup_local": len(places), "sup_global": known[phrase][0]})
+            top.sort(key=lambda r: (-r["sup_local"] / r["sup_global"], -r["sup_local"], r["phrase"]))
+            del top[p.k :]
+        if len(phrase) == p.max_len:
             return
-        longer: dict[str, dict[int, set[int]]] = {}
+        longer: dict[Item, dict[int, set[int]]] = {}
         for d, own in places.items():
             for place in own:
-                for item, q, linked in docs[d].steps(place, length):
+                for item, q, linked in docs[d].steps(place, len(phrase)):
                     stats.bytes_read += NODE + LINK * linked
                     longer.setdefault(item, {}).setdefault(d, set()).add(q)
-        children = [(f"{phrase} {i}", x) for i, x in longer.items() if len(x) >= p.min_sup_local]
-        children = [(min(1.0, len(x) / mds(c)), c, x) for c, x in children if mds(c)]
-        for _, child, x in sorted(children, key=lambda c: (-c[0], c[1])):
-            if p.prune and not Threshold.of(top, p.k).beaten(len(x), mds(child), len(x), p):
+        children = [((*phrase, i), x) for i, x in longer.items() if len(x) >= p.min_sup_local]
+        for bound, child, x in sorted(((min(1.0, len(x) / mds(c)), c, x) for c, x in children if mds(c)), key=lambda c: (-c[0], c[1])):
+            if p.prune and not can_enter(len(x), mds(child)):
                 stats.pruned += 1
-                if p.ties == "any":
+                if p.ties == "any":  # what follows has no larger bound
                     break
                 continue
-            grow(child, length + 1, x)
+            grow(child, x)
 
-    order = sorted({i for d in docs for i in d.roots}, key=lambda i: (mds(i) or 1 << 62, i))
-    for item in order:
-        m = mds(item)
+    for item in sorted({i for d in docs for i in d.roots}, key=lambda i: (mds((i,)) or 1 << 62, i)):
+        m = mds((item,))
         if m is None:
             continue
-        if p.early_stop and not Threshold.of(top, p.k).beaten(len(docs), m, len(docs), p):
+        if p.early_stop and not can_enter(len(docs), m):
             break
         stats.items += 1
-        places = {}
-        for d, index in enumerate(docs):
-            if item in index.roots:
-                stats.bytes_read += OUTSIDE + NODE
-                n = index.start(item)
-                if n is not None:
-                    places[d] = {n}
-        if len(places) < p.min_sup_local or (p.prune and not Threshold.of(top, p.k).beaten(len(places), m, len(places), p)):
+        stats.bytes_read += sum(OUTSIDE + NODE for d in docs if item in d.roots)
+        places = {k: {n} for k, d in enumerate(docs) if (n := d.start(item)) is not None}
+        if len(places) < p.min_sup_local or (p.prune and not can_enter(len(places), m)):
             stats.pruned += 1
             continue
-        grow(item, 1, places)
+        grow((item,), places)
     return top, stats
 
 
-def grow_local(index: DataFrame, kind: str, phrases: DataFrame, subset: DataFrame, p: MineParams = MineParams()) -> tuple[DataFrame, DataFrame]:
-    """(answers, counters) by one task over D'; the caller has checked its size (see `fits`)."""
-    rows = index.join(subset, "doc_id", "left_semi")
-    held = rows.select(F.to_json(F.struct(*[c for c in rows.columns])).alias("row"), F.lit(None).cast("string").alias("phrase"), F.lit(None).cast("long").alias("sup"), F.lit(None).cast("long").alias("mds"))
-    items = rows.select(F.explode(F.map_keys("roots")).alias("item")).distinct()
-    near = phrases.withColumn("item", F.substring_index("phrase", " ", 1)).join(items, "item", "left_semi")
-    held = held.unionByName(near.select(F.lit(None).cast("string").alias("row"), "phrase", F.col("sup_global").alias("sup"), "mds"))
+def steps_of(index: DataFrame, kind: str) -> DataFrame:
+    """(doc_id, at, to, item, lens, linked): every step that a walk can take, from -1 to the first node of an item."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        import json
-
-        docs, known = [], {}
         for batch in batches:
-            for r in batch.to_pylist():
-                if r["row"] is not None:
-                    docs.append(rebuilt(kind, json.loads(r["row"])))
-                else:
-                    known[r["phrase"]] = (r["sup"], r["mds"])
-        top, stats = mine_local(docs, known, p)
-        out = [{**r, "conf": r["sup_local"] / r["sup_global"], "stat": None, "value": None} for r in top]
-        out += [{"phrase": None, "len": None, "sup_local": None, "sup_global": None, "conf": None, "stat": k, "value": getattr(stats, k)} for k in ("bytes_read", "items", "grown", "pruned")]
-        schema = pa.schema([("phrase", pa.string()), ("len", pa.int32()), ("sup_local", pa.int64()), ("sup_global", pa.int64()), ("conf", pa.float64()), ("stat", pa.string()), ("value", pa.int64())])
-        yield pa.RecordBatch.from_pylist(out, schema)
-
-    done = stored(held.repartition(1).mapInArrow(run, "phrase string, len int, sup_local long, sup_global long, conf double, stat string, value long"), "grown")
-    return ranked(done.where("stat is null").drop("stat", "value"), p.k), done.where("stat is not null").select("stat", "value")
-
+            for d, blob in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+                n = unpack(blob)
+                on = np.flatnonzero(~n.last)
+                at, to = np.concatenate([np.full(len(n.roots), -1), on, n.source]), np.concatenate([n.roots, on + 1, n.target])
+                linked = np.concatenate([np.zeros(len(n.roots) + len(on), bool), np.ones(len(n.source), bool)])
+                yield pa.RecordBatch.from_arrays([pa.array(np.full(len(at), d)), pa.array(at.astype(np.int32)), pa.array(to.astype(np.int32)), pa.array(n.items[to] - 1), pa.array(n.lens[to].astype(np.int32)), pa.array(linked)], names=["doc_id", "at", "to", "item", "lens", "linked"])
 
-def fits(index: DataFrame, subset: DataFrame, phrases: DataFrame) -> bool:
-    """Whether D' and the dictionary are small enough for one task: counted, not guessed."""
-    nodes = index.join(subset, "doc_id", "left_semi").agg(F.sum(F.size("nodes") * 16 + F.size("roots") * 16)).first()[0] or 0
-    return nodes <= LOCAL_BYTES and phrases.count() <= LOCAL_PHRASES
+    return index.select("doc_id", F.col(kind).alias("blob")).mapInArrow(run, "doc_id long, at int, to int, item long, lens int, linked boolean")
 
 
 def grow_bands(index: DataFrame, kind: str, phrases: DataFrame, subset: DataFrame, p: MineParams = MineParams(), stats: RunStats | None = None) -> DataFrame:
@@ -115,25 +88,22 @@ def grow_bands(index: DataFrame, kind: str, phrases: DataFrame, subset: DataFram
     once. Each cut uses a bound that holds, so breadth in place of depth changes no answer."""
     spark, stats = index.sparkSession, stats if stats is not None else RunStats()
     stats.path = "bands"
-    own = stored(index.join(subset, "doc_id", "left_semi"), "subset")
+    own = stored(steps_of(index.join(subset, "doc_id", "left_semi"), kind), "steps")
     size = subset.count()
-    place = "pos" if kind == "graph" else "node"
-    nodes = own.select("doc_id", F.inline("nodes"))
-    step = nodes.select("doc_id", F.col("parent").alias("at"), F.col("node").alias("to"), "item", "lens") if kind == "forest" else nodes.select("doc_id", (F.col("pos") - 1).alias("at"), F.col("pos").alias("to"), "item", "lens")
-    far = own.select("doc_id", F.inline("links")).select("doc_id", F.col("src").alias("at"), F.col("dst").alias("to")).join(nodes.select("doc_id", F.col("pos").alias("to"), "item", "lens"), ["doc_id", "to"]).select(*step.columns) if kind == "graph" else None
-    heads = own.select("doc_id", F.explode("roots").alias("item", "at")).join(nodes.select("doc_id", F.col(place).alias("at"), "lens"), ["doc_id", "at"]).where("(lens & 1) = 1").select("doc_id", F.col("item").alias("phrase"), "at")
-    counts = heads.groupBy("phrase").agg(F.count("*").alias("sup_local")).where(F.col("sup_local") >= p.min_sup_local)
-    items = stored(counts.join(phrases.where("len = 1").select("phrase", "len", "sup_global", "mds"), "phrase").where("mds is not null"), "items")
+    begin, step = own.where("at = -1 and (lens & 1) = 1").select("doc_id", "item", F.col("to").alias("at")), own.where("at >= 0")
+    words = phrases.select("parent", "item", "pid", "phrase", "len", "sup_global", "mds").where("mds is not null")
+    heads = stored(begin.join(words.where("parent = -1").select("item", "pid"), "item").select("doc_id", "pid", "at"), "heads")
+    counts = heads.groupBy("pid").agg(F.count("*").alias("sup_local")).where(F.col("sup_local") >= p.min_sup_local)
+    items = stored(counts.join(words, "pid"), "items")
     limits = items.agg(F.min("mds"), F.max("mds")).first()
     if limits[0] is None:
         return empty(index)
-    top, rows, least = None, [], Threshold()
+    top, least = None, Threshold()
     for low, high in bands(limits[0], limits[1]):
         if p.early_stop and not least.beaten(size, low, size, p):
             break
         stats.bands += 1
-        level = items.where((F.col("mds") >= low) & (F.col("mds") < high))
-        front = heads
+        level, front = items.where((F.col("mds") >= low) & (F.col("mds") < high)), heads
         for length in range(1, p.max_len + 1):
             stats.levels += 1
             if p.prune:
@@ -148,21 +118,17 @@ def grow_bands(index: DataFrame, kind: str, phrases: DataFrame, subset: DataFram
             grown = level.where(least.beaten_by(F.col("sup_local"), F.col("mds"), F.col("sup_local"), p)) if p.prune else level
             if grown.isEmpty():
                 break
-            steps = step if far is None or length > 1 else step.unionByName(far)
-            front = front.join(grown.select("phrase"), "phrase", "left_semi").join(steps.where(F.expr(f"(shiftright(lens, {length}) & 1) = 1")), ["doc_id", "at"])
-            front = stored(front.select("doc_id", F.concat_ws(" ", "phrase", "item").alias("phrase"), F.col("to").alias("at")).distinct(), "front")
-            counts = front.select("doc_id", "phrase").distinct().groupBy("phrase").agg(F.count("*").alias("sup_local")).where(F.col("sup_local") >= p.min_sup_local)
-            level = counts.join(phrases.select("phrase", "len", "sup_global", "mds"), "phrase").where("mds is not null")
+            ways = step if kind == "forest" or length == 1 else step.where("not linked")
+            front = front.join(grown.select("pid"), "pid", "left_semi").join(ways.where(F.expr(f"(shiftright(lens, {length}) & 1) = 1")), ["doc_id", "at"])
+            front = front.select("doc_id", F.col("pid").alias("parent"), "item", F.col("to").alias("at")).join(words.select("parent", "item", "pid"), ["parent", "item"])
+            front = stored(front.select("doc_id", "pid", "at").distinct(), "front")
+            counts = front.select("doc_id", "pid").distinct().groupBy("pid").agg(F.count("*").alias("sup_local")).where(F.col("sup_local") >= p.min_sup_local)
+            level = counts.join(words, "pid")
     return ranked(top, p.k)
 
 
-def grow(index: DataFrame, kind: str, phrases: DataFrame, subset: DataFrame, p: MineParams = MineParams()) -> DataFrame:
-    """Chooses the path by size. index: forest or graph rows; phrases: dictionary with mds (see bounds)."""
-    if p.min_sup_local < p.min_sup_global:
-        raise ValueError("min_sup_local below min_sup_global: the index does not hold the phrases in between")
-    return grow_local(index, kind, phrases, subset, p)[0] if fits(index, subset, phrases) else grow_bands(index, kind, phrases, subset, p)
-
-
 def visit_order(phrases: DataFrame) -> DataFrame:
-    """Phrases in the order in which growth visits them without bounds: depth first, lexicographic."""
-    return phrases.select("phrase").orderBy("phrase")
+    """(place, phrase): phrases in the order in which growth without bounds visits them, depth first and lexicographic."""
+    from ..corpus import dense_ids
+
+    return dense_ids(phrases.select("phrase"), ["phrase"], "place")

@@ -7,10 +7,11 @@ from collections import Counter
 from dataclasses import replace
 
 import pytest
+from pyspark.sql import functions as F
 
 import __spark_entry__ as entry
-from phrasemine import bounds, frequent, ngrams, phrases, workloads
-from phrasemine.indexes import lists, shared
+from phrasemine import corpus, frequent, ngrams, phrases, workloads
+from phrasemine.indexes import build, shared
 from phrasemine.params import MineParams
 from phrasemine.topk import grow, scans
 from phrasemine.topk.common import RunStats
@@ -34,43 +35,66 @@ def by_hand(texts, ids, p):  # noqa: ANN001, ANN201
     return [(k + 1, *r) for k, r in enumerate(sorted(rows, key=lambda r: (-r[4], -r[2], r[0]))[: p.k])]
 
 
-@pytest.mark.parametrize("seed", [1, 2])
-@pytest.mark.parametrize("k", [3, 50])
-def test_all_miners_agree(spark, seed, k):  # noqa: ANN001, ANN201
+def offline_of(spark, c, p):  # noqa: ANN001, ANN201
+    at = workloads.Offline(spark, "", "", p)
+    at.__dict__["corpus"] = c
+    return at.load()
+
+
+@pytest.mark.parametrize(("seed", "k", "min_len"), [(1, 3, 1), (2, 50, 1), (3, 5, 2)])
+def test_all_miners_agree(spark, seed, k, min_len):  # noqa: ANN001, ANN201
     rng = random.Random(seed)
     texts = [" ".join(rng.choice("abcde") for _ in range(rng.randint(0, 12))).strip() for _ in range(40)]
     ids = set(rng.sample(range(40), 15))
-    p = MineParams(k=k, max_len=4, min_sup_global=2, min_sup_local=2)
+    p = MineParams(k=k, min_len=min_len, max_len=4, min_sup_global=2, min_sup_local=2)
     c, docs = corpus_of(spark, texts), spark.createDataFrame([(i,) for i in ids], "doc_id long")
-    want = by_hand(texts, ids, p)
-    known = bounds.min_descendant_support(frequent.mine_corpus(c, p)).cache()
-    held, pm, numbered = phrases.all_in_doc(c, known, p).cache(), phrases.prefix_maximal(c, known, p).cache(), lists.number_phrases(known).cache()
+    want, at = by_hand(texts, ids, p), offline_of(spark, c, p)
     read = lambda df: [tuple(r) for r in df.collect()]
-    assert read(scans.brute_force(c, docs, p)) == want
-    assert read(scans.inverted(lists.postings(held, known), docs, p)) == want
-    fwd = lists.forward(held, numbered)
-    assert read(scans.forward(fwd, numbered, docs, p)) == want
-    assert read(scans.premax(lists.premax(pm), known, docs, p)) == want
+    for method in workloads.METHODS:
+        assert read(workloads.top_k(at, docs, method, p)) == want, method
+        if method.startswith(("grow", "forward_es", "premax")):
+            assert [r[5] for r in read(workloads.top_k(at, docs, method, replace(p, ties="any")))] == [r[5] for r in want]
+    held = {(r.doc_id, r.phrase) for r in phrases.all_in_doc(c, at.phrases, p).collect()}
+    assert {tuple(r) for r in at.doc_phrases.select("doc_id", "phrase").collect()} == held
+    assert {tuple(r) for r in at.prefix_maximal.collect()} == {tuple(r) for r in phrases.prefix_maximal(c, at.phrases, p).collect()}
     for kind in ("forest", "graph"):
-        index = getattr(shared, kind)(pm).cache()
-        assert {tuple(r) for r in shared.decode(index, kind).collect()} == {(r.doc_id, r.phrase) for r in held.collect()}
-        assert read(grow.grow_local(index, kind, known, docs, p)[0]) == want
-        assert read(grow.grow_local(index, kind, known, docs, replace(p, early_stop=False, prune=False))[0]) == want
-        loose = read(grow.grow_local(index, kind, known, docs, replace(p, ties="any"))[0])
-        assert [r[5] for r in loose] == [r[5] for r in want]
-    if k == 3:
-        assert read(grow.grow_bands(index, "graph", known, docs, p)) == want
+        back = {tuple(r) for r in shared.decode(at.index, kind, at.dictionary.items).collect()}
+        assert {r for r in back if r[1].count(" ") + 1 >= min_len} == held
+        begun = {tuple(r) for r in shared.starting_with(at.index, kind, at.dictionary.items, "b").collect()}
+        assert begun == {r for r in back if r[1].split(" ")[0] == "b"}
+        # depth first, one pattern at a time, over the same bytes
+        trie = {r.phrase: (r.sup_global, r.mds) for r in at.phrases.collect()}
+        token = {r.item + 1: r.token for r in at.dictionary.items.collect()}
+        number = {t: i for i, t in token.items()}
+        known = {tuple(number[t] for t in phrase.split(" ")): v for phrase, v in trie.items()}
+        rows = [shared.unpacked(kind, r[kind]) for r in at.index.join(docs, "doc_id", "left_semi").collect()]
+        found, _ = grow.mine_depth_first(rows, known, p)
+        assert sorted((r["sup_local"] / r["sup_global"] for r in found), reverse=True) == [r[5] for r in want]
     whole, cut = RunStats(), RunStats()
-    scans.forward(fwd, numbered, docs, replace(p, early_stop=False), whole)
-    scans.forward(fwd, numbered, docs, p, cut)
-    assert cut.bytes_read <= whole.bytes_read
+    workloads.top_k(at, docs, "forward", p, whole)
+    workloads.top_k(at, docs, "forward_es", p, cut)
+    assert cut.bytes_read <= whole.bytes_read == 8 * sum(len(r.forward) for r in at.index.join(docs, "doc_id", "left_semi").collect())
+
+
+def test_row_numbers_of_uneven_rows(spark):  # noqa: ANN001, ANN201
+    n = 200_000
+    before = spark.conf.get("spark.sql.shuffle.partitions")
+    spark.conf.set("spark.sql.shuffle.partitions", "200")
+    try:
+        rows = spark.range(n).select((F.col("id") % 1000).alias("sup_global"), F.concat(F.hex("id"), F.expr("repeat('x', cast(if(id % 1000 < 20, 400, 3) as int))")).alias("phrase"))
+        got = corpus.dense_ids(rows, ["sup_global", "phrase"], "pid").orderBy("pid").select("pid", "sup_global", "phrase").toPandas()
+    finally:
+        spark.conf.set("spark.sql.shuffle.partitions", before)
+    assert got["pid"].tolist() == list(range(n))
+    pairs = list(zip(got["sup_global"], got["phrase"], strict=True))
+    assert pairs == sorted(pairs)
 
 
 def test_strategies_and_missed_patterns(spark):  # noqa: ANN001, ANN201
     c = corpus_of(spark, ["a b c a b c d", "a b c a b c d"])
     p = MineParams(max_len=4, min_sup_global=2)
-    sets = [{tuple(r) for r in frequent.mine_corpus(c, p, s).collect()} for s in ("expand", "levelwise", "growth")]
-    assert sets[0] == sets[1] == sets[2] and ("a b c d", 4, 2) in sets[0]
+    sets = [{tuple(r) for r in frequent.mine_corpus(c, p, s).collect()} for s in ("expand", "pairs", "levelwise", "growth", "plain")]
+    assert all(x == sets[0] for x in sets) and ("a b c d", 4, 2) in sets[0]
     first = {r.phrase for r in frequent.first_match_growth(c, p).collect()}
     assert "a b c" in first and "a b c d" not in first
     windows = [r.window for r in ngrams.windows(c.where("doc_id = 0"), 4).orderBy("pos").collect()]
@@ -84,15 +108,27 @@ def test_edges(spark):  # noqa: ANN001, ANN201
     every = spark.createDataFrame([(i,) for i in (0, 0, 1, 2, 3, 4)], "doc_id long")
     assert scans.brute_force(c, nothing, p).count() == 0
     assert {r.conf for r in scans.brute_force(c, every.distinct(), p).collect()} == {1.0}
-    known = bounds.min_descendant_support(frequent.mine_corpus(c, p))
-    index = shared.graph(phrases.prefix_maximal(c, known, p))
-    assert grow.grow_local(index, "graph", known, nothing, p)[0].count() == 0
-    assert [tuple(r) for r in grow.grow_local(index, "graph", known, every.distinct(), p)[0].collect()] == by_hand(texts, {0, 1, 2, 3, 4}, p)
+    at = offline_of(spark, c, p)
+    for method in workloads.METHODS:
+        assert workloads.top_k(at, nothing, method, p).count() == 0, method
+        assert [tuple(r) for r in workloads.top_k(at, every, method, p).collect()] == by_hand(texts, {0, 1, 2, 3, 4}, p), method
     with pytest.raises(ValueError):
-        grow.grow(index, "graph", known, every, MineParams(min_sup_global=5, min_sup_local=2))
+        workloads.top_k(offline_of(spark, c, MineParams()), every, "grow_graph", MineParams(min_sup_global=5, min_sup_local=2))
+    none = offline_of(spark, corpus_of(spark, ["x y"]), MineParams())  # nothing is frequent
+    for method in workloads.METHODS:
+        assert workloads.top_k(none, every, method).count() == 0, method
+
+
+def test_subsets(spark):  # noqa: ANN001, ANN201
+    from phrasemine import subset
+
+    c = corpus_of(spark, ["a b c", "b c", "c a b"])
+    ids = lambda df: sorted(r.doc_id for r in df.collect())
+    assert ids(subset.by_ids(spark.createDataFrame([(2,), (2,), (0,)], "x int"), "x")) == [0, 2]
+    assert ids(subset.by_phrase(c, "b c")) == [0, 1] and ids(subset.by_terms(c, ["a"])) == [0, 2] and ids(subset.first_n(subset.by_terms(c, ["c"]), 2)) == [0, 1]
 
 
-@pytest.mark.parametrize("name", ["topk_grow_graph", "premax_phrases", "graph_nodes", "index_bytes", "min_desc_support", "bounds_check", "sessions_batch", "asof_events", "support_two_sets", "pivot_labels", "fn_arrays", "udtf_windows"])
+@pytest.mark.parametrize("name", ["topk_grow_graph", "topk_grow_bands_from2", "premax_phrases", "graph_nodes", "graph_nodes_kernel", "index_bytes", "min_desc_support", "item_dictionary", "bytes_read_toxic", "bounds_check", "sessions_batch", "asof_events", "support_two_sets", "pivot_labels", "fn_arrays", "udtf_windows"])
 def test_against_sql(spark, name):  # noqa: ANN001, ANN201
     from tests.compare import database, differs
 
@@ -118,9 +154,10 @@ def test_streams(spark, tmp_path):  # noqa: ANN001, ANN201
 def test_sweeps_cover_the_query_set(spark, monkeypatch):  # noqa: ANN001, ANN201
     at = workloads.Offline(spark, SF, "documents", MineParams())
     phrases = [(grp, k, f"p{grp}{k}", 10 ** (grp - 1) + k) for grp in (3, 4) for k in range(1, 4)]
-    at.__dict__["numbered"] = spark.createDataFrame([(p, n) for _, _, p, n in phrases], "phrase string, sup_global int")
+    at.__dict__["dictionary"] = build.Dictionary(spark.createDataFrame([(p, n) for _, _, p, n in phrases], "phrase string, sup_global int"), None)
     asked = []
-    monkeypatch.setattr(workloads, "subset_of_query", lambda own, phrase, size: asked.append((own.p.min_sup_global, phrase, size)) or spark.createDataFrame([(1,)], "doc_id long"))
+    monkeypatch.setattr(workloads, "subset_of_query", lambda own, phrase, size: asked.append((phrase, size)) or spark.createDataFrame([(1,)], "doc_id long"))
     monkeypatch.setattr(workloads, "top_k", lambda own, docs, *a: docs)
+    monkeypatch.setattr(workloads.Offline, "load", lambda self: self)
     rows = workloads.sweep(at, [("subset", 200, MineParams(), 200), ("min_sup", 20, MineParams(min_sup_global=20), 50)], ("premax",)).collect()
-    assert [r.queries for r in rows] == [3, 6] and {m for m, _, _ in asked} == {5, 20}
+    assert [r.queries for r in rows] == [3, 6] and sorted(asked) == sorted([(p, 50) for _, _, p, _ in phrases] + [(p, 200) for g, _, p, _ in phrases if g == 4])

@@ -4,10 +4,12 @@ from __future__ import annotations
 
 import random
 
+import numpy as np
 import pytest
 
-from phrasemine.indexes.layout import pack, unpack
-from phrasemine.indexes.shared import add_forest, add_graph, read_back, starting_with
+from phrasemine.indexes import layout
+from phrasemine.indexes.layout import HEADER, Nodes, pack, pack_lists, trim, unpack, unpack_lists
+from phrasemine.indexes.shared import Forest, Graph, add_forest, add_graph, read_back, unpacked, walk_from
 from phrasemine.params import MineParams
 
 TOY = {
@@ -20,8 +22,8 @@ def phrases(text: str) -> list[tuple[int, str]]:
     return [(int(p.split("@")[1]), " ".join(p.split("@")[0])) for p in text.split()]
 
 
-def prefixes(rows: list[tuple[int, str]], least: int = 1) -> set[str]:
-    return {" ".join(p.split(" ")[:n]) for _, p in rows for n in range(least, len(p.split(" ")) + 1)}
+def prefixes(rows: list[tuple[int, str]], least: int = 1) -> set[tuple[str, ...]]:
+    return {tuple(p.split(" ")[:n]) for _, p in rows for n in range(least, len(p.split(" ")) + 1)}
 
 
 @pytest.mark.parametrize("doc", TOY)
@@ -34,12 +36,40 @@ def test_toy_bytes_and_readback(doc: str) -> None:
         assert read_back(index) == prefixes(rows)
 
 
+def coded(rows: list[tuple[int, str]]) -> list[tuple[int, list[int]]]:
+    return [(pos, [ord(c) for c in p.split(" ")]) for pos, p in sorted(rows)]
+
+
+@pytest.mark.parametrize("doc", TOY)
+def test_toy_packed(doc: str) -> None:
+    """Stored bytes, less the header, are the account's; what is read back is what went in."""
+    rows = phrases(TOY[doc])
+    f, g = Forest(), Graph()
+    for pos, phrase in coded(rows):
+        f.add(phrase)
+        g.add(pos, phrase)
+    want = {tuple(map(ord, p)) for p in prefixes(rows)}
+    for kind, index, size in zip(("forest", "graph"), (f, g), SIZES[doc], strict=True):
+        blob = pack(index.nodes())
+        assert len(blob) - HEADER == size and read_back(unpacked(kind, blob)) == want
+        assert [index.nodes().items[r] for r in unpack(blob).roots] == sorted(index.roots)
+        assert read_back(unpacked(kind, pack(trim(index.nodes())))) == want and len(trim(index.nodes()).roots) <= len(index.nodes().roots)
+    order = sorted(p for _, p in coded(rows))
+    table = np.array([p + [0] * (6 - len(p)) for p in order])
+    lcp = np.array([0] + [next((k for k in range(6) if a[k : k + 1] != b[k : k + 1]), 6) for a, b in zip(order, order[1:], strict=False)])
+    blob, back, before = pack_lists(lcp, table, np.array([len(p) for p in order])), [], []
+    for shared, rest in unpack_lists(blob):
+        before = before[:shared] + rest
+        back.append(before)
+    assert back == order and len(blob) - 1 == 4 * sum(len(p) - n for p, n in zip(order, lcp.tolist(), strict=True))
+
+
 def test_toy_graph_of_first_document() -> None:
     g = add_graph(phrases(TOY["d1"]))
     assert {q: (g.items[q], bin(g.lens[q])) for q in g.items} == {1: ("e", "0b1"), 2: ("a", "0b11"), 3: ("b", "0b1"), 4: ("e", "0b10"), 5: ("f", "0b111"), 6: ("c", "0b1111"), 7: ("a", "0b1110"), 8: ("d", "0b1110")}
     assert g.far == {1: [5], 2: [8]}
-    assert "e a d" not in read_back(g)
-    assert starting_with(g, "b") == {"b", "b e", "b e f", "b e f c"}
+    assert ("e", "a", "d") not in read_back(g)
+    assert walk_from(g, "b") == {tuple("befc"[:n]) for n in (1, 2, 3, 4)}
 
 
 def test_random_documents_read_back() -> None:
@@ -55,16 +85,25 @@ def test_random_documents_read_back() -> None:
             if held:
                 longest.setdefault(" ".join(text[i : i + max(held)]), i + 1)
         rows = [(pos, p) for p, pos in longest.items() if not any(q != p and q.startswith(p + " ") for q in longest)]
-        assert read_back(add_forest(rows)) == read_back(add_graph(rows)) == frequent
+        want = {tuple(x.split(" ")) for x in frequent}
+        assert read_back(add_forest(rows)) == read_back(add_graph(rows)) == want
+        f, g = Forest(), Graph()
+        for pos, phrase in coded(rows):
+            f.add(phrase)
+            g.add(pos, phrase)
+        for kind, index in (("forest", f), ("graph", g)):
+            assert {tuple(map(chr, x)) for x in read_back(unpacked(kind, pack(index.nodes())))} == want
 
 
 def test_pack_narrow_and_wide() -> None:
-    nodes, links, roots = [(7, 3, -1), (9, 2, 0), (5, 1, -1)], [(0, 2)], [(7, 0), (5, 2)]
-    blob, wide = pack(nodes, links, roots)
-    assert not wide and unpack(blob) == (nodes, links, sorted(roots))
-    many = [(k, 1, k - 1) for k in range(20_000)]
-    blob, wide = pack(many, [], [(0, 0)])
-    assert wide and unpack(blob)[0] == many
+    arrays = lambda n: [getattr(n, c).tolist() for c in ("items", "lens", "last", "source", "target", "roots")]
+    for items, n in (([7, 9, 5], 3), ([7, 1 << 24, 5], 3), (list(range(1, 40_001)), 40_000)):
+        nodes = Nodes(np.array(items), np.ones(n, int), np.arange(n) == n - 1, np.array([0, 0, 1]), np.array([1, 2, n - 1]), np.array([0, n - 1]))
+        blob = pack(nodes)
+        wide = n > 1 << 15 or max(items) >= 1 << 24
+        assert bool(blob[0]) == wide and arrays(unpack(blob)) == arrays(nodes) and len(blob) - layout.HEADER == (1 + wide) * (4 * n + 2 * 3 + 2 * 2)
+    rows = np.array([[1, 2, 0, 0, 0, 0], [1, 1 << 25, 3, 0, 0, 0]])
+    assert unpack_lists(pack_lists(np.array([0, 1]), rows, np.array([2, 3]))) == [(0, [1, 2]), (1, [1 << 25, 3])]
 
 
 def test_parameters() -> None:
