@@ -3,9 +3,11 @@
 Vectors are lifted to equal length (one more dimension, the root of what is missing to the longest), so that the
 largest inner product is the smallest distance, then turned by a random rotation. Lists hang on k-means centres
 fitted on a bounded sample; every vector is put into the list of its nearest centre. A query visits its nearest
-lists, and as many more as it takes to meet k others. Inside a list, candidates lie in column blocks: after each block a test on the partial distance, scaled to all
-dimensions, abandons the candidates that are beyond the query's current k-th distance with high confidence. What
-is left is ranked by the exact product of the original vectors.
+lists, and as many more as it takes to meet k others. Inside a list, candidates lie in column blocks: after each
+block a test on the partial distance, scaled to all dimensions, abandons the candidates that are beyond the query's
+current k-th distance with high confidence. That distance begins as the one the sample warrants and is tightened by
+what the query's lists, visited nearest first, have shown. What is left is ranked by the exact product of the
+original vectors.
 """
 
 from __future__ import annotations
@@ -32,7 +34,7 @@ class Search:
     every: int = 20
     sample: int = 16_384
     lists: int = 1024
-    reach: float = 0.96
+    reach: float = 0.98
     together: int = 16
     column: int = 16
     epsilon: float = 2.4
@@ -40,10 +42,6 @@ class Search:
     seed: int = 3
 
 
-#: Indexes of at most so many vectors are searched in full.
-FEW = 1024
-
-
 @dataclass(frozen=True)
 class Lists:
     """A fitted index: longest squared length, rotation, centres and sample (in the rotated space), lists to visit at least,
@@ -78,7 +76,7 @@ class Lists:
         """For each query the squared distance to its (2k+2)-th nearest of the sample inside the lists it visits: those
         are vectors of the index, so at least so many lie within it."""
         k, out = 2 * k + 1, np.full(len(y), np.inf)
-        if len(self.sample) <= k or len(self.sample) <= FEW:
+        if len(self.sample) <= k:
             return out
         norms = (self.sample**2).sum(1)
         for at in range(0, len(y), 256):
@@ -124,13 +122,13 @@ def fit_lists(rows: DataFrame, search: Search) -> Lists | None:
         centres[used] = np.add.reduceat(y[order], at) / np.diff([*at, len(y)])[:, None]
     near = replace(index, centres=centres).nearest_lists(y, 1)[:, 0]
     index = replace(index, centres=centres, sample=y, sample_list=near, probes=k)
-    if len(y) <= FEW:
+    if len(y) <= search.k + 1:
         return index
     # how far down a query's lists its neighbours lie, on the sample itself
     asked = index.lifted(x[:256], query=True)
     d = (y**2).sum(1)[None] - 2 * asked @ y.T
     d[np.arange(len(asked)), np.arange(len(asked))] = np.inf
-    found = near[np.argpartition(d, search.k - 1, axis=1)[:, : search.k]]
+    found = near[np.argpartition(d, min(search.k, len(y) - 1) - 1, axis=1)[:, : min(search.k, len(y) - 1)]]
     place = np.argsort(index.nearest_lists(asked, k), axis=1)
     depth = np.take_along_axis(place, found, 1)
     return replace(index, probes=int(np.quantile(depth, search.reach, method="higher")) + 1)
@@ -149,8 +147,9 @@ def exact_products(q: np.ndarray, x: np.ndarray) -> np.ndarray:
     return s
 
 
-def scan(p: np.ndarray, bound: np.ndarray, y: np.ndarray, column: int, epsilon: float) -> tuple[np.ndarray, np.ndarray]:
-    """Pairs (query, candidate) that the adaptive scan leaves, for queries p with a squared distance to beat each."""
+def scan(p: np.ndarray, bound: np.ndarray, y: np.ndarray, column: int, epsilon: float) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Pairs (query, candidate) that the adaptive scan leaves and their squared distances, for queries p with a squared distance
+    to beat each."""
     total = y.shape[1]
     rows = cols = dist = None
     for at in range(0, total, column):
@@ -168,7 +167,19 @@ def scan(p: np.ndarray, bound: np.ndarray, y: np.ndarray, column: int, epsilon:
         else:
             keep = part <= limit[rows]
             rows, cols, dist = rows[keep], cols[keep], part[keep]
-    return rows, cols
+    return rows, cols, dist
+
+
+def tightened(least: np.ndarray, rows: np.ndarray, dist: np.ndarray) -> np.ndarray:
+    """The smallest squared distances met so far, a row for each query, with those of new pairs (rows ascending)."""
+    width = least.shape[1]
+    order = np.lexsort((dist, rows))
+    rows, dist = rows[order], dist[order]
+    place = np.arange(len(rows)) - np.searchsorted(rows, rows)
+    few = place < width
+    new = np.full(least.shape, np.inf)
+    new[rows[few], place[few]] = dist[few]
+    return np.sort(np.concatenate([least, new], 1), 1)[:, :width]
 
 
 def nearest(vectors: DataFrame, search: Search = Search()) -> DataFrame:
@@ -230,13 +241,17 @@ def nearest(vectors: DataFrame, search: Search = Search()) -> DataFrame:
             names, asking, bound, lists = xs.column("class").to_numpy(), qs.column("class").to_numpy(), qs.column("bound").to_numpy(), xs.column("list").to_numpy()
             visits = qs.column("lists").combine_chunks()
             visitor, visited = np.repeat(np.arange(len(q)), np.diff(visits.offsets.to_numpy())), visits.flatten().to_numpy()
-            for k in np.unique(lists).tolist():
-                own, who = np.flatnonzero(lists == k), visitor[visited == k]
-                for at in range(0, len(who), 512):
+            least = np.full((len(q), search.k + 1), np.inf)
+            turn = np.arange(len(visited)) - np.searchsorted(visitor, visitor)  # a query's lists come nearest first
+            members = {k: np.flatnonzero(lists == k) for k in np.unique(lists).tolist()}
+            for t, k in sorted(set(zip(turn.tolist(), visited.tolist(), strict=True))):
+                own, who = members.get(k, []), visitor[(visited == k) & (turn == t)]
+                for at in range(0, len(who) if len(own) else 0, 512):
                     w = who[at : at + 512]
-                    rows, cols = scan(p[w], bound[w], y[own], search.column, search.epsilon)
+                    rows, cols, dist = scan(p[w], np.minimum(bound[w], least[w, -1]), y[own], search.column, search.epsilon)
                     if not len(rows):
                         continue
+                    least[w] = tightened(least[w], rows, dist)
                     a, b = w[rows], own[cols]
                     score = exact_products(q[a], x[b])
                     order = np.lexsort((names[b], -score, a))
