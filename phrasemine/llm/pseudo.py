@@ -4,9 +4,10 @@ Words are mapped to classes, whose number grows with the corpus: the most freque
 classes by hash. The network reads the classes of the words on both sides of a place and predicts the class of the word in
 it, first its band of classes and then the class in the band. Inside a shared class the word's own count in the corpus,
 looked up for every chunk of documents, gives the word. A document's score is the sum over all its places of the
-logarithm of that conditional probability. Counts and training cover the whole corpus: every task trains the current weights on
-a masked share of the places of every document it reads, and the results are averaged, round by round; the shares of the
-rounds add up to all places.
+logarithm of that conditional probability. Counts and training cover the whole corpus: documents are dealt into chunks by a
+hash of the row, each chunk trains the current weights on a masked share of its places, and the results are averaged,
+round by round; the shares of the rounds add up to all places. Chunks, their order inside and the order of sums depend on
+the rows alone, so scores do not change with the partitioning.
 """
 
 from __future__ import annotations
@@ -16,6 +17,7 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
@@ -125,24 +127,40 @@ def _chunked(docs: DataFrame, net: Network) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", F.pmod(F.xxhash64("doc_id", "text"), F.lit(n)).cast("int").alias("chunk"))
 
 
-def _counted(chunked: DataFrame) -> DataFrame:
-    """(chunk, hash of a word, count) over all texts."""
+#: A chunk in one row: its documents in order with their numbers of words, the distinct words and how often each stands, and for
+#: every place the word's number among them.
+CHUNK = "chunk int, ids array<long>, sizes array<int>, words array<long>, times array<long>, places binary"
+
+
+def _read(chunked: DataFrame) -> DataFrame:
+    """The words of all texts, by chunk: texts are split and hashed once."""
 
     def run(table: pa.Table) -> pa.Table:
-        seen, times = np.zeros(0, np.uint64), np.zeros(0, np.int64)
-        for whole in table.to_batches():
+        table = table.take(pc.sort_indices(table, [("doc_id", "ascending"), ("text", "ascending")]))
+        sizes, words = [], [np.zeros(0, np.uint64)]
+        for whole in table.combine_chunks().to_batches():
             for batch in pieces(whole):
-                h, _ = hashed_words(*utf8(batch.column("text")), NOT_SPACE, _codes)
-                u, n = np.unique(np.concatenate([seen, h]), return_inverse=True)
-                times = np.bincount(n, np.concatenate([times, np.ones(len(h), np.int64)])).astype(np.int64) if len(u) else times
-                seen = u
-        return pa.table({"chunk": pa.array(np.full(len(seen), table.column("chunk")[0].as_py()), pa.int32()), "h": pa.array(seen.view(np.int64)), "n": pa.array(times, pa.int64())})
+                h, rows = hashed_words(*utf8(batch.column("text")), NOT_SPACE, _codes)
+                words.append(h)
+                sizes.append(np.bincount(rows, minlength=batch.num_rows))
+        known, place, times = np.unique(np.concatenate(words), return_inverse=True, return_counts=True)
+        return pa.table({
+            "chunk": pa.array([table.column("chunk")[0].as_py()], pa.int32()), "ids": pa.array([table.column("doc_id").to_pylist()], pa.list_(pa.int64())), "sizes": pa.array([np.concatenate(sizes).astype(np.int32)], pa.list_(pa.int32())),
+            "words": pa.array([known.view(np.int64)], pa.list_(pa.int64())), "times": pa.array([times.astype(np.int64)], pa.list_(pa.int64())), "places": pa.array([place.astype(np.uint32).tobytes()], pa.binary()),
+        })
+
+    return chunked.groupBy("chunk").applyInArrow(run, CHUNK)
 
-    return chunked.select("text", "chunk").groupBy("chunk").applyInArrow(run, "chunk int, h long, n long")
 
+def _opened(row: dict) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Distinct words, for every place the word's number, and its document."""
+    sizes = np.array(row["sizes"], np.int64)
+    return np.array(row["words"], np.int64).view(np.uint64), np.frombuffer(row["places"], np.uint32).astype(np.int64), np.repeat(np.arange(len(sizes)), sizes)
 
-def vocabulary(asked: DataFrame, net: Network) -> Vocabulary:
+
+def vocabulary(read: DataFrame, net: Network) -> Vocabulary:
     """From the counts of all chunks."""
+    asked = read.select(F.explode(F.arrays_zip(F.col("words").alias("h"), F.col("times").alias("n"))).alias("x")).select("x.h", "x.n")
     level = F.floor(16 * F.log2("n")).cast("int")
     counts = stored(asked.groupBy("h").agg(F.sum("n").alias("n")), "words")
     levels = counts.groupBy(level.alias("level")).agg(F.count("*").alias("kinds"), F.sum("n").alias("n")).orderBy(F.desc("level")).collect()  # some hundred rows
@@ -196,7 +214,7 @@ def log_probability(parts: list[np.ndarray], near: np.ndarray, c: np.ndarray) ->
             scores -= scores.max(1, keepdims=True)
             own = scores[np.arange(len(scores)), want].astype(float)
             np.exp(scores, out=scores)
-            out[at : at + 8192] += own - np.log(scores.sum(1))
+            out[at : at + 8192] += own - np.log(scores @ np.ones(scores.shape[1], scores.dtype))
     return out
 
 
@@ -214,16 +232,17 @@ def train_step(parts: list[np.ndarray], near: np.ndarray, c: np.ndarray, rate: f
     for scores, want in ((y, bands), (z, places)):
         scores -= scores.max(1, keepdims=True)
         np.exp(scores, out=scores)
-        scores /= scores.sum(1, keepdims=True)
+        scores /= (scores @ np.ones(scores.shape[1], np.float32))[:, None]
         scores[np.arange(len(c)), want] -= 1
         scores /= len(c)
     deep = (z @ w4.T) * (1 - inner * inner)
     back = (y @ w2.T + deep @ w3.T) * (1 - hidden * hidden)
     dx = (back @ w1.T).reshape(-1, vectors.shape[1])
     w4 -= rate * (inner.T @ z)
-    used, sums = _added_up(np.concatenate([z, deep], 1), bands)
-    b4[used] -= rate * sums[:, : z.shape[1]]
-    b3[used] -= rate * sums[:, z.shape[1] :]
+    chosen = np.zeros((len(b4), len(c)), np.float32)
+    chosen[bands, np.arange(len(c))] = rate
+    b4 -= chosen @ z
+    b3 -= chosen @ deep
     w3 -= rate * (hidden.T @ deep)
     w2 -= rate * (hidden.T @ y)
     b2 -= rate * y.sum(0)
@@ -233,54 +252,46 @@ def train_step(parts: list[np.ndarray], near: np.ndarray, c: np.ndarray, rate: f
     vectors[used] -= rate * sums
 
 
-def _trained(docs: DataFrame, flat: np.ndarray, codes: Codes, classes: int, net: Network, turn: int) -> DataFrame:
-    """Weights of each task after its share of the corpus, times the places it saw. The rounds together visit every place."""
+def _trained(read: DataFrame, flat: np.ndarray, codes: Codes, classes: int, net: Network, turn: int) -> DataFrame:
+    """Weights after each chunk, times the places it trained on. The rounds together visit every place."""
     turns = max(1, min(net.masked, net.rounds))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        own, seen = flat.copy(), 0
-        parts = net.parts(own, classes)
-        held: list[tuple[np.ndarray, np.ndarray]] = []
-        for whole in batches:
-            for batch in pieces(whole):
-                h, rows = hashed_words(*utf8(batch.column(0)), NOT_SPACE, _codes)
-                c, _ = codes.read(h)
-                place = (np.arange(len(h)) - np.searchsorted(rows, rows)).astype(np.uint64)  # in its document, so the same in all rounds
-                chosen = np.flatnonzero(mixed(h + place * np.uint64(0x9E3779B97F4A7C15)) % np.uint64(turns) == turn % turns)
-                held.append((contexts(c, rows, classes, net)[chosen], c[chosen]))
-                near, want = np.concatenate([a for a, _ in held]), np.concatenate([b for _, b in held])
-                while len(want) >= net.block:
-                    train_step(parts, near[: net.block], want[: net.block], net.rate)
-                    near, want, seen = near[net.block :], want[net.block :], seen + net.block
-                held = [(near, want)]
-        for near, want in held:
-            if len(want):
-                train_step(parts, near, want, net.rate * len(want) / net.block)
-                seen += len(want)
-        if seen:
-            yield pa.RecordBatch.from_arrays([pa.array([seen], pa.int64()), pa.array([(own.astype(np.float64) * seen).tobytes()], pa.binary())], names=["seen", "weights"])
-
-    return docs.select("text").mapInArrow(run, "seen long, weights binary")
-
-
-def _added(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    seen, total = 0, None
-    for batch in batches:
-        for n, w in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
-            seen, total = seen + n, np.frombuffer(w, np.float64) + (0 if total is None else total)
-    if seen:
-        yield pa.RecordBatch.from_arrays([pa.array([seen], pa.int64()), pa.array([total.tobytes()], pa.binary())], names=["seen", "weights"])
+        for batch in batches:
+            for row in batch.to_pylist():
+                own = flat.copy()
+                parts = net.parts(own, classes)
+                words, place, rows = _opened(row)
+                h, c = words[place], codes.read(words)[0][place]
+                spot = (np.arange(len(h)) - np.searchsorted(rows, rows)).astype(np.uint64)  # in its document, so the same in all rounds
+                chosen = np.flatnonzero(mixed(h + spot * np.uint64(0x9E3779B97F4A7C15)) % np.uint64(turns) == turn % turns)
+                near, want = contexts(c, rows, classes, net)[chosen], c[chosen]
+                for at in range(0, len(want), net.block):
+                    part = slice(at, at + net.block)
+                    train_step(parts, near[part], want[part], net.rate * len(want[part]) / net.block)
+                if len(want):
+                    yield pa.RecordBatch.from_arrays([pa.array([row["chunk"]], pa.int32()), pa.array([len(want)], pa.int64()), pa.array([(own.astype(np.float64) * len(want)).tobytes()], pa.binary())], names=["chunk", "seen", "weights"])
+
+    return read.mapInArrow(run, "chunk int, seen long, weights binary")
+
+
+def _added(rows: pa.Table) -> pa.Table:
+    """The sum of some chunks' weights, in order of the chunks."""
+    rows = rows.sort_by("chunk")
+    total = sum(np.frombuffer(w.as_py(), np.float64) for w in rows.column("weights"))
+    return pa.table({"part": rows.column("part")[:1], "seen": pa.array([pc.sum(rows.column("seen")).as_py()], pa.int64()), "weights": pa.array([total.tobytes()], pa.binary())})
 
 
 def fit_network(docs: DataFrame, net: Network = Network()) -> tuple[Vocabulary, np.ndarray]:
-    return _fitted(docs, stored(_counted(_chunked(docs, net)), "asked"), net)
+    return _fitted(stored(_read(_chunked(docs, net)), "words"), net)
 
 
-def _fitted(docs: DataFrame, asked: DataFrame, net: Network) -> tuple[Vocabulary, np.ndarray]:
-    vocab = vocabulary(asked, net)
+def _fitted(read: DataFrame, net: Network) -> tuple[Vocabulary, np.ndarray]:
+    vocab = vocabulary(read, net)
     flat = net.start(vocab.share)
     for turn in range(net.rounds):
-        sums = _trained(docs, flat, vocab.codes, len(vocab.share), net, turn).repartition(net.partials).mapInArrow(_added, "seen long, weights binary").collect()  # at most `partials` rows
+        trained = _trained(read, flat, vocab.codes, len(vocab.share), net, turn).withColumn("part", F.pmod("chunk", F.lit(net.partials)))
+        sums = sorted(trained.groupBy("part").applyInArrow(_added, "part int, seen long, weights binary").collect(), key=lambda r: r.part)  # at most `partials` rows
         if sums:
             flat = (sum(np.frombuffer(r.weights, np.float64) for r in sums) / sum(r.seen for r in sums)).astype(np.float32)
     return vocab, flat
@@ -292,28 +303,27 @@ def pseudo_likelihood(docs: DataFrame, net: Network = Network(), fitted: tuple[V
     Null and empty texts have no words and a sum of 0. Other columns are ignored; repeated rows give equal results; an
     empty table gives an empty result.
     """
-    chunked = _chunked(docs, net)
-    asked = stored(_counted(chunked), "asked")
-    vocab, flat = fitted or _fitted(docs, asked, net)
+    read = stored(_read(_chunked(docs, net)), "words")
+    vocab, flat = fitted or _fitted(read, net)
     codes, classes = vocab.codes, len(vocab.share)
+    schema = pa.schema([("doc_id", pa.int64()), ("n_tokens", pa.int64()), ("log_likelihood", pa.float64())])
 
-    def run(texts: pa.Table, words: pa.Table) -> pa.Table:
+    def run(chunks: pa.Table, counts: pa.Table) -> pa.Table:
         parts, out = net.parts(flat, classes), []
-        known, times = words.column("h").to_numpy().view(np.uint64), words.column("n").to_numpy()
+        known, times = counts.column("h").to_numpy().view(np.uint64), counts.column("n").to_numpy()
         order = np.argsort(known)
         known, times = known[order], times[order]
-        for whole in texts.to_batches():
-            for batch in pieces(whole):
-                h, rows = hashed_words(*utf8(batch.column("text")), NOT_SPACE, _codes)
-                c, hit = codes.read(h)
-                score = log_probability(parts, contexts(c, rows, classes, net), c) + codes.inside(h, c, hit, known, times)
-                n = np.bincount(rows, minlength=batch.num_rows)
-                total = np.bincount(rows, score, minlength=batch.num_rows)
-                out.append(pa.table({"doc_id": batch.column("doc_id"), "n_tokens": pa.array(n.astype(np.int64)), "log_likelihood": pa.array(total)}))
-        schema = pa.schema([("doc_id", pa.int64()), ("n_tokens", pa.int64()), ("log_likelihood", pa.float64())])
+        for row in chunks.to_pylist():
+            words, place, rows = _opened(row)
+            own, hit = codes.read(words)
+            share = codes.inside(words, own, hit, known, times)
+            c = own[place]
+            score = log_probability(parts, contexts(c, rows, classes, net), c) + share[place]
+            n = len(row["ids"])
+            out.append(pa.table([pa.array(row["ids"], pa.int64()), pa.array(row["sizes"], pa.int64()), pa.array(np.bincount(rows, score, minlength=n))], schema=schema))
         return pa.concat_tables(out) if out else schema.empty_table()
 
     # each chunk of documents meets the counts of its own words
-    own = asked.select("chunk", "h").join(vocab.rest, "h")
-    scored = chunked.groupBy("chunk").cogroup(own.groupBy("chunk")).applyInArrow(run, "doc_id long, n_tokens long, log_likelihood double")
+    own = read.select(F.col("chunk").alias("of"), F.explode("words").alias("h")).join(vocab.rest, "h")
+    scored = read.groupBy("chunk").cogroup(own.groupBy("of")).applyInArrow(run, "doc_id long, n_tokens long, log_likelihood double")
     return scored.withColumn("per_token", F.when(F.col("n_tokens") > 0, F.col("log_likelihood") / F.col("n_tokens")))

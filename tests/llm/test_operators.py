@@ -202,10 +202,18 @@ def test_pseudo_likelihood_trains_on_every_place(spark):  # noqa: ANN001, ANN201
     df = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").coalesce(2)
     net = pseudo.Network()
     vocab, flat = pseudo.fit_network(df, net)
-    seen = [sum(r.seen for r in pseudo._trained(df, flat, vocab.codes, len(vocab.share), net, turn).collect()) for turn in range(net.rounds)]
+    read = pseudo._read(pseudo._chunked(df, net))
+    seen = [sum(r.seen for r in pseudo._trained(read, flat, vocab.codes, len(vocab.share), net, turn).collect()) for turn in range(net.rounds)]
     assert sum(seen) == 600 and min(seen) > 0
 
 
+def test_pseudo_likelihood_of_any_partitioning(spark):  # noqa: ANN001, ANN201
+    docs, net = spark.read.parquet(f"{SF}/documents.parquet"), pseudo.Network(chunk=100_000)
+    one, many = ({(r.doc_id, r.log_likelihood) for r in pseudo.pseudo_likelihood(docs.repartition(n), net).collect()} for n in (1, 7))
+    assert one == many and len(one) == docs.count()
+    assert pseudo.pseudo_likelihood(docs.where("false")).count() == 0
+
+
 def test_tiling(spark):  # noqa: ANN001, ANN201
     item = " ".join(f"w{k}" for k in range(30))
     w = item.split(" ")
