@@ -81,6 +81,21 @@ def one_text_each(docs: DataFrame, keys: DataFrame) -> DataFrame:
     return joined.groupBy("rid", "tkey").agg(F.first("text").alias("text"), *(F.first(c).alias(c) for c in more))
 
 
+#: Rows of one key from which its facts go to several tasks, and to how many.
+HOT_ROWS, SALTS = 256, 32
+
+
+def met(rows: DataFrame, facts: DataFrame, key: str) -> DataFrame:
+    """rows and, where there are some, the facts(key, n, ...) of their key, once each; n is how many rows have it. Rows of hot keys
+    are dealt over SALTS tasks, and their facts stand under each salt; which keys are hot is a broadcast of at most
+    SKETCH_SLOTS hash slots."""
+    slot = F.pmod(F.xxhash64(key), F.lit(SKETCH_SLOTS)).cast("int")
+    hot = F.broadcast(facts.where(F.col("n") > HOT_ROWS).select(slot.alias("_slot"), F.lit(True).alias("_hot")).distinct())
+    some = rows.withColumn("_slot", slot).join(hot, "_slot", "left").withColumn("_salt", F.when(F.col("_hot"), F.pmod(F.monotonically_increasing_id(), F.lit(SALTS)).cast("int")).otherwise(0))
+    own = facts.withColumn("_slot", slot).join(hot, "_slot", "left").withColumn("_salt", F.explode(F.when(F.col("_hot"), F.sequence(F.lit(0), F.lit(SALTS - 1))).otherwise(F.array(F.lit(0)))))
+    return some.drop("_slot", "_hot").join(own.drop("_slot", "_hot"), [key, "_salt"], "left").drop("_salt")
+
+
 def utf8(column: pa.Array) -> tuple[np.ndarray, np.ndarray]:
     """All bytes of a text column, and where each row begins (one more offset than rows). Null is empty."""
     if isinstance(column, pa.ChunkedArray):

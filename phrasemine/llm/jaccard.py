@@ -18,7 +18,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import NOT_SPACE, SKETCH_SLOTS, binary_rows, byte_codes, hashed_words, mixed, one_text_each, packed, pieces, row_key, stored, text_bytes, text_key, unpacked, unused, utf8
+from .common import NOT_SPACE, binary_rows, byte_codes, hashed_words, met, mixed, one_text_each, packed, pieces, row_key, stored, text_bytes, text_key, unpacked, unused, utf8
 from .components import components, union_find
 
 _ODD = tuple(np.uint64(x) for x in (0xD6E8FEB86659FD93, 0xA0761D6478BD642F, 0xE7037ED1A0B428DB, 0x8EBC6AF09C88C6E3))
@@ -294,21 +294,6 @@ def _labelled(docs: DataFrame, join: Join) -> tuple[DataFrame, DataFrame]:
     return rows, stored(labels.select("skey", F.coalesce("_least", "least").alias("least"), F.coalesce("_one", "one").alias("one"), "n"), "labels")
 
 
-#: Rows of one set from which its label goes to several tasks, and to how many.
-HOT_ROWS, SALTS = 256, 32
-
-
-def _met(rows: DataFrame, labels: DataFrame) -> DataFrame:
-    """rows and, where there are some, their labels. Rows of hot sets are dealt over SALTS keys, and the labels of such sets
-    stand under each of them; which sets are hot is a broadcast of at most SKETCH_SLOTS hash slots. Rows without a set
-    have no label and meet nothing."""
-    slot = F.pmod(F.xxhash64("skey"), F.lit(SKETCH_SLOTS)).cast("int")
-    hot = F.broadcast(labels.where(F.col("n") > HOT_ROWS).select(slot.alias("_slot"), F.lit(True).alias("_hot")).distinct())
-    some = rows.where("skey is not null").withColumn("_slot", slot).join(hot, "_slot", "left").withColumn("_salt", F.when(F.col("_hot"), F.pmod(F.monotonically_increasing_id(), F.lit(SALTS)).cast("int")).otherwise(0))
-    own = labels.withColumn("_slot", slot).join(hot, "_slot", "left").withColumn("_salt", F.explode(F.when(F.col("_hot"), F.sequence(F.lit(0), F.lit(SALTS - 1))).otherwise(F.array(F.lit(0)))))
-    return some.drop("_slot", "_hot").join(own.drop("_slot", "_hot"), ["skey", "_salt"], "left").drop("_salt")
-
-
 def jaccard_components(docs: DataFrame, join: Join = Join()) -> DataFrame:
     """doc_id, n_shingles, component_id for every row of docs(doc_id, text); other columns are ignored.
 
@@ -318,7 +303,7 @@ def jaccard_components(docs: DataFrame, join: Join = Join()) -> DataFrame:
     equal sets by 128-bit ones: results are exact but for their collisions.
     """
     rows, labels = _labelled(docs, join)
-    known = _met(rows, labels).select("doc_id", "n_shingles", F.coalesce("least", "doc_id").alias("component_id"))
+    known = met(rows.where("skey is not null"), labels, "skey").select("doc_id", "n_shingles", F.coalesce("least", "doc_id").alias("component_id"))
     return known.unionByName(rows.where("skey is null").select("doc_id", "n_shingles", F.col("doc_id").alias("component_id")))
 
 
@@ -328,8 +313,8 @@ def first_of_each(docs: DataFrame, join: Join = Join()) -> DataFrame:
     words all stay. An empty table gives an empty result."""
     key, text = unused(docs.columns, "_rid"), unused(docs.columns, "_tkey")
     rows, labels = _labelled(docs, join)
-    met = _met(rows, labels).where("one is not null").select("doc_id", "tkey", (F.col("doc_id").eqNullSafe(F.col("one.doc_id")) & (F.col("tkey") == F.col("one.tkey"))).alias("first"))
-    judged = met.select(row_key().alias(key), F.col("tkey").alias(text), "first")
+    labelled = met(rows.where("skey is not null"), labels, "skey").where("one is not null").select("doc_id", "tkey", (F.col("doc_id").eqNullSafe(F.col("one.doc_id")) & (F.col("tkey") == F.col("one.tkey"))).alias("first"))
+    judged = labelled.select(row_key().alias(key), F.col("tkey").alias(text), "first")
     named = docs.withColumns({text: text_key(), key: F.coalesce(F.col("doc_id").cast("long"), F.xxhash64(text_key()))})
     kept = named.join(judged.where("not first").select(key, text).distinct(), [key, text], "left_anti")
     again = judged.where("first").groupBy(key, text).count().where("count > 1").select(key, text)

@@ -24,7 +24,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import Prefix, byte_codes, key_rows, one_text_each, packed, pieces, powers, prefix_hash, row_key, span_hash, stored, text_bytes, text_key, unpacked, utf8
+from .common import Prefix, byte_codes, key_rows, met, mixed, one_text_each, packed, pieces, powers, prefix_hash, row_key, span_hash, stored, text_bytes, text_key, unpacked, utf8
 
 _codes, _codes2 = byte_codes(11), byte_codes(12)
 
@@ -122,12 +122,43 @@ def _gathered(rows: pa.Table) -> pa.Table:
     return pa.table({"tkey": pa.array(names.tolist(), pa.binary()), "facts": pa.array([fact[i:j].tobytes() for i, j in zip(cuts[:-1], cuts[1:], strict=True)], pa.binary())})
 
 
+class Sent:
+    """Hashes that a task has sent on, in a table of fixed size. A hash goes out twice at most while it is remembered: the second
+    entry shows that the first repeats, further ones need no comparison."""
+
+    def __init__(self, slots: int = 1 << 19) -> None:
+        self.hashes, self.times = np.zeros(slots, np.uint64), np.zeros(slots, np.uint8)
+
+    def fresh(self, h: np.ndarray) -> np.ndarray:
+        """Which of the distinct hashes h still have to be sent."""
+        slot = (h & np.uint64(len(self.hashes) - 1)).astype(np.int64)
+        hit = (self.hashes[slot] == h) & (self.times[slot] > 0)
+        send = ~hit | (self.times[slot] < 2)
+        self.times[slot] = np.where(hit, np.minimum(self.times[slot] + 1, 2), 1)
+        self.hashes[slot] = h
+        # of several hashes of one slot only the last is remembered
+        self.times[slot[self.hashes[slot] != h]] = 1
+        return send
+
+
+def _split(h: np.ndarray, same: np.ndarray, sent: Sent) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Of hashes in ascending order, `same` telling which equal the one before: those to compare, those known to repeat, and
+    for each whether this batch shows that it repeats."""
+    first = np.flatnonzero(~same)
+    more = np.zeros(len(h), bool)
+    more[first] = np.append(same, False)[first + 1]
+    go = sent.fresh(h[first])
+    return first[go], np.concatenate([np.flatnonzero(same), first[~go]]), more
+
+
 def _cover(docs: DataFrame, r: Repeats, n_buckets: int) -> DataFrame:
     """Entries of all texts, by bucket of their hashes. Equal texts of a batch go out once, and so do equal hashes, marked
-    as repeated; the others of them are reported at once (done). So no bucket grows with a hot string."""
+    as repeated; the others of them, and what the task has sent twice already, are reported at once (done). So a hot
+    string adds to its bucket two entries a task."""
     names = ["bucket", "blob", "done"]
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        memory = Sent()
         for whole in batches:
             for batch in pieces(whole):
                 data, offsets = utf8(batch.column("text"))
@@ -143,16 +174,13 @@ def _cover(docs: DataFrame, r: Repeats, n_buckets: int) -> DataFrame:
                     continue
                 h, owner, fact = np.concatenate(h), np.concatenate(owner), np.concatenate(fact)
                 order = np.argsort(h, kind="stable")
-                new = np.ones(len(h), bool)
-                new[1:] = h[order[1:]] != h[order[:-1]]
-                more = np.zeros(len(h), bool)
-                more[:-1] = new[:-1] & ~new[1:]
-                rest, sent = order[~new], np.sort(order[new])
-                twice = np.zeros(len(h), np.int64)
-                twice[order[more]] = 1
+                new, known, twice = _split(h[order], np.concatenate([[False], h[order[1:]] == h[order[:-1]]]), memory)
+                more = np.zeros(len(h), np.int64)
+                more[order] = twice
+                rest, sent = order[known], np.sort(order[new])
                 buckets, blobs = _handed(owner[rest], keys, fact[rest] * 2, n_buckets)
                 done = [True] * len(blobs)
-                for b, blob in packed(h[sent], owner[sent], keys, n_buckets, (fact * 2 + twice)[sent]):
+                for b, blob in packed(h[sent], owner[sent], keys, n_buckets, (fact * 2 + more)[sent]):
                     buckets.append(b)
                     blobs.append(blob)
                     done.append(False)
@@ -216,9 +244,11 @@ def _decide(data: np.ndarray, marks: bytes, r: Repeats) -> tuple[np.ndarray, np.
 
 
 def _windows(texts: DataFrame, r: Repeats, n_buckets: int) -> DataFrame:
-    """Two hashes of each window that must be compared, by bucket."""
+    """Two hashes of each window that must be compared, by bucket. Equal windows of a batch go out once, and of a task twice at
+    most while it remembers them; the others are known to repeat (done), so a line of all documents makes no bucket large."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        memory = Sent()
         for whole in batches:
             for batch in pieces(whole):
                 data, offsets = utf8(batch.column("text"))
@@ -233,22 +263,33 @@ def _windows(texts: DataFrame, r: Repeats, n_buckets: int) -> DataFrame:
                         owner.append(np.full(len(p), k))
                         at.append(p)
                 if h:
-                    blobs = list(packed(np.concatenate(h), np.concatenate(owner), keys, n_buckets, np.concatenate(at), np.concatenate(check)))
-                    yield pa.RecordBatch.from_arrays([pa.array([b for b, _ in blobs], pa.int32()), pa.array([x for _, x in blobs], pa.binary())], ["bucket", "blob"])
-
-    return texts.select("text", "tkey", "marks").mapInArrow(run, "bucket int, blob binary")
+                    h, owner, at, check = (np.concatenate(x) for x in (h, owner, at, check))
+                    order = np.lexsort((check, h))
+                    same = np.concatenate([[False], (h[order[1:]] == h[order[:-1]]) & (check[order[1:]] == check[order[:-1]])])
+                    new, known, twice = _split(mixed(h[order] ^ check[order]), same, memory)
+                    rest, sent = order[known], order[new]
+                    buckets, blobs = _handed(owner[rest], keys, at[rest], n_buckets)
+                    done = [True] * len(blobs)
+                    for b, blob in packed(h[sent], owner[sent], keys, n_buckets, at[sent] * 2 + twice[new], check[sent]):
+                        buckets.append(b)
+                        blobs.append(blob)
+                        done.append(False)
+                    yield pa.RecordBatch.from_arrays([pa.array(buckets, pa.int32()), pa.array(blobs, pa.binary()), pa.array(done)], ["bucket", "blob", "done"])
+
+    return texts.select("text", "tkey", "marks").mapInArrow(run, "bucket int, blob binary, done boolean")
 
 
 def _equal_windows(rows: pa.Table, n_buckets: int) -> pa.Table:
+    whole, rows = rows.filter(rows.column("done")), rows.filter(pc.invert(rows.column("done")))
     h, owner, keys, (at, check) = unpacked(rows.column("blob").to_pylist(), 2)
     by = np.lexsort((check, h))
     h, owner, at, check = h[by], owner[by], at[by].astype(np.int64), check[by]
     same = (h[1:] == h[:-1]) & (check[1:] == check[:-1])
-    twice = np.zeros(len(h), bool)
+    twice = (at & 1).astype(bool)
     twice[1:] |= same
     twice[:-1] |= same
-    buckets, blobs = _handed(owner[twice], keys, at[twice], n_buckets)
-    return pa.table({"bucket": pa.array(buckets, pa.int32()), "blob": pa.array(blobs, pa.binary())})
+    buckets, blobs = _handed(owner[twice], keys, at[twice] >> 1, n_buckets)
+    return pa.concat_tables([whole.select(["bucket", "blob"]), pa.table({"bucket": pa.array(buckets, pa.int32()), "blob": pa.array(blobs, pa.binary())})])
 
 
 def _kept(texts: DataFrame, r: Repeats) -> DataFrame:
@@ -284,18 +325,20 @@ def remove_repeats(docs: DataFrame, r: Repeats = Repeats()) -> DataFrame:
     texts = docs.withColumn("tkey", text_key())
     rows = texts.select("doc_id", row_key(), "tkey", F.octet_length("text").cast("long").alias("n_bytes"), F.sha2("text", 256).alias("sha"))
     facts = "bucket int, blob binary"
-    met = _cover(texts, r, n_buckets).groupBy("bucket").applyInArrow(lambda t: _repeated_hashes(t, n_buckets), facts)
-    marked = met.groupBy("bucket").applyInArrow(_gathered, "tkey binary, facts binary").withColumnRenamed("facts", "marks")
-    once = rows.groupBy("tkey").agg(F.min("rid").alias("rid"), (F.count("*") > 1).alias("copied"))
-    marks = stored(marked.join(once, "tkey"), "marks")
+    repeated = _cover(texts, r, n_buckets).groupBy("bucket").applyInArrow(lambda t: _repeated_hashes(t, n_buckets), facts)
+    marked = repeated.groupBy("bucket").applyInArrow(_gathered, "tkey binary, facts binary").withColumnRenamed("facts", "marks")
+    once = rows.groupBy("tkey").agg(F.min("rid").alias("rid"), F.count("*").alias("n"), (F.count("*") > 1).alias("copied"))
+    marks = stored(marked.join(once.drop("n"), "tkey"), "marks")
     windows = _windows(one_text_each(docs, marks), r, n_buckets)
     same = windows.groupBy("bucket").applyInArrow(lambda t: _equal_windows(t, n_buckets), facts)
     single = stored(same.groupBy("bucket").applyInArrow(_gathered, "tkey binary, facts binary").withColumnRenamed("facts", "single"), "windows")
     needed = marks.where("not copied").drop("copied").join(single, "tkey", "left")
     cut = _kept(one_text_each(docs, needed), r)
-    copies = once.where("copied").select("tkey", "copied")
+    # copies first, dealt over salts; what is left has a text of its own
+    judged = met(rows, once.where("copied").select("tkey", "n", "copied"), "tkey")
     whole = F.col("copied").isNotNull() & (F.col("n_bytes") >= r.length)
-    joined = rows.join(copies, "tkey", "left").join(cut, "tkey", "left")
+    single = judged.where("copied is null").join(cut, "tkey", "left")
+    joined = single.unionByName(judged.where("copied is not null"), allowMissingColumns=True)
     return joined.select(
         "doc_id", "n_bytes", F.when(whole, F.col("n_bytes")).otherwise(F.coalesce("n_removed", F.lit(0))).cast("long").alias("n_removed"),
         F.when(whole, F.lit(1)).otherwise(F.coalesce("n_spans", F.lit(0))).cast("long").alias("n_spans"),
