@@ -14,7 +14,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .layout import Nodes, unpack
+from .layout import Nodes, pack, trim, unpack
 
 Item = str | int
 
@@ -222,6 +222,17 @@ def totals(index: DataFrame, kind: str) -> DataFrame:
     return index.select("doc_id", kind).mapInArrow(run, "doc_id long, nodes long, bits long")
 
 
+def trimmed(index: DataFrame, kind: str) -> DataFrame:
+    """(doc_id, packed, links): the index without the outside links to items that begin nothing, and how many are left."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            docs = [trim(unpack(b)) for b in batch.column(1).to_pylist()]
+            yield pa.RecordBatch.from_arrays([batch.column(0), pa.array([pack(n) for n in docs], pa.binary()), pa.array([len(n.roots) for n in docs], pa.int64())], names=["doc_id", "packed", "links"])
+
+    return index.select("doc_id", kind).mapInArrow(run, "doc_id long, packed binary, links long")
+
+
 def _read(index: DataFrame, kind: str, items: DataFrame, start: str | None = None) -> DataFrame:
     """(doc_id, phrase) read from packed bytes. Only the items that a share of documents holds are looked up."""
     from ..encoding import CHUNK_TOKENS

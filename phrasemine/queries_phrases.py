@@ -5,12 +5,15 @@ from __future__ import annotations
 from collections.abc import Callable
 from dataclasses import replace
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from . import bounds, corpus, frequent, measures, ngrams, phrases, subset, workloads
+from .functions.udtf import merged_top
+from .functions.udtf import register as register_udtf
 from .indexes import lists, shared
 from .params import MineParams
+from .sources.readers import page_parts
 from .topk import grow, scans
 
 P = MineParams()
@@ -113,6 +116,63 @@ def topk_events_error(s: SparkSession, d: str) -> DataFrame:
     return workloads.top_k(at, subset.by_predicate(corpus.read(s, d, "events"), "event_type = 'error'", "user_id"), "grow_bands")
 
 
+HOST = r"regexp_extract(url, '^[a-z]+://([^/:?#]+)', 1)"
+
+
+@query("topk_by_host", top_sql("titles", f"SELECT page_id FROM pages WHERE {HOST} = (SELECT min(h) FROM (SELECT {HOST} AS h FROM pages))"))
+def topk_by_host(s: SparkSession, d: str) -> DataFrame:
+    pages = page_parts(corpus.read(s, d, "pages")).select("page_id", "host")
+    return workloads.top_k(workloads.offline(s, d, "titles"), subset.by_predicate(pages.join(pages.agg(F.min("host").alias("host")), "host"), "true", "page_id"), "grow_forest")
+
+
+@query("topk_by_priority", top_sql("parts", "SELECT l_partkey FROM lineitem JOIN orders ON l_orderkey = o_orderkey WHERE o_orderpriority = '1-URGENT'"))
+def topk_by_priority(s: SparkSession, d: str) -> DataFrame:
+    """Part names in urgent orders: a subset chosen through joins."""
+    rows = corpus.read(s, d, "lineitem").select("l_orderkey", "l_partkey").join(corpus.read(s, d, "orders").where("o_orderpriority = '1-URGENT'").select(F.col("o_orderkey").alias("l_orderkey")), "l_orderkey", "left_semi")
+    return workloads.top_k(workloads.offline(s, d, "parts"), subset.by_predicate(rows, "true", "l_partkey"), "grow_graph")
+
+
+@query("sql_topk", top_sql("turns", "SELECT conv_id * 10000 + turn FROM conversations WHERE role = 'user'"))
+def sql_topk(s: SparkSession, d: str) -> DataFrame:
+    """The same in SQL over the index tables, with a parameter and a SQL function."""
+    register_udtf(s)
+    at = workloads.offline(s, d, "turns")
+    docs = corpus.read(s, d, "conversations").where("role = 'user'").select((F.col("conv_id") * 10000 + F.col("turn")).alias("doc_id")).distinct()
+    return s.sql(
+        """SELECT CAST(row_number() OVER (ORDER BY conf DESC, sup_local DESC, phrase) AS INT) AS rank, * FROM (
+        SELECT phrase, len, sup_local, sup_global, phrase_conf(sup_local, sup_global) AS conf FROM (SELECT pid, count(*) AS sup_local FROM {postings} LEFT SEMI JOIN {docs} USING (doc_id) GROUP BY pid HAVING count(*) >= :least) JOIN {phrases} USING (pid)
+        ORDER BY conf DESC, sup_local DESC, phrase LIMIT 10)""",
+        args={"least": P.min_sup_local}, postings=at.postings, docs=docs, phrases=at.phrases,
+    )
+
+
+@query("udtf_topk", sql("turns", """SELECT grp, CAST(rank AS INTEGER) AS rank, phrase, conf FROM (SELECT *, row_number() OVER (PARTITION BY grp ORDER BY conf DESC, sup_local DESC, phrase) AS rank FROM
+(SELECT role AS grp, g.phrase, count(*) AS sup_local, count(*) / any_value(d.sup_global) AS conf FROM grams g JOIN (SELECT DISTINCT conv_id * 10000 + turn AS doc_id, role FROM conversations) r ON r.doc_id = g.doc_id JOIN dict d ON d.phrase = g.phrase GROUP BY role, g.phrase HAVING count(*) >= 5)) WHERE rank <= 3"""))
+def udtf_topk(s: SparkSession, d: str) -> DataFrame:
+    """A table function over groups of supports; it keeps k rows a group, however many come."""
+    register_udtf(s)
+    at = workloads.offline(s, d, "turns")
+    roles = corpus.read(s, d, "conversations").select((F.col("conv_id") * 10000 + F.col("turn")).alias("doc_id"), F.col("role").alias("grp")).distinct()
+    rows = at.doc_phrases.join(roles, "doc_id").groupBy("grp", "phrase", "sup_global").agg(F.count("*").alias("sup_local")).where("sup_local >= 5")
+    return s.sql("SELECT grp, rank, phrase, conf FROM topk_phrases(3, TABLE(SELECT grp, phrase, sup_local, sup_global FROM {rows}) PARTITION BY grp)", rows=rows)
+
+
+@query("udtf_decode", sql("turns", "SELECT doc_id, count(*) AS n, CAST(sum(len) AS BIGINT) AS items FROM grams JOIN dict USING (phrase, len) GROUP BY doc_id"))
+def udtf_decode(s: SparkSession, d: str) -> DataFrame:
+    """Phrases read back from packed bytes inside SQL."""
+    register_udtf(s)
+    return s.sql("SELECT doc_id, count(*) AS n, sum(p.len) AS items FROM {index}, LATERAL decode_index(graph, 'graph') p GROUP BY doc_id", index=workloads.offline(s, d, "turns").index.select("doc_id", "graph"))
+
+
+@query("udaf_topk_merge", sql("turns", """SELECT len, string_agg(phrase, ',' ORDER BY sup_global DESC, phrase) AS best FROM (SELECT CAST(len AS INTEGER) AS len, phrase, sup_global, row_number() OVER (PARTITION BY len ORDER BY sup_global DESC, phrase) AS r FROM dict) WHERE r <= 5 GROUP BY len"""))
+def udaf_topk_merge(s: SparkSession, d: str) -> DataFrame:
+    """Top five a length from partial top fives: a grouped-aggregate function merges at most five rows of each of 16 shares."""
+    rows = workloads.offline(s, d, "turns").phrases.select("len", "phrase", "sup_global").withColumn("share", F.pmod(F.xxhash64("phrase"), F.lit(16)))
+    w = Window.partitionBy("len", "share").orderBy(F.desc("sup_global"), "phrase")
+    part = rows.withColumn("r", F.row_number().over(w)).where("r <= 5")
+    return part.groupBy("len").agg(merged_top(F.col("phrase"), F.col("sup_global")).alias("best"))
+
+
 @query("topk_frequency", sql("documents", f"SELECT CAST(row_number() OVER (ORDER BY sup_local DESC, phrase) AS INTEGER) AS rank, phrase, CAST(len AS INTEGER) AS len, sup_local FROM (SELECT phrase, len, count(*) AS sup_local FROM grams WHERE doc_id IN ({TOXIC}) GROUP BY phrase, len HAVING count(*) >= 5 ORDER BY sup_local DESC, phrase LIMIT 10)"))
 def topk_frequency(s: SparkSession, d: str) -> DataFrame:
     return scans.by_frequency(corpus.documents(s, d), workloads.toxic(s, d))
@@ -149,12 +209,19 @@ def frequent_gapped(s: SparkSession, d: str) -> DataFrame:
     return frequent.gapped_then_filter(corpus.benchmark(s, d))
 
 
-@query("first_match_recall")
-def first_match_recall(s: SparkSession, d: str) -> DataFrame:
-    """How many frequent phrases the two earlier miners find, of all."""
-    c = corpus.turns(s, d)
-    every, some = frequent.mine_corpus(c, P).select("phrase"), frequent.first_match_growth(c, P).select("phrase")
-    return every.join(some.withColumn("hit", F.lit(1)), "phrase", "left").agg(F.count("*").alias("n_exact"), F.count("hit").alias("n_first_match"), (F.count("hit") / F.count("*")).alias("recall"))
+@query("missed_patterns")
+def missed_patterns(s: SparkSession, d: str) -> DataFrame:
+    """How many of the frequent phrases the two earlier miners find, on three corpora."""
+    out = None
+    for name in ("benchmark", "parts", "turns"):
+        c = workloads.CORPORA[name](s, d)
+        every = workloads.offline(s, d, name).phrases.select("phrase")
+        miners = {"first_match": frequent.first_match_growth} | ({"gapped": frequent.gapped_then_filter} if name != "turns" else {})
+        for miner, run in miners.items():
+            hit = run(c, P).select("phrase", F.lit(1).alias("hit"))
+            row = every.join(hit, "phrase", "left").agg(F.lit(name).alias("corpus"), F.lit(miner).alias("miner"), F.count("*").alias("n_exact"), F.count("hit").alias("n_found"), (F.count("hit") / F.greatest(F.count("*"), F.lit(1))).alias("recall"))
+            out = row if out is None else out.unionAll(row)
+    return out
 
 
 @query("window_split", "WITH tok AS (" + SOURCES["benchmark"] + ") SELECT doc_id, pos, array_to_string(list_slice(t, pos, pos + 5), ' ') AS \"window\" FROM (SELECT doc_id, t, CAST(unnest(range(1, len(t) + 1)) AS INTEGER) AS pos FROM tok)")
@@ -194,6 +261,27 @@ def forward_lists(s: SparkSession, d: str) -> DataFrame:
     return named.select("doc_id", F.concat_ws(",", F.transform("e", lambda x: F.concat_ws(":", x["sup"].cast("string"), x["phrase"]))).alias("entries"))
 
 
+@query("forward_wide", sql("turns", "SELECT doc_id, string_agg(CAST(sup_global AS VARCHAR) || ':' || phrase, ',' ORDER BY sup_global, phrase) AS entries FROM grams JOIN dict USING (phrase, len) GROUP BY doc_id"))
+def forward_wide(s: SparkSession, d: str) -> DataFrame:
+    """The form for supports or numbers beyond 31 bits."""
+    at = workloads.offline(s, d, "turns")
+    one = lists.forward(at.doc_phrases, at.phrases).select("doc_id", F.posexplode("entries").alias("pos", "e")).select("doc_id", "pos", "e.sup_global", "e.pid")
+    named = one.join(at.phrases.select("pid", "phrase"), "pid").groupBy("doc_id").agg(F.array_sort(F.collect_list(F.struct("pos", "sup_global", "phrase"))).alias("e"))
+    return named.select("doc_id", F.concat_ws(",", F.transform("e", lambda x: F.concat_ws(":", x["sup_global"].cast("string"), x["phrase"]))).alias("entries"))
+
+
+@query("premax_delta", sql("turns", "SELECT doc_id, CAST(sum(len - lcp) AS BIGINT) AS items FROM (SELECT doc_id, len, coalesce((SELECT max(n) FROM range(1, 7) r(n) WHERE n <= len AND n <= before_len AND list_slice(w, 1, n) = list_slice(bw, 1, n)), 0) AS lcp FROM (SELECT doc_id, len, string_split(phrase, ' ') AS w, lag(string_split(phrase, ' ')) OVER (PARTITION BY doc_id ORDER BY phrase) AS bw, lag(len) OVER (PARTITION BY doc_id ORDER BY phrase) AS before_len FROM premax)) GROUP BY doc_id", more=PREMAX))
+def premax_delta(s: SparkSession, d: str) -> DataFrame:
+    """Items that the delta code stores, by DataFrame operations."""
+    return lists.premax_rows(workloads.offline(s, d, "turns").prefix_maximal).groupBy("doc_id").agg(F.sum(F.col("len") - F.col("lcp")).alias("items"))
+
+
+@query("trimmed_links", sql("documents", "SELECT doc_id, count(DISTINCT split_part(phrase, ' ', 1)) AS links FROM grams JOIN dict USING (phrase, len) WHERE len >= 2 GROUP BY doc_id"))
+def trimmed_links(s: SparkSession, d: str) -> DataFrame:
+    """Outside links that are left when those that begin nothing go; with lengths from 2 many do."""
+    return shared.trimmed(workloads.offline(s, d, "documents", PAIRS).index, "graph").where("links > 0").select("doc_id", "links")
+
+
 @query("forward_transposed", sql("turns", "SELECT doc_id, count(*) AS n FROM grams JOIN dict USING (phrase, len) GROUP BY doc_id"))
 def forward_transposed(s: SparkSession, d: str) -> DataFrame:
     return lists.transposed(workloads.offline(s, d, "turns").inverted).select("doc_id", F.size("entries").cast("long").alias("n"))

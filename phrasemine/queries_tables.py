@@ -11,6 +11,7 @@ from . import corpus, subset
 from .corpus import read
 from .functions.udtf import register as register_udtf
 from .sources.readers import page_parts, schema_of
+from .streaming import ingest
 
 Query = Callable[[SparkSession, str], DataFrame]
 found: dict[str, tuple[Query, str | None]] = {}
@@ -57,7 +58,14 @@ def _lang_counts(s: SparkSession, d: str, label: str) -> DataFrame:
 
 simple("outer_supports", lambda s, d: _lang_counts(s, d, "toxic = 1").withColumnRenamed("n", "n_toxic").join(_lang_counts(s, d, "quality = 0").withColumnRenamed("n", "n_bad"), "source", "full"), "SELECT source, n_toxic, n_bad FROM (SELECT source, count(*) AS n_toxic FROM documents JOIN labels USING (doc_id) WHERE toxic = 1 GROUP BY source) FULL JOIN (SELECT source, count(*) AS n_bad FROM documents JOIN labels USING (doc_id) WHERE quality = 0 GROUP BY source) USING (source)")
 simple("left_supports", lambda s, d: read(s, d, "nation").join(read(s, d, "supplier").groupBy("s_nationkey").agg(F.count("*").alias("n")), F.col("n_nationkey") == F.col("s_nationkey"), "left").select("n_name", F.coalesce("n", F.lit(0)).alias("n")), "SELECT n_name, coalesce(n, 0) AS n FROM nation LEFT JOIN (SELECT s_nationkey, count(*) AS n FROM supplier GROUP BY 1) ON n_nationkey = s_nationkey")
-simple("theta_prefix_pairs", lambda s, d: read(s, d, "region").select(F.col("r_name").alias("a")).join(read(s, d, "nation").select(F.col("n_name").alias("b")), F.expr("startswith(b, substr(a, 1, 1))")), "SELECT r_name AS a, n_name AS b FROM region JOIN nation ON starts_with(n_name, substr(r_name, 1, 1))")
+@query("theta_prefix_pairs", """WITH tok AS (SELECT p_partkey, regexp_extract_all(lower(p_name), '[\\p{L}\\p{N}]+') AS t FROM part), names AS (SELECT DISTINCT array_to_string(t, ' ') AS b FROM tok), heads AS (SELECT DISTINCT t[1] AS a FROM tok WHERE len(t) > 0)
+SELECT a, b FROM heads JOIN names ON starts_with(b, a || ' ')""")
+def theta_prefix_pairs(s: SparkSession, d: str) -> DataFrame:
+    """First words and the names that go on from them: a join on a condition that is no equality."""
+    c = corpus.parts(s, d)
+    heads, names = c.select(F.get("tokens", F.lit(0)).alias("a")).distinct(), c.select(F.array_join("tokens", " ").alias("b")).distinct()
+    return heads.join(names, F.expr("startswith(b, concat(a, ' '))"))
+
 
 
 @query("interval_events", "SELECT a.event_id AS event_id, count(*) AS near FROM events a JOIN events b ON a.user_id = b.user_id AND b.ts BETWEEN a.ts - INTERVAL 1 HOUR AND a.ts WHERE a.event_type = 'error' GROUP BY a.event_id")
@@ -98,7 +106,13 @@ simple("vocab_size", lambda s, d: corpus.documents(s, d).select(F.explode("token
 simple("vocab_size_approx", lambda s, d: corpus.documents(s, d).select(F.explode("tokens").alias("w")).agg(F.approx_count_distinct("w", 0.02).alias("n_words")), None)
 simple("support_cube_lang_source", lambda s, d: read(s, d, "documents").cube("lang", "source").agg(F.count("*").alias("n"), F.grouping_id().cast("long").alias("g")), "SELECT lang, source, count(*) AS n, CAST(grouping(lang, source) AS BIGINT) AS g FROM documents GROUP BY CUBE (lang, source)")
 simple("rollup_events", lambda s, d: read(s, d, "events").rollup("event_type", F.to_date("ts").cast("string").alias("day")).agg(F.count("*").alias("n")), "SELECT event_type, day, count(*) AS n FROM (SELECT event_type, CAST(CAST(ts AS DATE) AS VARCHAR) AS day FROM events) GROUP BY ROLLUP (event_type, day)")
-simple("support_two_sets", lambda s, d: read(s, d, "labels").agg(F.count_if(F.col("toxic") == 1).alias("n_toxic"), F.count_if(F.col("quality") == 0).alias("n_bad"), F.count("*").alias("n")), "SELECT count(*) FILTER (WHERE toxic = 1) AS n_toxic, count(*) FILTER (WHERE quality = 0) AS n_bad, count(*) AS n FROM labels")
+@query("support_two_sets", """WITH g AS (SELECT DISTINCT c.conv_id, c.turn, role, unnest(regexp_extract_all(lower(text), '[\\p{L}\\p{N}]+')) AS token FROM conversations c)
+SELECT token, count(*) AS sup_global, count(*) FILTER (WHERE role = 'user') AS sup_local FROM g GROUP BY token""")
+def support_two_sets(s: SparkSession, d: str) -> DataFrame:
+    """Supports over D and over D' in one scan."""
+    t = read(s, d, "conversations").select("role", F.explode(F.array_distinct(corpus.tokens_of(F.col("text")))).alias("token"))
+    return t.groupBy("token").agg(F.count("*").alias("sup_global"), F.count_if(F.col("role") == "user").alias("sup_local"))
+
 simple("pivot_labels", lambda s, d: read(s, d, "labels").groupBy("quality").pivot("toxic", [0, 1]).agg(F.count("doc_id")).select("quality", F.coalesce("0", F.lit(0)).alias("clean"), F.coalesce("1", F.lit(0)).alias("toxic")), "SELECT quality, count(*) FILTER (WHERE toxic = 0) AS clean, count(*) FILTER (WHERE toxic = 1) AS toxic FROM labels GROUP BY quality")
 simple("extremes_by_lang", lambda s, d: read(s, d, "documents").groupBy("lang").agg(F.max_by("doc_id", F.struct("n_chars", "doc_id")).alias("longest"), F.min("n_chars").alias("least"), F.bit_or("doc_id").alias("bits")), "SELECT lang, arg_max(doc_id, n_chars * 1000000000 + doc_id) AS longest, min(n_chars) AS least, bit_or(doc_id) AS bits FROM documents GROUP BY lang")
 simple("length_percentiles", lambda s, d: read(s, d, "documents").groupBy("lang").agg(F.expr("percentile(n_chars, 0.5)").alias("p50"), F.expr("percentile(n_chars, 0.9)").alias("p90")), "SELECT lang, quantile_cont(n_chars, 0.5) AS p50, quantile_cont(n_chars, 0.9) AS p90 FROM documents GROUP BY lang")
@@ -127,12 +141,17 @@ def sessions_batch(s: SparkSession, d: str) -> DataFrame:
 
 simple("window_tumbling", lambda s, d: read(s, d, "events").groupBy(F.window("ts", "1 day").alias("w"), "event_type").agg(F.count("*").alias("n")).select(F.date_format("w.start", "yyyy-MM-dd HH:mm:ss").alias("start"), "event_type", "n"), "SELECT strftime(date_trunc('day', ts), '%Y-%m-%d %H:%M:%S') AS start, event_type, count(*) AS n FROM events GROUP BY 1, 2")
 
+simple("rank_shares", lambda s, d: read(s, d, "documents").select("doc_id", F.percent_rank().over(Window.partitionBy("lang").orderBy("n_chars")).alias("pr"), F.cume_dist().over(Window.partitionBy("lang").orderBy("n_chars")).alias("cd"), F.ntile(4).over(_longest()).alias("quarter")), "SELECT doc_id, percent_rank() OVER (PARTITION BY lang ORDER BY n_chars) AS pr, cume_dist() OVER (PARTITION BY lang ORDER BY n_chars) AS cd, CAST(ntile(4) OVER (PARTITION BY lang ORDER BY n_chars DESC, doc_id) AS INTEGER) AS quarter FROM documents")
+simple("window_sliding", lambda s, d: ingest.windowed(read(s, d, "events"), "1 day", "12 hours").select(F.date_format("start", "yyyy-MM-dd HH:mm:ss").alias("start"), "event_type", "n"), "SELECT strftime(w, '%Y-%m-%d %H:%M:%S') AS start, event_type, count(*) AS n FROM (SELECT event_type, unnest([time_bucket(INTERVAL 12 HOUR, ts, TIMESTAMP '1970-01-01'), time_bucket(INTERVAL 12 HOUR, ts, TIMESTAMP '1970-01-01') - INTERVAL 12 HOUR]) AS w FROM events) GROUP BY 1, 2")
+simple("window_session", lambda s, d: ingest.sessions(read(s, d, "events")).select("user_id", F.date_format("start", "yyyy-MM-dd HH:mm:ss").alias("start"), "n"), "SELECT user_id, strftime(min(ts), '%Y-%m-%d %H:%M:%S') AS start, count(*) AS n FROM (SELECT user_id, ts, sum(new) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS BETWEEN UNBOUNDED PRECEDING AND CURRENT ROW) AS k FROM (SELECT user_id, ts, event_id, CASE WHEN ts - lag(ts) OVER (PARTITION BY user_id ORDER BY ts, event_id) < INTERVAL 6 HOUR THEN 0 ELSE 1 END AS new FROM events)) GROUP BY user_id, k")
+
 # --- sort, limit, sets
 simple("sort_limit_offset", lambda s, d: read(s, d, "documents").select("doc_id", "n_chars").orderBy(F.desc("n_chars"), "doc_id").offset(5).limit(20), "SELECT doc_id, n_chars FROM documents ORDER BY n_chars DESC, doc_id LIMIT 20 OFFSET 5")
 _ids = lambda s, d, where: read(s, d, "labels").where(where).select("doc_id")
 simple("set_union", lambda s, d: _ids(s, d, "toxic = 1").unionByName(_ids(s, d, "quality = 0")).distinct(), "SELECT doc_id FROM labels WHERE toxic = 1 UNION SELECT doc_id FROM labels WHERE quality = 0")
 simple("set_intersect", lambda s, d: _ids(s, d, "toxic = 1").intersect(_ids(s, d, "quality = 1")), "SELECT doc_id FROM labels WHERE toxic = 1 INTERSECT SELECT doc_id FROM labels WHERE quality = 1")
 simple("set_except", lambda s, d: read(s, d, "documents").select("doc_id").exceptAll(_ids(s, d, "quality = 1")), "SELECT doc_id FROM documents EXCEPT ALL SELECT doc_id FROM labels WHERE quality = 1")
+simple("set_intersect_all", lambda s, d: read(s, d, "labels").select("quality").intersectAll(read(s, d, "labels").select(F.col("toxic").alias("quality"))), "SELECT quality FROM labels INTERSECT ALL SELECT toxic FROM labels")
 
 # --- functions
 simple("fn_strings", lambda s, d: read(s, d, "part").select("p_partkey", F.upper("p_name").alias("up"), F.length("p_name").alias("n"), F.substring("p_name", 1, 4).alias("head"), F.concat_ws("-", "p_brand", F.trim("p_type")).alias("tag"), F.translate("p_name", "ae", "43").alias("leet"), F.levenshtein("p_name", "p_type").alias("lev")), "SELECT p_partkey, upper(p_name) AS up, CAST(length(p_name) AS INTEGER) AS n, substr(p_name, 1, 4) AS head, concat_ws('-', p_brand, trim(p_type)) AS tag, translate(p_name, 'ae', '43') AS leet, CAST(levenshtein(p_name, p_type) AS INTEGER) AS lev FROM part")
@@ -143,6 +162,9 @@ simple("fn_maps", lambda s, d: read(s, d, "labels").select("doc_id", F.create_ma
 simple("fn_json", lambda s, d: read(s, d, "events").select("event_id", F.get_json_object("props", "$.k").alias("k")), "SELECT event_id, json_extract_string(props, '$.k') AS k FROM events")
 
 
+simple("fn_binary", lambda s, d: read(s, d, "part").select("p_partkey", F.hex(F.encode("p_name", "utf-8")).alias("bytes"), F.octet_length("p_name").cast("long").alias("n"), F.decode(F.unhex(F.hex(F.encode("p_name", "utf-8"))), "utf-8").alias("back"), (F.struct("p_size", "p_partkey") < F.struct(F.lit(20), F.lit(100).cast('long'))).alias("before")), "SELECT p_partkey, hex(encode(p_name)) AS bytes, CAST(octet_length(encode(p_name)) AS BIGINT) AS n, p_name AS back, (p_size < 20 OR (p_size = 20 AND p_partkey < 100)) AS before FROM part")
+
+
 @query("sql_support", "SELECT lang, count(*) AS n FROM documents WHERE n_chars >= 1000 GROUP BY lang")
 def sql_support(s: SparkSession, d: str) -> DataFrame:
     return s.sql("SELECT lang, count(*) AS n FROM {docs} WHERE n_chars >= :least GROUP BY lang", args={"least": 1000}, docs=read(s, d, "documents"))

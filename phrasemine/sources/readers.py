@@ -40,7 +40,8 @@ def save_index(index: DataFrame, path: str, params: dict, bands: str | None = No
     early stop leaves whole folders unread."""
     if bands:
         index = index.withColumn("band", F.floor(F.log2(F.greatest(F.col(bands), F.lit(1)))).cast("int"))
-        index.repartition("band").sortWithinPartitions(bands).write.partitionBy("band").parquet(f"{path}/data")
+        # ranges, not hashes: a band with most of the rows is written by many tasks
+        index.repartitionByRange("band", bands, F.rand(7)).sortWithinPartitions("band", bands).write.partitionBy("band").parquet(f"{path}/data")
     else:
         index.write.parquet(f"{path}/data")
     index.sparkSession.createDataFrame([(json.dumps(params, sort_keys=True),)], "params string").coalesce(1).write.json(f"{path}/manifest")
