@@ -127,8 +127,8 @@ def _chunked(docs: DataFrame, net: Network) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), "text", F.pmod(F.xxhash64("doc_id", "text"), F.lit(n)).cast("int").alias("chunk"))
 
 
-#: A chunk in one row: its documents in order with their numbers of words, the distinct words and how often each stands, and for
-#: every place the word's number among them.
+#: A chunk in one row: its documents in order with their numbers of words, the distinct words, most frequent first, and how often
+#: each stands, and for every place the word's number among them: all lower halves, then all upper ones, which are mostly 0.
 CHUNK = "chunk int, ids array<long>, sizes array<int>, words array<long>, times array<long>, places binary"
 
 
@@ -144,9 +144,13 @@ def _read(chunked: DataFrame) -> DataFrame:
                 words.append(h)
                 sizes.append(np.bincount(rows, minlength=batch.num_rows))
         known, place, times = np.unique(np.concatenate(words), return_inverse=True, return_counts=True)
+        order = np.argsort(-times, kind="stable")
+        number = np.empty(len(order), np.uint32)
+        number[order] = np.arange(len(order), dtype=np.uint32)
+        known, times, place = known[order], times[order], number[place]
         return pa.table({
             "chunk": pa.array([table.column("chunk")[0].as_py()], pa.int32()), "ids": pa.array([table.column("doc_id").to_pylist()], pa.list_(pa.int64())), "sizes": pa.array([np.concatenate(sizes).astype(np.int32)], pa.list_(pa.int32())),
-            "words": pa.array([known.view(np.int64)], pa.list_(pa.int64())), "times": pa.array([times.astype(np.int64)], pa.list_(pa.int64())), "places": pa.array([place.astype(np.uint32).tobytes()], pa.binary()),
+            "words": pa.array([known.view(np.int64)], pa.list_(pa.int64())), "times": pa.array([times.astype(np.int64)], pa.list_(pa.int64())), "places": pa.array([(place & np.uint32(0xFFFF)).astype(np.uint16).tobytes() + (place >> np.uint32(16)).astype(np.uint16).tobytes()], pa.binary()),
         })
 
     return chunked.groupBy("chunk").applyInArrow(run, CHUNK)
@@ -155,7 +159,8 @@ def _read(chunked: DataFrame) -> DataFrame:
 def _opened(row: dict) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Distinct words, for every place the word's number, and its document."""
     sizes = np.array(row["sizes"], np.int64)
-    return np.array(row["words"], np.int64).view(np.uint64), np.frombuffer(row["places"], np.uint32).astype(np.int64), np.repeat(np.arange(len(sizes)), sizes)
+    low, high = np.frombuffer(row["places"], np.uint16).reshape(2, -1).astype(np.int64)
+    return np.array(row["words"], np.int64).view(np.uint64), high << 16 | low, np.repeat(np.arange(len(sizes)), sizes)
 
 
 def vocabulary(read: DataFrame, net: Network) -> Vocabulary:
@@ -218,11 +223,11 @@ def log_probability(parts: list[np.ndarray], near: np.ndarray, c: np.ndarray) ->
     return out
 
 
-def _added_up(x: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Distinct values of `at` and the sums of their rows."""
-    order = np.argsort(at, kind="stable")
-    used, first = np.unique(at[order], return_index=True)
-    return used, np.add.reduceat(x[order], first)
+def _exponents(scores: np.ndarray) -> None:
+    """In place, less the largest of all scores, or of each row where they are far apart."""
+    most = scores.max()
+    scores -= scores.max(1, keepdims=True) if most - scores.min() > 60 else most
+    np.exp(scores, out=scores)
 
 
 def train_step(parts: list[np.ndarray], near: np.ndarray, c: np.ndarray, rate: float) -> None:
@@ -230,8 +235,7 @@ def train_step(parts: list[np.ndarray], near: np.ndarray, c: np.ndarray, rate: f
     bands, places = np.divmod(c, b4.shape[1])
     x, hidden, y, inner, z = forward(parts, near, bands)
     for scores, want in ((y, bands), (z, places)):
-        scores -= scores.max(1, keepdims=True)
-        np.exp(scores, out=scores)
+        _exponents(scores)
         scores /= (scores @ np.ones(scores.shape[1], np.float32))[:, None]
         scores[np.arange(len(c)), want] -= 1
         scores /= len(c)
@@ -248,8 +252,9 @@ def train_step(parts: list[np.ndarray], near: np.ndarray, c: np.ndarray, rate: f
     b2 -= rate * y.sum(0)
     w1 -= rate * (x.T @ back)
     b1 -= rate * back.sum(0)
-    used, sums = _added_up(dx, near.ravel())
-    vectors[used] -= rate * sums
+    at = near.ravel()
+    for k in range(vectors.shape[1]):
+        vectors[:, k] -= rate * np.bincount(at, dx[:, k], len(vectors)).astype(np.float32)
 
 
 def _trained(read: DataFrame, flat: np.ndarray, codes: Codes, classes: int, net: Network, turn: int) -> DataFrame:
@@ -325,5 +330,5 @@ def pseudo_likelihood(docs: DataFrame, net: Network = Network(), fitted: tuple[V
 
     # each chunk of documents meets the counts of its own words
     own = read.select(F.col("chunk").alias("of"), F.explode("words").alias("h")).join(vocab.rest, "h")
-    scored = read.groupBy("chunk").cogroup(own.groupBy("of")).applyInArrow(run, "doc_id long, n_tokens long, log_likelihood double")
+    scored = read.drop("times").groupBy("chunk").cogroup(own.groupBy("of")).applyInArrow(run, "doc_id long, n_tokens long, log_likelihood double")
     return scored.withColumn("per_token", F.when(F.col("n_tokens") > 0, F.col("log_likelihood") / F.col("n_tokens")))
