@@ -13,7 +13,7 @@ from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 #: Bytes of text that one numpy pass works on; temporaries are some tens of times that.
-PIECE_BYTES = 2 << 20
+PIECE_BYTES = 1 << 20
 #: Slots of the bounded pre-filter that goes before a join with texts.
 SKETCH_SLOTS = 1 << 19
 CLEANUP = "spark.sql.classic.shuffleDependency.fileCleanup.enabled"
@@ -232,7 +232,7 @@ def word_spans(data: np.ndarray, offsets: np.ndarray, kind: np.ndarray) -> tuple
     return starts, ends, np.searchsorted(offsets, starts, "right") - 1
 
 
-def hashed_words(data: np.ndarray, offsets: np.ndarray, kind: np.ndarray, codes: np.ndarray, limit: int = 2 * PIECE_BYTES) -> tuple[np.ndarray, np.ndarray]:
+def hashed_words(data: np.ndarray, offsets: np.ndarray, kind: np.ndarray, codes: np.ndarray, limit: int = 4 * PIECE_BYTES) -> tuple[np.ndarray, np.ndarray]:
     """The hash of every word and its row. A very long row is worked on in windows that end where a word does."""
     if len(data) <= limit:
         starts, ends, rows = word_spans(data, offsets, kind)
