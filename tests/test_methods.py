@@ -128,7 +128,7 @@ def test_subsets(spark):  # noqa: ANN001, ANN201
     assert ids(subset.by_phrase(c, "b c")) == [0, 1] and ids(subset.by_terms(c, ["a"])) == [0, 2] and ids(subset.first_n(subset.by_terms(c, ["c"]), 2)) == [0, 1]
 
 
-@pytest.mark.parametrize("name", ["topk_grow_graph", "topk_grow_bands_from2", "premax_phrases", "graph_nodes", "graph_nodes_kernel", "index_bytes", "min_desc_support", "item_dictionary", "bytes_read_toxic", "bounds_check", "sessions_batch", "asof_events", "support_two_sets", "pivot_labels", "fn_arrays", "udtf_windows"])
+@pytest.mark.parametrize("name", ["topk_grow_graph", "topk_grow_bands_from2", "premax_phrases", "graph_nodes", "graph_nodes_kernel", "index_bytes", "min_desc_support", "item_dictionary", "bytes_read_toxic", "bounds_check", "sessions_batch", "asof_events", "support_two_sets", "pivot_labels", "fn_arrays", "udtf_windows", "udtf_topk", "udtf_decode", "udaf_topk_merge", "sql_topk", "topk_by_priority", "trimmed_links", "window_session"])
 def test_against_sql(spark, name):  # noqa: ANN001, ANN201
     from tests.compare import database, differs
 
@@ -151,6 +151,87 @@ def test_streams(spark, tmp_path):  # noqa: ANN001, ANN201
     assert spark.read.parquet(str(tmp_path / "out")).count() > 0
 
 
+def stream_of(spark, folder, batches, schema):  # noqa: ANN001, ANN201
+    """One file a batch, in order of time."""
+    import time
+
+    for k, rows in enumerate(batches):
+        spark.createDataFrame(rows, schema).coalesce(1).write.mode("append").parquet(str(folder))
+        time.sleep(1.1 if k + 1 < len(batches) else 0)  # files are taken by their time
+    from phrasemine.streaming import ingest
+
+    return ingest.follow(spark, str(folder), schema, 1)
+
+
+def finished(df, name, mode="append"):  # noqa: ANN001, ANN201
+    q = df.writeStream.format("memory").queryName(name).outputMode(mode).trigger(availableNow=True).start()
+    if not q.awaitTermination(30):
+        q.stop()
+    return q
+
+
+EVENT = "event_id long, ts timestamp, user_id long, event_type string"
+
+
+def test_late_events_and_stream_joins(spark, tmp_path):  # noqa: ANN001, ANN201
+    from datetime import datetime, timedelta
+
+    from phrasemine.streaming import ingest
+
+    t = datetime(2024, 1, 1)
+    at = lambda h: t + timedelta(hours=h)
+    batches = [[(1, at(0), 1, "view"), (2, at(1), 1, "error")], [(2, at(1), 1, "error"), (3, at(60), 2, "view")], [(7, at(62), 9, "view")], [(4, at(1), 1, "view"), (5, at(61), 2, "error"), (6, at(200), 3, "view")]]
+    before = spark.conf.get("spark.sql.shuffle.partitions")
+    spark.conf.set("spark.sql.shuffle.partitions", "2")
+    try:
+        rows = stream_of(spark, tmp_path / "in", batches, EVENT)
+        q = finished(ingest.windowed(rows), "days")
+        assert ingest.dropped_late(q) >= 1  # event 4 comes 59 hours behind
+        days = {(r.start.day, r.event_type): r.n for r in spark.sql("select * from days").collect()}
+        assert days[1, "view"] == 1 and days[3, "view"] == 2
+        finished(ingest.once(ingest.follow(spark, str(tmp_path / "in"), EVENT, 1)), "once")
+        assert sorted(r.event_id for r in spark.sql("select event_id from once").collect()) == [1, 2, 3, 5, 6, 7]
+        left, right = (ingest.follow(spark, str(tmp_path / "in"), EVENT, 1) for _ in range(2))
+        finished(ingest.caused(left.where("event_type = 'error'"), right.where("event_type = 'view'")), "caused")
+        pairs = spark.sql("select * from caused").collect()
+        assert {(2, 1), (5, 3)} <= {(r.error_id, r.event_id) for r in pairs} and all(timedelta(0) <= r["at"] - r.ts <= timedelta(hours=1) for r in pairs)
+        totals = spark.createDataFrame([("view", 10), ("error", 4)], "event_type string, sup_global long")
+        finished(ingest.trending(ingest.windowed(ingest.follow(spark, str(tmp_path / "in"), EVENT, 1)), totals), "trend")
+        assert {(r.start.day, r.event_type): r.conf for r in spark.sql("select * from trend").collect()}[3, "view"] == 0.2
+        gaps = finished(ingest.sessions(ingest.follow(spark, str(tmp_path / "in"), EVENT, 1)), "gaps")
+        assert gaps.exception() is None and spark.sql("select * from gaps where user_id = 1").count() >= 1
+    finally:
+        spark.conf.set("spark.sql.shuffle.partitions", before)
+
+
+def test_runs_with_timers(spark, tmp_path):  # noqa: ANN001, ANN201
+    from datetime import datetime, timedelta
+
+    from phrasemine.streaming import ingest
+
+    kinds = ["a", "b", "a", "b", "c"]
+    rows = [(k, datetime(2024, 1, 1) + timedelta(hours=k), 1, x) for k, x in enumerate(kinds)]
+    key, old = "spark.sql.streaming.stateStore.providerClass", spark.conf.get("spark.sql.streaming.stateStore.providerClass")
+    spark.conf.set(key, "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider")
+    try:
+        finished(ingest.runs_with_timers(stream_of(spark, tmp_path / "in", [rows[:2], rows[2:]], EVENT)), "tails")
+    finally:
+        spark.conf.set(key, old)
+    got = {r.run: r.n for r in spark.sql("select run, sum(n) as n from tails group by run").collect()}
+    assert got == {"a": 2, "b": 2, "c": 1, "a b": 2, "b a": 1, "b c": 1, "a b a": 1, "b a b": 1, "a b c": 1}
+
+
+def test_functions(spark):  # noqa: ANN001, ANN201
+    from phrasemine.functions.udtf import register
+
+    register(spark)
+    at = offline_of(spark, corpus_of(spark, ["a b c", "a b", "a b c"]), MineParams(min_sup_global=2, min_sup_local=2))
+    assert spark.sql("select phrase_conf(1, 4)").first()[0] == 0.25 and spark.sql("select phrase_conf(1, 0)").first()[0] is None
+    assert [tuple(r) for r in spark.sql("select * from phrase_prefixes('x y')").collect()] == [(1, "x"), (2, "x y")]
+    n = spark.sql("select stored_items(premax) as n from {i}", i=at.index).groupBy().sum().first()[0]
+    assert n == at.postings.count()
+
+
 def test_sweeps_cover_the_query_set(spark, monkeypatch):  # noqa: ANN001, ANN201
     at = workloads.Offline(spark, SF, "documents", MineParams())
     phrases = [(grp, k, f"p{grp}{k}", 10 ** (grp - 1) + k) for grp in (3, 4) for k in range(1, 4)]

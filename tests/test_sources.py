@@ -30,3 +30,17 @@ def test_answers_and_corpus_files(spark, tmp_path):  # noqa: ANN001, ANN201
     (tmp_path / "t.txt").write_text("one\ntwo\n")
     assert {r.text for r in readers.corpus_files(spark, str(tmp_path / "t.txt"), "text").collect()} == {"one", "two"}
     assert json.loads(docs.select(F.to_json(F.struct("doc_id"))).orderBy("doc_id").first()[0]) == {"doc_id": 1}
+
+
+def test_csv_and_bucketed_tables(spark, tmp_path):  # noqa: ANN001, ANN201
+    docs = spark.createDataFrame([(1, 'say "hi", all\nover two lines'), (2, "two")], "doc_id bigint, text string")
+    docs.write.option("header", "true").option("escape", '"').csv(str(tmp_path / "csv"))
+    assert sorted(map(tuple, readers.corpus_files(spark, str(tmp_path / "csv"), "csv").collect())) == sorted(map(tuple, docs.collect()))
+    rows = spark.range(500).select((F.col("id") % 50).alias("doc_id"), "id")
+    try:
+        readers.save_buckets(rows, "phrasemine_buckets", "doc_id", 4)
+        one, other = spark.table("phrasemine_buckets"), spark.table("phrasemine_buckets").withColumnRenamed("id", "other")
+        plan = one.hint("merge").join(other, "doc_id")._jdf.queryExecution().executedPlan().toString()
+        assert "Exchange" not in plan and one.count() == 500
+    finally:
+        spark.sql("drop table if exists phrasemine_buckets")
