@@ -474,6 +474,14 @@ def inverted_approx_recall(s: SparkSession, d: str) -> DataFrame:
     return measures.agreement(scans.inverted_approx(at.postings, at.phrases, docs, 0.5), workloads.top_k(at, docs, "inverted"))
 
 
+@query("sweep_answers", sql("documents", """SELECT k AS value, CAST(sum(least(k, n)) AS INTEGER) AS answers FROM (SELECT unnest([1, 5, 10, 20, 50, 100, 200]) AS k), (SELECT any_value(sup) AS sup, count(*) AS n FROM
+(SELECT q.phrase AS q, any_value(q.sup_global) AS sup, g.phrase FROM (SELECT phrase, sup_global FROM (SELECT phrase, sup_global, row_number() OVER (PARTITION BY length(CAST(sup_global AS VARCHAR)) ORDER BY sup_global DESC, phrase) AS r FROM dict WHERE sup_global >= 100) WHERE r <= 10) q
+JOIN grams h ON h.phrase = q.phrase JOIN grams g ON g.doc_id = h.doc_id GROUP BY q.phrase, g.phrase HAVING count(*) >= 5) GROUP BY q) WHERE sup > k GROUP BY k"""))
+def sweep_answers(s: SparkSession, d: str) -> DataFrame:
+    """How many answers the queries of the k sweep have: as many as there are, up to k."""
+    return workloads.sweep(workloads.offline(s, d), BY_K, ("grow_graph",)).where("queries > 0").select("value", "answers")
+
+
 @query("lift_quality", "SELECT rank, phrase, conf * n_docs / n_sub AS lift FROM (" + top_sql("documents", "SELECT doc_id FROM labels WHERE quality = 0") + "), (SELECT count(*) AS n_docs FROM documents), (SELECT count(DISTINCT doc_id) AS n_sub FROM labels WHERE quality = 0)")
 def lift_quality(s: SparkSession, d: str) -> DataFrame:
     at, docs = workloads.offline(s, d), subset.by_predicate(corpus.read(s, d, "labels"), "quality = 0")

@@ -233,12 +233,21 @@ def test_functions(spark):  # noqa: ANN001, ANN201
 
 
 def test_sweeps_cover_the_query_set(spark, monkeypatch):  # noqa: ANN001, ANN201
-    at = workloads.Offline(spark, SF, "documents", MineParams())
-    phrases = [(grp, k, f"p{grp}{k}", 10 ** (grp - 1) + k) for grp in (3, 4) for k in range(1, 4)]
-    at.__dict__["dictionary"] = build.Dictionary(spark.createDataFrame([(p, n) for _, _, p, n in phrases], "phrase string, sup_global int"), None)
-    asked = []
-    monkeypatch.setattr(workloads, "subset_of_query", lambda own, phrase, size: asked.append((phrase, size)) or spark.createDataFrame([(1,)], "doc_id long"))
-    monkeypatch.setattr(workloads, "top_k", lambda own, docs, *a: docs)
-    monkeypatch.setattr(workloads.Offline, "load", lambda self: self)
-    rows = workloads.sweep(at, [("subset", 200, MineParams(), 200), ("min_sup", 20, MineParams(min_sup_global=20), 50)], ("premax",)).collect()
-    assert [r.queries for r in rows] == [3, 6] and sorted(asked) == sorted([(p, 50) for _, _, p, _ in phrases] + [(p, 200) for g, _, p, _ in phrases if g == 4])
+    rng = random.Random(4)
+    texts = [" ".join(rng.choice("abcdefghij") for _ in range(8)) for _ in range(260)]
+    p = MineParams(max_len=2)
+    at = offline_of(spark, corpus_of(spark, texts), p)
+    monkeypatch.setattr(workloads, "offline", lambda *a: at)
+    picked = workloads.query_set(at.phrases).collect()
+    settings, methods = [("subset", 120, p, 120), ("k", 3, replace(p, k=3), None), ("k", 130, replace(p, k=130), None)], tuple(workloads.SWEEPABLE)
+    rows = {(r.setting, r.value, r.method): r for r in workloads.sweep(at, settings, methods).collect()}
+    assert len(rows) == len(settings) * len(methods)
+    holds = {r.phrase: [k for k, t in enumerate(texts) if f" {r.phrase} " in f" {t} "] for r in picked}
+    for (name, value, _), r in rows.items():
+        k, size = (value, None) if name == "k" else (10, value)
+        mine = [x for x in picked if x.sup_global > max(size or 0, k)]
+        assert r.queries == len(mine) > 0
+        assert r.answers == sum(len(by_hand(texts, set(holds[x.phrase][:size]), replace(p, k=k))) for x in mine)
+    whole = workloads.sweep(at, settings, ("forward",)).collect()
+    monkeypatch.setattr(workloads.local, "LOCAL_ENTRIES", 0)  # all as joins
+    assert [(r.queries, r.answers, r.mean_bytes) for r in workloads.sweep(at, settings[:1], ("forward",)).collect()] == [(r.queries, r.answers, r.mean_bytes) for r in whole[:1]]
