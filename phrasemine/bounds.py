@@ -5,14 +5,14 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-PREFIXES = "transform(sequence(1, len), n -> array_join(slice(split(phrase, ' '), 1, n), ' '))"
-
+from .encoding import WIDTH
 
 def min_descendant_support(phrases: DataFrame, min_len: int = 1) -> DataFrame:
-    """The dictionary with `mds`: the least global support among frequent phrases of at least min_len items that begin with
-    the phrase, itself included; null where there is none (such a prefix can be cut)."""
-    below = phrases.where(F.col("len") >= min_len).select(F.explode(F.expr(PREFIXES)).alias("phrase"), "sup_global").groupBy("phrase").agg(F.min("sup_global").alias("mds"))
-    return phrases.drop("mds").join(below, "phrase", "left")
+    """The dictionary(key, len, sup_global, ...) with `mds`: the least global support among frequent phrases of at least min_len items
+    that begin with the phrase, itself included; null where there is none (such a prefix can be cut)."""
+    prefixes = F.expr(f"transform(sequence(1, len), n -> substring(key, 1, {WIDTH} * n))")
+    below = phrases.where(F.col("len") >= min_len).select(F.explode(prefixes).alias("key"), "sup_global").groupBy("key").agg(F.min("sup_global").alias("mds"))
+    return phrases.join(below, "key", "left")
 
 
 def forward_ub(n_subset: int | Column, sup_global: Column) -> Column:

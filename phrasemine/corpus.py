@@ -54,10 +54,6 @@ def parts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return tokenize(read(spark, sf_dir, "part"), "p_partkey", "p_name")
 
 
-def first_tokens(corpus: DataFrame, n: int) -> DataFrame:
-    return corpus.select("doc_id", F.slice("tokens", 1, n).alias("tokens"))
-
-
 def dense_ids(df: DataFrame, order: list[str], name: str) -> DataFrame:
     """Number the rows 0, 1, ... by `order` without putting them into one partition: ranges are sorted apart, and each
     range's offset comes from a table of one row a range. The ranges are written once and both sides read that table: a

@@ -9,6 +9,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..bounds import min_descendant_support
 from ..corpus import build_items, dense_ids
 from ..encoding import WIDTH, Sequence, Trie, rows_of
 from ..frequent import Mined
@@ -37,9 +38,7 @@ class Dictionary:
 
 def dictionary(mined: Mined, p: MineParams) -> Dictionary:
     size = F.octet_length("key")
-    prefixes = mined.phrases.where(F.col("len") >= p.min_len).select(F.explode(F.expr(f"transform(sequence(1, len), n -> substring(key, 1, {WIDTH} * n))")).alias("key"), "sup_global")
-    least = prefixes.groupBy("key").agg(F.min("sup_global").alias("mds"))
-    numbered = stored(number_phrases(mined.phrases.join(least, "key", "left")), "numbered")
+    numbered = stored(number_phrases(min_descendant_support(mined.phrases, p.min_len)), "numbered")
     items = stored(build_items(numbered), "items")
     above = numbered.select(F.col("key").alias("_above"), F.col("pid").alias("parent"))
     ends = numbered.where("len = 1").select(F.col("key").alias("_last"), F.col("phrase").alias("token")).join(items.select("token", "item"), "token").select("_last", "item")

@@ -18,8 +18,6 @@ import struct
 from dataclasses import dataclass
 
 import numpy as np
-from pyspark.sql import DataFrame
-from pyspark.sql import functions as F
 
 ENTRY, ITEM, NODE, LINK, OUTSIDE, POSTING, POINTER = 8, 4, 4, 2, 2, 4, 8
 _HEAD = struct.Struct(">?III")
@@ -91,21 +89,3 @@ def unpack_lists(blob: bytes) -> list[tuple[int, list[int]]]:
             out.append((w >> bits & 7, []))
         out[-1][1].append(w & (1 << bits) - 1)
     return out
-
-
-# --- sizes by document -----------------------------------------------------------------------------------------------
-
-
-def list_bytes(index: DataFrame, column: str, entry: int = ENTRY) -> DataFrame:
-    return index.select("doc_id", (F.size(column) * entry).cast("long").alias("bytes"))
-
-
-def premax_bytes(index: DataFrame, layout: str = "array") -> DataFrame:
-    """array: 4 bytes an item, as stored; pointers: 8 more for each phrase."""
-    more = F.size("pm_pid") * POINTER if layout == "pointers" else F.lit(0)
-    return index.select("doc_id", (F.octet_length("premax") - 1 + more).cast("long").alias("bytes"))
-
-
-def blob_bytes(index: DataFrame, column: str) -> DataFrame:
-    """Of a forest or graph as it is stored, without the header."""
-    return index.select("doc_id", (F.octet_length(column) - HEADER).cast("long").alias("bytes"))

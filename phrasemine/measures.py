@@ -1,10 +1,7 @@
-"""What the experiments compare: confidence, lift, bytes, time, agreement."""
+"""What the experiments compare: confidence, lift, agreement. Bytes and times are in workloads."""
 
 from __future__ import annotations
 
-import time
-from collections.abc import Callable
-
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
@@ -25,17 +22,3 @@ def agreement(answer: DataFrame, exact: DataFrame) -> DataFrame:
     extra = a.select("conf").exceptAll(b.select("conf")).unionAll(b.select("conf").exceptAll(a.select("conf"))).agg((F.count("*") == 0).alias("same_conf"))
     sizes = a.agg(F.count("*").alias("n_answer")).crossJoin(b.agg(F.count("*").alias("n_exact"))).crossJoin(common).crossJoin(extra)  # one row each
     return sizes.select("n_answer", "n_exact", "n_common", (F.col("n_common") / F.greatest(F.col("n_exact"), F.lit(1))).alias("recall"), "same_conf")
-
-
-def index_bytes(per_row: DataFrame) -> DataFrame:
-    return per_row.agg(F.coalesce(F.sum("bytes"), F.lit(0)).alias("bytes"))
-
-
-def timed(run: Callable[[], DataFrame], repeat: int = 3) -> float:
-    """Median seconds of a query whose rows go nowhere."""
-    seconds = []
-    for _ in range(repeat):
-        began = time.perf_counter()
-        run().write.format("noop").mode("overwrite").save()
-        seconds.append(time.perf_counter() - began)
-    return sorted(seconds)[len(seconds) // 2]
