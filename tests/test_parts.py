@@ -6,6 +6,7 @@ import random
 from pathlib import Path
 
 import numpy as np
+import pyarrow as pa
 
 from phrasemine import workloads
 from phrasemine.indexes import layout, shared
@@ -73,3 +74,22 @@ def test_kernels_in_blocks(monkeypatch):  # noqa: ANN001, ANN201
             assert (a.pid.tolist(), a.local.tolist(), x.bytes_read) == (b.pid.tolist(), b.local.tolist(), y.bytes_read)
         monkeypatch.undo()
     assert whole[0][0].pid.tolist() == whole[1][0].pid.tolist()
+
+
+def test_walk_of_many_documents():  # noqa: ANN201
+    rng = random.Random(7)
+    texts = [[rng.randint(1, 4) for _ in range(rng.randint(0, 14))] for _ in range(50)]
+    number, token = np.arange(1, 5), pa.array(["a", "b", "c", "d"])
+    for kind in ("forest", "graph"):
+        made = []
+        for t in texts:
+            x = shared.Forest() if kind == "forest" else shared.Graph()
+            for q in range(len(t)):
+                phrase = t[q : q + rng.randint(1, 4)]
+                x.add(phrase) if kind == "forest" else x.add(q + 1, phrase)
+            made.append(x.nodes())
+        for start in (None, "b", "z"):
+            got = [(d, texts_[f]) for doc, phrase, names in shared.walked(made, kind, number, token, start) for texts_ in [names.to_pylist()] for d, f in zip(doc.tolist(), phrase.tolist(), strict=True)]
+            want = {(k, " ".join("abcd"[i - 1] for i in x)) for k, n in enumerate(made) for x in shared.read_back(shared.unpacked(kind, layout.pack(n)))}
+            want = {w for w in want if start in (None, w[1].split(" ")[0])}
+            assert set(got) == want and len(got) == len(want), (kind, start)
