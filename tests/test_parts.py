@@ -93,3 +93,19 @@ def test_walk_of_many_documents():  # noqa: ANN201
             want = {(k, " ".join("abcd"[i - 1] for i in x)) for k, n in enumerate(made) for x in shared.read_back(shared.unpacked(kind, layout.pack(n)))}
             want = {w for w in want if start in (None, w[1].split(" ")[0])}
             assert set(got) == want and len(got) == len(want), (kind, start)
+
+
+def test_lists_of_many_documents():  # noqa: ANN201
+    rng = random.Random(8)
+    docs = [[], *(sorted({tuple(rng.randint(1, 3) for _ in range(rng.randint(1, 6))) for _ in range(rng.randint(1, 9))}) for _ in range(40)), [(1, 1 << 24), (1, 1 << 24, 2)]]
+    blobs = []
+    for phrases in docs:
+        lcp = [0] + [next((k for k in range(6) if k >= min(len(a), len(b)) or a[k] != b[k]), 6) for a, b in zip(phrases, phrases[1:], strict=False)]
+        keep = [k for k, p in enumerate(phrases) if lcp[k] < len(p)]
+        rows = np.array([list(phrases[k]) + [0] * (7 - len(phrases[k])) for k in keep], np.int64).reshape(-1, 7)
+        blobs.append(layout.pack_lists(np.array([lcp[k] for k in keep], np.int64), rows, np.array([len(phrases[k]) for k in keep], np.int64)))
+    number, token = np.array([1, 2, 3, 1 << 24]), pa.array(["a", "b", "c", "d"])
+    got = [(d, names[f]) for doc, phrase, texts in shared.walked_lists(blobs, number, token) for names in [texts.to_pylist()] for d, f in zip(doc.tolist(), phrase.tolist(), strict=True)]
+    name = dict(zip(number.tolist(), "abcd", strict=True))
+    want = {(k, " ".join(name[i] for i in p[:n])) for k, phrases in enumerate(docs) for p in phrases for n in range(1, len(p) + 1)}
+    assert set(got) == want and len(got) == len(want)
