@@ -109,3 +109,13 @@ def test_lists_of_many_documents():  # noqa: ANN201
     name = dict(zip(number.tolist(), "abcd", strict=True))
     want = {(k, " ".join(name[i] for i in p[:n])) for k, phrases in enumerate(docs) for p in phrases for n in range(1, len(p) + 1)}
     assert set(got) == want and len(got) == len(want)
+
+
+def test_a_sweep_builds_once(spark):  # noqa: ANN001, ANN201
+    workloads._built.clear()
+    at = workloads.offline(spark, "/root/testdata/sf0.001", "benchmark")
+    rows = workloads.sweep(at, [("k", k, MineParams(k=k), None) for k in (1, 5)], ("premax", "grow_graph")).collect()
+    assert list(at.parts) == [("forward", "graph", "premax")] and "index" not in at.__dict__
+    assert {(r.value, r.method) for r in rows} == {(k, m) for k in (1, 5) for m in ("premax", "grow_graph")}
+    for k in (1, 5):
+        assert len({(r.queries, r.answers) for r in rows if r.value == k}) == 1
