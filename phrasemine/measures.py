@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .plans.storage import stored
+
 
 def confidence(sup_local: Column, sup_global: Column) -> Column:
     return sup_local / sup_global
@@ -17,7 +19,7 @@ def lift(conf: Column, n_docs: int, n_subset: int) -> Column:
 
 def agreement(answer: DataFrame, exact: DataFrame) -> DataFrame:
     """n_answer, n_exact, n_common, recall, same_conf (whether the confidences are the same as a multiset)."""
-    a, b = answer.select("phrase", "conf"), exact.select("phrase", "conf")
+    a, b = (stored(x.select("phrase", "conf"), "answer") for x in (answer, exact))  # each is read several times
     common = a.select("phrase").intersect(b.select("phrase")).agg(F.count("*").alias("n_common"))
     extra = a.select("conf").exceptAll(b.select("conf")).unionAll(b.select("conf").exceptAll(a.select("conf"))).agg((F.count("*") == 0).alias("same_conf"))
     sizes = a.agg(F.count("*").alias("n_answer")).crossJoin(b.agg(F.count("*").alias("n_exact"))).crossJoin(common).crossJoin(extra)  # one row each

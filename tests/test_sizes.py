@@ -5,9 +5,10 @@ from __future__ import annotations
 import numpy as np
 import pyarrow as pa
 
+from phrasemine import measures
 from phrasemine.encoding import keys_of, planes
 from phrasemine.indexes import build
-from phrasemine.topk import local
+from phrasemine.topk import local, scans
 
 
 def test_phrases_of_a_subset_are_loaded_from_packed_rows():
@@ -24,3 +25,23 @@ def test_phrases_of_a_subset_are_loaded_from_packed_rows():
     assert (k.number.tolist(), k.sup.tolist(), k.mds.tolist(), k.size.tolist()) == ([0, 2, 3], [5, 6, 7], [5, 5, local.NEVER], [2, 1, 1])
     assert k.longer(np.array([-1, -1, 1]), np.array([1, 2, 2])).tolist() == [1, 2, 0]
     assert not len(local.Known.of_parts(once.slice(0, 0)).number)
+
+
+def test_answers_that_are_compared_are_worked_out_once(spark):  # noqa: ANN001, ANN201
+    read = spark.sparkContext.accumulator(0)
+
+    def counting(batches):  # noqa: ANN001, ANN202
+        for b in batches:
+            read.add(b.num_rows)
+            yield b
+
+    postings = spark.createDataFrame([(pid, 40, d) for pid in range(12) for d in range(40 - 3 * pid)], "pid long, sup_global long, doc_id long").coalesce(1)
+    names = spark.createDataFrame([(pid, f"w{pid}", 1) for pid in range(12)], "pid long, phrase string, len int")
+    docs = spark.range(0, 40, 2).withColumnRenamed("id", "doc_id")
+    n = postings.count()
+    row = measures.agreement(*scans.inverted_both(postings.mapInArrow(counting, postings.schema), names, docs, 0.5)).first()
+    assert read.value == n
+    assert row.n_exact == 10 and row.n_common <= row.n_answer
+    exact = [tuple(r) for r in scans.inverted(postings, names, docs).collect()]
+    assert [tuple(r) for r in scans.inverted_both(postings, names, docs, 0.5)[1].collect()] == exact and len(exact) == 10
+    assert [tuple(r) for r in scans.inverted_approx(postings, names, docs, 1.0).collect()] == exact
