@@ -1,4 +1,4 @@
-"""Growth over chunks: what it asks, what it keeps, what it leaves."""
+"""Growth over chunks: what it asks, what it keeps, what it leaves; every run a share at a time."""
 
 from __future__ import annotations
 
@@ -9,7 +9,7 @@ import numpy as np
 from pyspark.sql import functions as F
 
 from phrasemine import frequent, growth
-from phrasemine.encoding import Sequence, encode, named
+from phrasemine.encoding import Sequence, counted_share, encode, named, rows_from
 from phrasemine.params import MineParams
 from phrasemine.plans.storage import shared_folder
 
@@ -65,3 +65,18 @@ def test_growth_over_chunks_leaves_only_what_it_found(spark):  # noqa: ANN001, A
     assert {x.name.rsplit("-", 1)[0] for x in set(folder.glob("*")) - before} == {"encoded", "held"}
     nothing = c.where(F.lit(False))
     assert frequent.mine_corpus(nothing, p, "growth").count() == 0
+
+
+def test_every_run_is_counted_a_share_at_a_time(spark):  # noqa: ANN001, ANN201
+    rng = random.Random(4)
+    texts = [[f"w{int(rng.expovariate(0.05))}" for _ in range(rng.randint(1, 30))] for _ in range(60)]
+    c = spark.createDataFrame([(k, " ".join(t)) for k, t in enumerate(texts)], "doc_id long, text string").repartition(3)
+    p = MineParams(min_sup_global=2)
+    encoded, seen = encode(c, MineParams(min_sup_global=1), 200), []
+    for k in range(4):
+        rows = counted_share(encoded, (1, 3, 6), k, 4).collect()
+        seen.append([(r.chunk, r.len, tuple(x)) for r in rows for x in rows_from(r["keys"], r.len).tolist()])
+    every = [x for own in seen for x in own]
+    assert len(every) == len(set(every)) and max(len(x) for x in seen) < len(every) / 2
+    assert sum(n == 6 for _, n, _ in every) >= len({tuple(t[i : i + 6]) for t in texts for i in range(len(t) - 5)})  # rare words and all
+    assert sorted(tuple(r) for r in frequent.mine_corpus(c, p, "plain").collect()) == counts(texts, p)
