@@ -7,7 +7,7 @@ from dataclasses import replace
 
 import pytest
 
-from phrasemine import workloads
+from phrasemine import frequent, workloads
 from phrasemine.params import MineParams
 from phrasemine.topk import local
 
@@ -41,3 +41,13 @@ def test_bytes_do_not_depend_on_the_size_of_a_subset(tiny, monkeypatch):  # noqa
     for rows in (large, read):
         for key, r in rows.items():
             assert (r.queries, r.mean_bytes, r.answers) == (small[key].queries, small[key].mean_bytes, small[key].answers), key
+
+
+def test_a_larger_support_is_taken_from_what_is_mined(tiny, monkeypatch):  # noqa: ANN001
+    mined = []
+    monkeypatch.setattr(frequent, "mine", lambda *a, f=frequent.mine: mined.append(a) or f(*a))
+    rows = {tuple(r) for r in workloads.size_table(tiny().spark, "tiny", ("tiny",), (20, 5)).collect()}
+    assert len(mined) == 1 and len(rows) == 14
+    workloads._built.clear()
+    anew = tiny(replace(P, min_sup_global=20))
+    assert {("tiny", 20, *r) for r in anew.bytes().collect()} == {r for r in rows if r[1] == 20} and len(mined) == 2
