@@ -34,7 +34,7 @@ def test_bytes_do_not_depend_on_the_size_of_a_subset(tiny, monkeypatch):  # noqa
     assert all(r.queries and r.mean_bytes and r.answers for r in small.values())
     monkeypatch.setattr(local, "LOCAL_ENTRIES", 0)
     monkeypatch.setattr(workloads, "SUMS_HELD", 20)
-    monkeypatch.setattr(local, "BLOCK", 300)
+    monkeypatch.setattr(workloads, "SUMS_TOGETHER", 300)
     large = {tuple(r)[1:4]: r for r in workloads.sweep(tiny(), settings[:1], ("grow_graph",)).collect()}
     read = {tuple(r)[1:4]: r for r in workloads.read_sweep(tiny(), settings, ("forward_es", "grow_forest", "grow_graph")).collect()}
     assert read.keys() == small.keys()
